@@ -22,10 +22,11 @@ from ._common import documents, extended, plain, ship, written
 
 PRIOR_SHARE = 0.01  # of the corpus, as pseudo-counts of the two rates below
 FALSE_ALARM = 0.005  # a rule's bad votes on good documents
-HIT = 0.2  # a rule's bad votes on bad documents, which break one or two rules of eight
+CEILING = 0.004  # the most that a rule's false alarms may come to
+HIT = 0.2  # a rule's bad votes on bad documents, which break one or two rules of nine
 PRIOR_GOOD = 0.85
 KEEP_FROM = 0.5
-STATS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_letters", "n_upper", "n_marks", "n_distinct", "n_short")
+STATS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_letters", "n_upper", "n_marks", "n_distinct", "n_short", "n_bare")
 _BLANKS = b" \t\n\v\f\r"
 _SYMBOLS = b"#*$%&|<>"
 
@@ -42,8 +43,9 @@ def rules() -> dict:
     """name -> vote column over the statistics."""
     return {
         "symbols": _two_sided(_ratio("n_symbols", "n_words"), 0.10, 0.02),
+        "bare_marks": _two_sided(_ratio("n_bare", "n_words"), 0.15, 0.03),
         "repeats": _two_sided(_ratio("n_repeat_words", "n_words"), 0.30, 0.10),
-        "dup_lines": F.when((F.col("n_dup_lines") >= 2) & (_ratio("n_dup_lines", "n_lines") >= 0.3), 0).when((F.col("n_dup_lines") == 0) & (F.col("n_lines") >= 3), 1).otherwise(-1),
+        "dup_lines": F.when((F.col("n_dup_lines") >= 4) & (_ratio("n_dup_lines", "n_lines") >= 0.3), 0).when((F.col("n_dup_lines") == 0) & (F.col("n_lines") >= 3), 1).otherwise(-1),
         "capitals": F.when(F.col("n_letters") == 0, 0).otherwise(_two_sided(_ratio("n_upper", "n_letters"), 0.5, 0.2)),
         "marks": _two_sided(_ratio("n_marks", "n_words"), 0.3, 0.05),
         "variety": F.when(F.col("n_distinct") < 0.08 * F.col("n_words"), 0).when(F.col("n_distinct") >= 0.3 * F.col("n_words"), 1).otherwise(-1),
@@ -76,8 +78,10 @@ def text_stats(text: str) -> tuple:
     letters = len(_LETTER.sub("", text))
     upper = letters - len(_LETTER.sub("", _UPPER.sub("", text)))
     marks = raw.count(b"!") + raw.count(b"?")
-    short = sum(1 for w in words if len(w) <= 3)
-    return n, chars, symbols, len(lines) - len(set(lines)), repeated, len(lines), letters, upper, marks, len(number), short
+    times = np.bincount(ids, minlength=len(number))
+    brief = [(w, int(times[i])) for w, i in number.items() if len(w) <= 3]
+    bare = sum(k for w, k in brief if not _ALNUM.search(w))
+    return n, chars, symbols, len(lines) - len(set(lines)), repeated, len(lines), letters, upper, marks, len(number), sum(k for _, k in brief), bare
 
 
 def _triple(ids):
@@ -88,6 +92,7 @@ def _triple(ids):
     return pair[:-1] * (ids.max() + 1) + ids[2:]
 
 
+_ALNUM = re.compile(rb"[0-9A-Za-z\x80-\xff]")
 _LETTER = re.compile(r"[\W\d_]+")
 _UPPER = re.compile("[A-ZÀ-ÖØ-ÞΑ-ΡΣ-ΩА-Я]+")
 
@@ -134,6 +139,10 @@ def fit(patterns: list[tuple[tuple[int, ...], int]], n_rules: int, rounds: int =
         weight = post * counts[:, None]
         vote = np.einsum("prv,pc->rcv", one, weight) + pseudo
         vote /= vote.sum(2, keepdims=True)
+        # without a ceiling EM may call one kind of bad document "bad" and count the others' votes as false alarms
+        over = np.maximum(vote[:, 1, 0] - CEILING, 0)
+        vote[:, 1, 0] -= over
+        vote[:, 1, 1] += over
         good = float(np.clip((weight[:, 1].sum() + PRIOR_GOOD * strength) / (total + strength), 0.01, 0.99))
         if abs(score - last) <= tolerance * max(1.0, abs(score)):
             break
