@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-_MODULES = ("sentencepiece_codec", "line_dedup", "media_jpeg", "quality_rules", "language_id", "simhash_dedup", "best_fit_packing", "sharding")
+_MODULES = ("sentencepiece_codec", "line_dedup", "media_jpeg", "quality_rules", "language_id", "simhash_dedup", "best_fit_packing", "license_scan", "sharding", "secret_scan")
 
 
 def queries() -> dict:
