@@ -26,8 +26,10 @@ from ._common import documents, extended, per_worker, plain, ship, written
 CAPACITY = 2048
 END_ID = 0
 RANK_GROUP = 50_000
-TABLE_ROWS = 300_000
+TABLE_ROWS = 400_000
+ENCODED_AT_ONCE = 20_000
 LONGEST_KEPT = 64
+BLOCK_BYTES = 12 << 20  # of text that Arrow numbers at once
 CHOICES = 48  # patterns of three and of four lengths tried for each longest length and second length spread
 
 
@@ -37,30 +39,83 @@ def default_tokenizer() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
-class WordTable(dict):
-    """word without ASCII blanks -> its ids as little-endian uint32 bytes.
+class WordTable:
+    """word without ASCII blanks -> its ids as little-endian uint32 bytes, for the words seen last.
 
-    The tokenizer's splitting pattern never crosses white space and drops it, so words are encoded alone.
+    The tokenizer's splitting pattern never crosses white space and drops it, so words are encoded apart.  Whole blocks of
+    texts are encoded at once: Arrow numbers the block's distinct words, only these are looked up here, and the ids are
+    joined back by position.  Two generations of at most TABLE_ROWS words bound the memory.
     """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
-        super().__init__()
         self.model = Tokenizer.from_file(path)
+        self.young: dict[str, bytes] = {}
+        self.old: dict[str, bytes] = {}
+
+    def ids(self, words: list[str]) -> list[bytes]:
+        """The ids of distinct words."""
+        out = list(map(self.young.get, words))
+        absent = [i for i, found in enumerate(out) if found is None]
+        if absent and self.old:
+            for i in absent:
+                out[i] = self.old.get(words[i])
+                if out[i] is not None:
+                    self._keep(words[i], out[i])
+            absent = [i for i in absent if out[i] is None]
+        for at in range(0, len(absent), ENCODED_AT_ONCE):
+            part = absent[at : at + ENCODED_AT_ONCE]
+            for i, ids in zip(part, self._encoded([words[i] for i in part])):
+                out[i] = ids
+                self._keep(words[i], ids)
+        return out
+
+    def _keep(self, word: str, ids: bytes) -> None:
+        if len(word) <= LONGEST_KEPT:
+            if len(self.young) >= TABLE_ROWS:
+                self.old, self.young = self.young, {}
+            self.young[word] = ids
 
-    def __missing__(self, word: bytes) -> bytes:
+    def _encoded(self, words: list[str]) -> list[bytes]:
+        """All words in one call, one blank between; each id belongs to the word in which it starts."""
         import numpy as np
 
-        ids = np.asarray(self.model.encode(word.decode(), add_special_tokens=False).ids, "<u4").tobytes()
-        if len(word) <= LONGEST_KEPT:
-            if len(self) >= TABLE_ROWS:
-                self.clear()
-            self[word] = ids
-        return ids
+        found = self.model.encode(" ".join(words), add_special_tokens=False)
+        starts = np.fromiter((o[0] for o in found.offsets), np.int64, len(found.ids))
+        cuts = np.searchsorted(starts, np.cumsum([len(w) + 1 for w in words])).tolist()
+        raw = np.asarray(found.ids, "<u4").tobytes()
+        return [raw[4 * a : 4 * b] for a, b in zip([0, *cuts], cuts)]
+
+    def block(self, texts: pa.Array) -> tuple:
+        """(all ids of the block one after another, where each text's ids begin and the last one's end)."""
+        import numpy as np
+        import pyarrow.compute as pc
+
+        lists = pc.ascii_split_whitespace(texts)  # empty words have no ids
+        words = lists.flatten().dictionary_encode()
+        packed = self.ids(words.dictionary.to_pylist())
+        sizes = np.fromiter(map(len, packed), np.int64, len(packed)) // 4
+        flat = np.frombuffer(b"".join(packed), "<u4")
+        code = words.indices.to_numpy(zero_copy_only=False)
+        n = sizes[code] if len(code) else np.zeros(0, np.int64)
+        ends = np.cumsum(n)
+        shift = (np.cumsum(sizes) - sizes)[code] - (ends - n) if len(code) else n
+        ids = flat[np.arange(ends[-1] if len(ends) else 0) + np.repeat(shift, n)]
+        word_at = np.concatenate([[0], np.cumsum(pc.list_value_length(lists).to_numpy(zero_copy_only=False))]).astype(np.int64)
+        return ids, np.concatenate([[0], ends])[word_at]
+
+
+def blocks(batch: pa.RecordBatch, column: int, most: int = BLOCK_BYTES) -> Iterator[pa.RecordBatch]:
+    """Slices of about `most` bytes of text, one row at least."""
+    import numpy as np
+    import pyarrow.compute as pc
 
-    def ids(self, text: str) -> bytes:
-        return b"".join(map(self.__getitem__, text.encode().split()))
+    at = np.cumsum(pc.binary_length(batch.column(column)).to_numpy(zero_copy_only=False)) // most
+    cuts = [0, *(np.flatnonzero(np.diff(at)) + 1).tolist(), batch.num_rows]
+    for low, high in zip(cuts, cuts[1:]):
+        if high > low:
+            yield batch.slice(low, high - low)
 
 
 def pieces(docs: DataFrame, tokenizer_path: str | None = None, capacity: int = CAPACITY, keep_ids: bool = False) -> DataFrame:
@@ -69,29 +124,37 @@ def pieces(docs: DataFrame, tokenizer_path: str | None = None, capacity: int = C
     ship(docs.sparkSession)
     end = END_ID.to_bytes(4, "little")
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def cut(part: pa.RecordBatch, table: WordTable) -> pa.RecordBatch:
         import numpy as np
 
+        all_ids, at = table.block(part.column(1))
+        raw = memoryview(all_ids).cast("B")
+        row, piece, start, length, crc, kept = [], [], [], [], [], []
+        for i, (low, high) in enumerate(zip(at[:-1].tolist(), at[1:].tolist())):
+            n = high - low + 1
+            for k, first in enumerate(range(0, n, capacity)):
+                last = min(first + capacity, n)
+                ids = raw[4 * (low + first) : 4 * (low + min(last, n - 1))]
+                check = zlib.crc32(ids)
+                row.append(i)
+                piece.append(k)
+                start.append(first)
+                length.append(last - first)
+                crc.append(zlib.crc32(end, check) if last == n else check)
+                if keep_ids:
+                    kept.append(np.frombuffer(bytes(ids) + end * (last == n), "<u4").astype(np.int32))
+        columns = [part.column(0).take(pa.array(row, pa.int32())), pa.array(piece, pa.int32()), pa.array(start, pa.int64()), pa.array(length, pa.int64()), pa.array(crc, pa.int64())]
+        names = ["doc_id", "piece", "start", "length", "ids_crc32"]
+        if keep_ids:
+            columns.append(pa.array(kept, pa.list_(pa.int32())))
+            names.append("ids")
+        return pa.RecordBatch.from_arrays(columns, names=names)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = per_worker(f"words {path}", lambda: WordTable(path))
         for batch in batches:
-            row, piece, start, length, crc, ids = [], [], [], [], [], []
-            for i, text in enumerate(batch.column(1)):
-                packed = table.ids(text.as_py()) + end
-                for k, at in enumerate(range(0, len(packed), 4 * capacity)):
-                    part = packed[at : at + 4 * capacity]
-                    row.append(i)
-                    piece.append(k)
-                    start.append(at // 4)
-                    length.append(len(part) // 4)
-                    crc.append(zlib.crc32(part))
-                    if keep_ids:
-                        ids.append(np.frombuffer(part, "<u4").astype(np.int32))
-            columns = [batch.column(0).take(pa.array(row, pa.int32())), pa.array(piece, pa.int32()), pa.array(start, pa.int64()), pa.array(length, pa.int64()), pa.array(crc, pa.int64())]
-            names = ["doc_id", "piece", "start", "length", "ids_crc32"]
-            if keep_ids:
-                columns.append(pa.array(ids, pa.list_(pa.int32())))
-                names.append("ids")
-            yield pa.RecordBatch.from_arrays(columns, names=names)
+            for part in blocks(batch, 1):
+                yield cut(part, table)
 
     return plain(docs, "doc_id", "text").mapInArrow(run, extended(docs.select("doc_id").schema, "piece int, start long, length long, ids_crc32 long" + ", ids array<int>" * keep_ids))
 
