@@ -26,10 +26,10 @@ from ._common import documents, extended, per_worker, plain, ship, written
 CAPACITY = 2048
 END_ID = 0
 RANK_GROUP = 50_000
-TABLE_ROWS = 400_000
+TABLE_ROWS = 300_000
 ENCODED_AT_ONCE = 20_000
 LONGEST_KEPT = 64
-BLOCK_BYTES = 12 << 20  # of text that Arrow numbers at once
+BLOCK_BYTES = 6 << 20  # of text that Arrow numbers at once
 CHOICES = 48  # patterns of three and of four lengths tried for each longest length and second length spread
 
 

@@ -26,12 +26,13 @@ from pyspark.sql import functions as F
 from ._common import documents, extended, plain, ship, written
 
 SAMPLE_DOCS = 20_000
-WORDS = 20_000
-GRAMS = 6_000
+WORDS = 10_000
+GRAMS = 4_000
 ORDERS = (4, 3, 2, 1)
 STEP_DOWN = 0.4
+COUNTED_AT_ONCE = 2_000  # rows, in a task's own counting
 SURE = 0.5  # the pipeline rejects scores below
-CACHE_WORDS = 200_000
+CACHE_WORDS = 150_000
 _WORD = re.compile(r"[^\W\d_]+")
 
 
@@ -53,7 +54,7 @@ def _counts(rows: DataFrame) -> DataFrame:
     ship(rows.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (whole.slice(at, COUNTED_AT_ONCE) for whole in batches for at in range(0, whole.num_rows, COUNTED_AT_ONCE)):
             seen: dict[str, Counter] = {}
             for lang, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
                 seen.setdefault(lang, Counter()).update(words_of(text))
@@ -72,8 +73,11 @@ def _counts(rows: DataFrame) -> DataFrame:
 
 
 def train(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, words: int = WORDS, grams: int = GRAMS) -> dict:
-    """The model from labelled training rows: {"langs": [...], "known": {(k, gram): [log frequency by language]}}."""
+    """The model from labelled training rows: languages, the row of each known word ("=word") or n-gram, and the rows of log
+    frequencies by language."""
     rows = plain(docs, "doc_id", "lang", "text").where(is_training(F.col("doc_id")) & F.col("lang").isNotNull() & F.col("doc_id").isNotNull())
+    import numpy as np
+
     n = rows.select("lang").count()
     parts = 1_000_000
     share = min(parts, math.ceil(parts * sample_docs / max(n, 1)))
@@ -86,22 +90,27 @@ def train(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, words: int = WORDS, g
     langs = sorted({r["lang"] for r in table})
     at = {lang: i for i, lang in enumerate(langs)}
     floor = {(r["lang"], r["k"]): math.log(0.3 / r["total"]) for r in table}
-    known: dict = {}
+    known: dict[str, int] = {}
+    rows: list[list[float]] = []
     for r in table:
-        row = known.setdefault((r["k"], r["gram"]), [floor.get((lang, r["k"]), -20.0) for lang in langs])
-        row[at[r["lang"]]] = r["p"]
-    return {"langs": langs, "known": known}
+        name = r["gram"] if r["k"] else f"={r['gram']}"
+        if name not in known:
+            known[name] = len(rows)
+            rows.append([floor.get((lang, r["k"]), -20.0) for lang in langs])
+        rows[known[name]][at[r["lang"]]] = r["p"]
+    return {"langs": langs, "known": known, "rows": np.array(rows).reshape(len(rows), len(langs))}
 
 
 def word_evidence(model: dict, word: str) -> list[float]:
     """Log evidence for each language, less its mean."""
     known = model["known"]
-    row, weight = known.get((0, word)), 1.0
+    at, weight = known.get(f"={word}"), 1.0
+    row = None if at is None else model["rows"][at].tolist()
     if row is None:
         for order in ORDERS:
-            rows = [known[(order, g)] for g in grams_of(word, order) if (order, g) in known]
+            rows = [known[g] for g in grams_of(word, order) if g in known]
             if rows:
-                row = [sum(c) / len(rows) for c in zip(*rows)]
+                row = model["rows"][rows].mean(0).tolist()
                 break
             weight *= STEP_DOWN
     if row is None:
