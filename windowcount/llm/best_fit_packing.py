@@ -92,6 +92,11 @@ class WordTable:
         import numpy as np
         import pyarrow.compute as pc
 
+        # neither changes an id, both let more words be equal: A-Z is lowered by the tokenizer too (but for its special
+        # tokens, which start with "<|"), and a full stop or comma behind a letter always begins a token of its own
+        if not pc.any(pc.match_substring(texts, "<|")).as_py():
+            texts = pc.ascii_lower(texts)
+        texts = pc.replace_substring_regex(texts, r"([A-Za-z])([.,])", r"\1 \2")
         lists = pc.ascii_split_whitespace(texts)  # empty words have no ids
         words = lists.flatten().dictionary_encode()
         packed = self.ids(words.dictionary.to_pylist())
