@@ -106,11 +106,9 @@ def append(tree: Tree, points: DataFrame, leaf_cap: int = LEAF_CAPACITY, branch_
     if "tree" not in points.columns:
         points = points.withColumn("tree", F.lit("t"))
     alive = tree.pages.where("x_dead IS NULL").select("tree", "page").withColumn("alive", F.lit(True))
-    marked = tree.rows.join(alive, ["tree", "page"], "left")
-    live = "kind IN ('page', 'root', 'cost') AND (alive OR kind = 'cost') OR kind IN ('branch', 'leaf') AND alive"
-    closed = "kind = 'branch' AND x_end IS NOT NULL OR kind IN ('page', 'root') AND x_end IS NOT NULL"
-    resumed = marked.where(f"({live}) AND NOT ({closed})").drop("alive")
-    finished = marked.where(f"NOT (({live}) AND NOT ({closed}))").drop("alive")
+    marked = tree.rows.join(alive, ["tree", "page"], "left").withColumn("alive", F.coalesce("alive", F.lit(False)))
+    going_on = "kind = 'cost' OR (alive AND (kind = 'leaf' OR x_end IS NULL))"
+    resumed, finished = marked.where(going_on).drop("alive"), marked.where(f"NOT ({going_on})").drop("alive")
     numbers = tree.rows.groupBy("tree").agg(F.max("page").alias("last_page"), F.max("key_seq").alias("last_seq"))
 
     def one(key: tuple, state: pa.Table, new: pa.Table) -> pa.Table:

@@ -62,7 +62,8 @@ class Store:
         kind = "branch" if page.level else "leaf"
         for i, key in enumerate(page.keys):
             if page.level:
-                self._row(kind, page.level, page.number, key, page.starts[i], end, page.agg[i], page.sums[i], page.child[i])
+                if end is None or page.starts[i] < end:  # an entry that lived for no length of x leaves no row
+                    self._row(kind, page.level, page.number, key, page.starts[i], end, page.agg[i], page.sums[i], page.child[i])
             else:
                 self._row(kind, 0, page.number, key, page.starts[i], None, 1, page.sums[i])
 
@@ -193,12 +194,12 @@ def example_store(capacity: int = 6) -> Store:
             seq += 1
             leaf.keys.append((float(y), seq))
             leaf.starts.append(float(x))
-            leaf.sums.append(1)
+            leaf.sums.append(100)
         leaf.n_entries = leaf.n_born = len(members)
         s.root.keys.append((float(members[0][1]), FIRST))
         s.root.starts.append(born)
         s.root.agg.append(len(members))
-        s.root.sums.append(len(members))
+        s.root.sums.append(100 * len(members))
         s.root.child.append(leaf.number)
     s.root.n_entries = s.root.n_born = 3
     return s
