@@ -3,33 +3,60 @@
 from __future__ import annotations
 
 import atexit
+import contextlib
+import ctypes
+import gc
 import importlib
 import sys
 import tempfile
 import uuid
 
+import pyarrow as pa
 from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+BATCH_ROWS = 2_000
+
+
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
 def ship(spark: SparkSession) -> None:
-    """Worker functions of this package travel by value, so executors need no copy of it."""
+    """Before Python stages: worker functions travel by value, so executors need no copy of this package.
+
+    Arrow batches are held to BATCH_ROWS rows (a runtime setting): the default of 10,000 whole documents is tens of MB in
+    the JVM and in Python for every task.
+    """
     cloudpickle.register_pickle_by_value(importlib.import_module(__package__))
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    now = int(spark.conf.get(key, "10000"))
+    if now <= 0 or now > BATCH_ROWS:
+        spark.conf.set(key, str(BATCH_ROWS))
 
 
 def per_worker(key: str, make):
-    """A value kept in the Python worker process from task to task; callers bound its size."""
+    """A value kept in the Python worker process from task to task; callers bound its size.  One large value at a time."""
     kept = sys.__dict__.setdefault("_wc_kept", {})
     if key not in kept:
+        drop_kept()
         kept[key] = make()
     return kept[key]
 
 
+def drop_kept() -> None:
+    """Give back what an earlier stage kept in this worker process."""
+    kept = sys.__dict__.setdefault("_wc_kept", {})
+    if kept:
+        kept.clear()
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        with contextlib.suppress(OSError, AttributeError):  # other C libraries give memory back by themselves
+            ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
 def shared_folder(spark: SparkSession) -> str:
     """The folder named by spark.checkpoint.dir; one of our own only where it is unset (tests)."""
     sc = spark.sparkContext

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ._common import documents, extended, plain, ship, written
+from ._common import documents, drop_kept, extended, plain, ship, written
 
 SAMPLE_DOCS = 20_000
 WORDS = 10_000
@@ -54,6 +54,7 @@ def _counts(rows: DataFrame) -> DataFrame:
     ship(rows.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        drop_kept()
         for batch in (whole.slice(at, COUNTED_AT_ONCE) for whole in batches for at in range(0, whole.num_rows, COUNTED_AT_ONCE)):
             seen: dict[str, Counter] = {}
             for lang, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
@@ -167,6 +168,7 @@ def predict(docs: DataFrame, model: dict) -> DataFrame:
     names = [c for c in docs.columns if c not in ("lang_pred", "score")]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        drop_kept()
         cache = _Cache(shared.value)
         for batch in batches:
             found = [predict_text(shared.value, t.as_py(), cache.sums) for t in batch.column("text")]

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ._common import documents, extended, plain, ship, written
+from ._common import documents, drop_kept, extended, plain, ship, written
 
 MIN_WORDS = 50
 _POS = ("d", "h", "p")
@@ -52,6 +52,7 @@ def _lines(docs: DataFrame, least: int) -> DataFrame:
         import numpy as np
         import xxhash
 
+        drop_kept()
         for batch in batches:
             ids, texts = batch.column(0).to_pylist(), batch.column(1)
             out: list[list] = [[] for _ in range(7)]
