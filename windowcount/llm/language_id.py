@@ -77,8 +77,6 @@ def train(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, words: int = WORDS, g
     """The model from labelled training rows: languages, the row of each known word ("=word") or n-gram, and the rows of log
     frequencies by language."""
     rows = plain(docs, "doc_id", "lang", "text").where(is_training(F.col("doc_id")) & F.col("lang").isNotNull() & F.col("doc_id").isNotNull())
-    import numpy as np
-
     n = rows.select("lang").count()
     parts = 1_000_000
     share = min(parts, math.ceil(parts * sample_docs / max(n, 1)))
@@ -99,19 +97,19 @@ def train(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, words: int = WORDS, g
             known[name] = len(rows)
             rows.append([floor.get((lang, r["k"]), -20.0) for lang in langs])
         rows[known[name]][at[r["lang"]]] = r["p"]
-    return {"langs": langs, "known": known, "rows": np.array(rows).reshape(len(rows), len(langs))}
+    return {"langs": langs, "known": known, "rows": rows}
 
 
 def word_evidence(model: dict, word: str) -> list[float]:
     """Log evidence for each language, less its mean."""
     known = model["known"]
     at, weight = known.get(f"={word}"), 1.0
-    row = None if at is None else model["rows"][at].tolist()
+    row = None if at is None else model["rows"][at]
     if row is None:
         for order in ORDERS:
             rows = [known[g] for g in grams_of(word, order) if g in known]
             if rows:
-                row = model["rows"][rows].mean(0).tolist()
+                row = [sum(column) / len(rows) for column in zip(*[model["rows"][i] for i in rows])]
                 break
             weight *= STEP_DOWN
     if row is None:
