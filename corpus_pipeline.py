@@ -6,6 +6,7 @@ docs.  All but the last return the columns of documents.
 
 from __future__ import annotations
 
+import functools
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -15,33 +16,52 @@ from windowcount.llm import best_fit_packing, language_id, line_dedup, secret_sc
 from windowcount.llm._common import documents, shared_folder
 
 
+_OWN = ("doc_id", "text", "lang", "source", "n_chars")
+
+
+def _keeping_columns(stage):
+    """Extra columns go through a stage under names that no operator uses, and come back as they were."""
+
+    @functools.wraps(stage)
+    def run(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+        names = {c: c if c in _OWN else f"__wc_in_{i}" for i, c in enumerate(docs.columns)}
+        out = stage(spark, docs.select([F.col(f"`{c}`").alias(n) for c, n in names.items()]), sf_dir)
+        return out.select([F.col(n).alias(c) for c, n in names.items()])
+
+    return run
+
+
 def _with_length(docs: DataFrame) -> DataFrame:
     return docs.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in docs.columns else docs
 
 
+@_keeping_columns
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts without letters or without a clear language go; null languages are filled with the prediction."""
     scored = language_id.predict(docs, language_id.train(docs))
     kept = scored.where((F.col("lang_pred") != "und") & (F.col("score") >= language_id.SURE))
-    return kept.withColumn("lang", F.coalesce("lang", "lang_pred")).select(docs.columns)
+    return kept.withColumn("lang", F.coalesce("lang", "lang_pred"))
 
 
+@_keeping_columns
 def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Later copies of repeated runs of lines go; documents of which no line is left go with them."""
     left = line_dedup.dedup_lines(docs)
-    return _with_length(left.where((F.col("n_deleted") == 0) | (F.col("n_deleted") < F.col("n_lines")))).select(docs.columns)
+    return _with_length(left.where((F.col("n_deleted") == 0) | (F.col("n_deleted") < F.col("n_lines"))))
 
 
+@_keeping_columns
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The document with the smallest doc_id of each component stays (of equal ids, all rows)."""
     found = simhash_dedup.near_duplicates(docs)
     first = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("__wc_id")).distinct()
-    return docs.join(first, F.col("doc_id").eqNullSafe(F.col("__wc_id")), "left_semi").select(docs.columns)
+    return docs.join(first, F.col("doc_id").eqNullSafe(F.col("__wc_id")), "left_semi")
 
 
+@_keeping_columns
 def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Secrets are replaced by a mark; every document stays."""
-    return _with_length(secret_scan.redact(docs)).select(docs.columns)
+    return _with_length(secret_scan.redact(docs))
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
