@@ -122,8 +122,9 @@ def repeated_stretches(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame
 def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """docs' columns (text without later copies of repeated runs), and n_lines, n_deleted (long), runs array<struct<start, stop>>.
 
-    runs: the merged maximal runs that went, as ordinals of lines with a word.
+    runs: the merged maximal runs that went, as ordinals of lines with a word.  Columns of these names are replaced.
     """
+    docs = docs.drop("n_lines", "n_deleted", "runs")
     spans = repeated_stretches(docs, min_words).groupBy("d", "h").agg(F.sort_array(F.collect_set(F.struct("start", "stop"))).alias("__wc_runs"))
     spans = spans.select(F.col("d").alias("__wc_d"), F.col("h").alias("__wc_h"), "__wc_runs")
     keyed = docs.withColumns({"__wc_d": F.coalesce(F.col("doc_id").cast("long"), F.lit(-(2**63))), "__wc_h": F.xxhash64(F.coalesce("text", F.lit("")))})
