@@ -21,7 +21,7 @@ from windowcount.sources.points import points
 from windowcount.sources.windows import boundary_windows, uniform_windows
 
 SQL_CHECKED = [
-    "m_window_scan", "m_window_join", "m_window_grid", "m_window_sweep_ties", "m_window_vct_ties", "m_window_vct_deep", "m_window_levelled", "m_window_levelled_ties", "m_window_forest", "m_vct_recursive_sql",
+    "m_window_scan", "m_window_join", "m_window_grid", "m_window_sweep_ties", "m_window_vct_ties", "m_window_vct_deep", "m_window_levelled", "m_window_levelled_ties", "m_window_levelled_words", "m_window_forest", "m_vct_recursive_sql",
     "m_window_vct_ranked", "m_window_rank_bounds", "m_rank_x", "m_probe_inclusive", "m_probe_strict", "m_sum", "m_avg", "m_var", "m_append_equals_rebuild", "m_vct_invariants", "m_vct_invariants_ties",
     "m_vct_access_bound", "m_vct_two_paths", "m_vct_example_state", "m_vct_example_probes", "b_rtree_plain", "b_box_insert_count", "b_mvbt_difference", "b_mvbt_structure", "b_box_progressive_bounds", "b_box_invariants",
     "b_box_le_plain", "m_methods_agree", "c_height", "c_level_up", "c_branch_pages", "c_top_pages", "c_size", "c_box_cost", "c_advise", "wl_uniform_windows", "wl_data_windows", "exp_density_grid", "exp_intro_avg",
@@ -108,6 +108,9 @@ def test_boundary_windows_with_every_method(spark, sf):
     assert all(r.violations == 0 for r in check.check_vct(tree, 8, 6).collect())
     index = levelled.build_levelled(rows, 4, 2, 32)
     assert rows_of(levelled.search_levelled(index, w).select("qid", "cnt")) == want
+    fine = levelled.build_levelled(rows, 4, 3, 32, driver_cuts=8)  # cuts in two tiers
+    assert fine.cuts.fine is not None
+    assert rows_of(levelled.search_levelled(fine, w).select("qid", "cnt")) == want
     for box in (boxtree.build_tile(rows, 12, 8), boxtree.build_insert(rows, 12, 8)):
         assert rows_of(boxtree.count_box(box, w).select("qid", "cnt")) == want
 

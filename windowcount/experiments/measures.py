@@ -150,7 +150,9 @@ def exp_speedup(spark, sf):
 
 
 def exp_growth(spark, sf):
-    return exp_size_vs_n(spark, sf).where("structure = 'versioned'").agg(F.regr_r2("pages", "n").alias("r2"), F.regr_slope("pages", "n").alias("slope"))
+    """Linearity of the size while the height stays: by height, with how many cardinalities."""
+    sizes = exp_size_vs_n(spark, sf).where("structure = 'versioned'").withColumn("height", model.height(F.col("n")))
+    return sizes.groupBy("height").agg(F.regr_r2("pages", "n").alias("r2"), F.regr_slope("pages", "n").alias("slope"), F.count(F.lit(1)).alias("sizes"))
 
 
 def _intro(joined: bool):
@@ -281,7 +283,7 @@ def q_size_error_ok(spark, sf):
     sizes = exp_size_vs_n(spark, sf)
     ok = sizes.where("structure = 'versioned' AND n >= 5000").agg(F.coalesce(F.max("err"), F.lit(0.0)).alias("e")).select((F.col("e") < 0.05).alias("size_model"))
     larger = sizes.groupBy("n").pivot("structure", ["versioned", "box"]).agg(F.first("pages")).agg(F.bool_and(F.col("versioned") > F.col("box")).alias("larger"))
-    return ok.crossJoin(larger).crossJoin(exp_growth(spark, sf).select((F.col("r2") > 0.99).alias("linear")))  # one row each
+    return ok.crossJoin(larger).crossJoin(exp_growth(spark, sf).agg(F.bool_and((F.col("r2") > 0.99) | (F.col("sizes") < 3)).alias("linear")))  # one row each
 
 
 def q_counts_ok(spark, sf):

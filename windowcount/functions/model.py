@@ -54,10 +54,11 @@ class TreeModel:
         rest = n - self.level_up(h - 1)
         return F.when(m <= 2, rest / (F.lit(float(self.b1)) - m)).otherwise(rest / (m - self.missing) * self._inverse_sum(F.greatest(m, F.lit(2))))
 
-    def size(self, n: Column) -> Column:
+    def size(self, n: Column, pages_per_node: int = 1) -> Column:
+        """Pages of all levels; a node may take several disk pages."""
         h = self.height(n)
         inner = F.aggregate(F.sequence(F.lit(1), F.greatest(h - 2, F.lit(1))), F.lit(0.0), lambda a, i: a + F.when(i <= h - 2, self.branch_pages(n, i)).otherwise(0.0))
-        return F.when(h <= 1, F.lit(1.0)).otherwise(self.leaf_pages(n) + inner + self.top_pages(n))
+        return F.when(h <= 1, F.lit(1.0)).otherwise(self.leaf_pages(n) + inner + self.top_pages(n)) * F.lit(float(pages_per_node))
 
     def probe_accesses(self, n: Column) -> Column:
         return 2 * self.height(n) - 1

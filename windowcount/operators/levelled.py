@@ -17,30 +17,68 @@ from ..session import stored
 from .reduce import combine, to_probes
 from .sweep import cut_points, slot, slot_array
 
+DRIVER_CUTS = 1024  # y cuts that pass through the driver; finer ones stay on the executors
+
 PAGE_ROWS = 1024
 X_RANGES = 32
 
 
+@dataclass(frozen=True)
+class Separators:
+    """Cuts of y into leaf blocks, in two tiers: strips by a few cuts on the driver, and inside each strip (where more are
+    asked for) cuts in a table (strip, fine) that points and probes meet by an equi-join."""
+
+    coarse: list[float]
+    per_strip: int
+    fine: DataFrame | None
+
+    def place(self, rows: DataFrame, **columns: str) -> DataFrame:
+        """rows with a leaf number for each y column: out=column."""
+        for out, y in columns.items():
+            strip = slot_array(self.coarse, F.col(y)).cast("long")
+            if self.fine is None:
+                rows = rows.withColumn(out, strip)
+                continue
+            named = self.fine.select(F.col("strip").alias("__strip"), F.col("fine").alias("__fine"))
+            met = rows.withColumn("__strip", strip).join(named, "__strip", "left")
+            inside = F.size(F.filter(F.coalesce("__fine", F.array().cast("array<double>")), _at_or_below(y)))
+            rows = met.withColumn(out, F.col("__strip") * self.per_strip + inside).drop("__strip", "__fine")
+        return rows
+
+
+def _at_or_below(y: str):
+    return lambda c: c <= F.col(y)
+
+
 @dataclass(frozen=True)
 class Levelled:
-    """pages: level, block, page, x_first, x_next, snapshot, snapshot_w, deltas; leaves: leaf, x, y, w."""
+    """pages: level, block, page, x_first, x_next, snapshot, deltas; leaves: leaf, x, y, w."""
 
     pages: DataFrame
     leaves: DataFrame
-    cuts: list[float]
+    cuts: Separators
     fanout: int
     height: int
     x_cuts: list[float]
 
 
-def separators(points: DataFrame, fanout: int, height: int) -> list[float]:
+def separators(points: DataFrame, fanout: int, height: int, driver_cuts: int = DRIVER_CUTS, label: str = "cuts") -> Separators:
     """Quantiles of y.  Only balance depends on them, never an answer; equal y share a block."""
-    return cut_points(points, "y", fanout**height)
-
-
-def assign_blocks(points: DataFrame, cuts: list[float], fanout: int, height: int) -> DataFrame:
+    leaves = fanout**height
+    if leaves <= driver_cuts:
+        return Separators(cut_points(points, "y", leaves), 1, None)
+    strips = 1
+    while strips * fanout <= driver_cuts:
+        strips *= fanout
+    coarse, per_strip = cut_points(points, "y", strips), leaves // strips
+    shares = F.array(*[F.lit(i / per_strip) for i in range(1, per_strip)])
+    fine = points.groupBy(slot_array(coarse, F.col("y")).cast("long").alias("strip")).agg(F.array_distinct(F.percentile_approx("y", shares, 8 * per_strip)).alias("fine"))
+    return Separators(coarse, per_strip, stored(fine, label))
+
+
+def assign_blocks(points: DataFrame, cuts: Separators, fanout: int, height: int) -> DataFrame:
     """One row a point and level: its block and which child of it."""
-    placed = points.withColumn("leaf", slot_array(cuts, F.col("y")).cast("long"))
+    placed = cuts.place(points, leaf="y")
     levels = placed.withColumn("level", F.explode(F.sequence(F.lit(1), F.lit(height))))
     size = F.pow(F.lit(float(fanout)), F.col("level"))
     return levels.withColumn("block", F.floor(F.col("leaf") / size)).withColumn("child", (F.floor(F.col("leaf") / (size / fanout)) % fanout).cast("int"))
@@ -55,9 +93,9 @@ def paginate(placed: DataFrame, x_cuts: list[float], page_rows: int) -> DataFram
     return ranged.withColumn("at", at).join(before, ["level", "block", "xr"]).withColumn("page", F.floor((F.col("at") + F.col("before")) / page_rows)).drop("at", "before", "xr")
 
 
-def build_levelled(points: DataFrame, fanout: int = 16, height: int = 2, page_rows: int = PAGE_ROWS, label: str = "levelled") -> Levelled:
+def build_levelled(points: DataFrame, fanout: int = 16, height: int = 2, page_rows: int = PAGE_ROWS, driver_cuts: int = DRIVER_CUTS, label: str = "levelled") -> Levelled:
     points = points.where("x IS NOT NULL AND y IS NOT NULL")
-    cuts, x_cuts = separators(points, fanout, height), cut_points(points, "x", X_RANGES)
+    cuts, x_cuts = separators(points, fanout, height, driver_cuts), cut_points(points, "x", X_RANGES)
     rows = paginate(assign_blocks(points, cuts, fanout, height), x_cuts, page_rows)
     key = ["level", "block", "page"]
     # deltas and each page's counts by child in one aggregation by child, then one by page
@@ -73,14 +111,14 @@ def build_levelled(points: DataFrame, fanout: int = 16, height: int = 2, page_ro
     snaps = running.groupBy(*key).agg(F.array_sort(F.collect_list(F.struct("child", "n", "s"))).alias("snapshot"))
     content = pages.drop("own").withColumn("x_next", F.lead("x_first").over(order)).join(snaps, key)
     index = stored(content, f"{label}-index")
-    leaves = points.withColumn("leaf", slot_array(cuts, F.col("y")).cast("long")).select("leaf", "x", "y", "w")
+    leaves = cuts.place(points, leaf="y").select("leaf", "x", "y", "w")
     return Levelled(index, stored(leaves.repartition("leaf").sortWithinPartitions("leaf", "x"), f"{label}-leaves"), cuts, fanout, height, x_cuts)
 
 
 def visits(index: Levelled, probes: DataFrame) -> DataFrame:
     """(probe, level, block, from child, to child): at most two blocks a level, by arithmetic alone."""
     f = index.fanout
-    at = probes.withColumns({"a": slot_array(index.cuts, F.col("y0")).cast("long"), "b": slot_array(index.cuts, F.col("y1")).cast("long")}).where("y0 <= y1")
+    at = index.cuts.place(probes.where("y0 <= y1"), a="y0", b="y1")
     each = at.withColumn("level", F.explode(F.sequence(F.lit(1), F.lit(index.height))))
     size = F.pow(F.lit(float(f)), F.col("level"))
     each = each.withColumns({"ba": F.floor(F.col("a") / size), "bb": F.floor(F.col("b") / size), "ca": F.floor(F.col("a") / (size / f)) % f, "cb": F.floor(F.col("b") / (size / f)) % f})
@@ -113,7 +151,7 @@ def search_levelled(index: Levelled, windows: DataFrame, total: bool = False) ->
     own = F.expr("filter(deltas, d -> d.child BETWEEN c0 AND c1 AND (d.x < t OR (NOT strict AND d.x = t)))")
     inner = met.select("qid", "sign", before.alias("base"), own.alias("own"), F.expr("aggregate(slice(snapshot, int(c0) + 1, int(c1 - c0) + 1), cast(0 as decimal(38,2)), (a, s) -> cast(a + s.s as decimal(38,2)))").alias("base_w"))
     inner = inner.select("qid", "sign", (F.col("base") + F.size("own")).alias("cnt"), (F.col("base_w") + F.expr("aggregate(own, cast(0 as decimal(38,2)), (a, d) -> cast(a + d.w as decimal(38,2)))")).cast("decimal(38,2)").alias("total"))
-    edge = probes.where("y0 <= y1").withColumn("leaf", F.explode(F.array_distinct(F.array(slot_array(index.cuts, F.col("y0")).cast("long"), slot_array(index.cuts, F.col("y1")).cast("long")))))
+    edge = index.cuts.place(probes.where("y0 <= y1"), a="y0", b="y1").withColumn("leaf", F.explode(F.array_distinct(F.array("a", "b")))).drop("a", "b")
     counted = edge.join(index.leaves, "leaf").where("y BETWEEN y0 AND y1 AND (x < t OR (NOT strict AND x = t))").select("qid", "sign", F.lit(1).cast("long").alias("cnt"), F.col("w").cast("decimal(38,2)").alias("total"))
     answers = inner.unionByName(counted)
     pages = found.select("qid").unionByName(edge.select("qid")).groupBy("qid").agg(F.count(F.lit(1)).alias("accesses"))
