@@ -12,7 +12,7 @@ from ..operators.vct import search
 from ..session import memo, stored
 from ..sources.points import D2_SIZES, points_sql
 from ..sources.windows import SIDES, count_sql, data_sql, data_windows, uniform_sql, uniform_windows
-from .methods import box_of, p, tree_of
+from .methods import box_of, p, tree_of, trees_of
 
 DATASETS = ("D3", "D4", "D5", "D6", "D7", "D8")
 STEP = 1000  # query numbers of one side's workload
@@ -76,6 +76,7 @@ def exp_cost_vs_side_uniform(spark, sf):
 
 
 def exp_cost_vs_n(spark, sf):
+    trees_of(spark, sf, [("D2", k) for k in d2_sizes(spark, sf)])
     parts = []
     for k in d2_sizes(spark, sf):
         avg = _averages(_accesses(spark, sf, "D2", True, (0.5,), k)).withColumn("n", F.lit(float(k)))
@@ -92,6 +93,7 @@ def _size_rows(spark, sf, cases):
 
 
 def exp_size_vs_n(spark, sf):
+    trees_of(spark, sf, [("D2", k) for k in d2_sizes(spark, sf)])
     return _size_rows(spark, sf, [("D2", k) for k in d2_sizes(spark, sf)]).drop("ds")
 
 
@@ -101,6 +103,7 @@ def exp_dir_share(spark, sf):
 
 
 def exp_nonuniform_cost(spark, sf):
+    trees_of(spark, sf, [(ds, None) for ds in DATASETS])
     return _union(_averages(_accesses(spark, sf, ds, False)).withColumn("ds", F.lit(ds)) for ds in DATASETS)
 
 
@@ -111,6 +114,7 @@ def exp_nonuniform_drop(spark, sf):
 
 
 def exp_nonuniform_size(spark, sf):
+    trees_of(spark, sf, [(ds, None) for ds in DATASETS])
     return _size_rows(spark, sf, [(ds, None) for ds in DATASETS])
 
 

@@ -34,6 +34,19 @@ def tree_of(spark, sf, ds, caps=None, k=None, ties="coalesce") -> build.Tree:
     return memo(spark, ("vct", sf, ds, caps, k, ties), make)
 
 
+def trees_of(spark, sf, cases) -> None:
+    """Build the trees of several (data set, size) cases in one job, a group each, where they are not built yet."""
+    from functools import reduce as fold
+
+    def make():
+        named = [p(spark, sf, ds, k).withColumn("tree", F.lit(f"{ds}/{k}")) for ds, k in cases]
+        return build.build_vct(fold(DataFrame.unionByName, named), label="vct-many")
+
+    whole = memo(spark, ("vct-many", sf, tuple(cases)), make)
+    for ds, k in cases:
+        memo(spark, ("vct", sf, ds, None, k, "coalesce"), lambda ds=ds, k=k: build.Tree(whole.rows.where(F.col("tree") == f"{ds}/{k}")))
+
+
 def box_of(spark, sf, ds, k=None) -> DataFrame:
     return memo(spark, ("box", sf, ds, k), lambda: boxtree.build_tile(p(spark, sf, ds, k), label=f"box-{ds}"))
 

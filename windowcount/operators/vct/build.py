@@ -85,7 +85,12 @@ def build_vct(points: DataFrame, leaf_cap: int = LEAF_CAPACITY, branch_cap: int
         return rows_to_arrow(key[0].as_py(), insert_all(table, leaf_cap, branch_cap, rho, coalesce, aggregates))
 
     given = points.where("x IS NOT NULL AND y IS NOT NULL").select("tree", "pid", "x", "y", "w")
-    return Tree(stored(given.groupBy("tree").applyInArrow(one, ROWS), label))
+    return Tree(stored(spread(given).groupBy("tree").applyInArrow(one, ROWS), label))
+
+
+def spread(points: DataFrame) -> DataFrame:
+    """Trees over all shuffle partitions: building is slow for its bytes, so partitions must not be joined by size."""
+    return points.repartition(int(points.sparkSession.conf.get("spark.sql.shuffle.partitions")), "tree")
 
 
 def sweep_settings(points: DataFrame, settings: list[tuple[float, int, int]], label: str = "sweep") -> Tree:
@@ -97,7 +102,7 @@ def sweep_settings(points: DataFrame, settings: list[tuple[float, int, int]], la
         rho, leaf_cap, branch_cap = key[0].as_py().split("/")
         return rows_to_arrow(key[0].as_py(), insert_all(table, int(leaf_cap), int(branch_cap), float(rho), True, True))
 
-    return Tree(stored(points.select(named.alias("tree"), "pid", "x", "y", "w").groupBy("tree").applyInArrow(one, ROWS), label))
+    return Tree(stored(spread(points.select(named.alias("tree"), "pid", "x", "y", "w")).groupBy("tree").applyInArrow(one, ROWS), label))
 
 
 def append(tree: Tree, points: DataFrame, leaf_cap: int = LEAF_CAPACITY, branch_cap: int = BRANCH_CAPACITY, rho: float = THRESHOLD, label: str = "append") -> Tree:
