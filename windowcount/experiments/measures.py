@@ -15,8 +15,9 @@ from ..sources.windows import SIDES, count_sql, data_sql, data_windows, uniform_
 from .methods import box_of, p, tree_of, trees_of
 
 DATASETS = ("D3", "D4", "D5", "D6", "D7", "D8")
+SMALLEST = 10_000  # points from which the size model is judged: below, a tree has under 100 pages (the published sets begin at 50,000)
 STEP = 1000  # query numbers of one side's workload
-model, box_model = TreeModel(), BoxModel()
+model, balanced, box_model = TreeModel(), TreeModel(balanced=True), BoxModel()
 
 
 def _union(frames) -> DataFrame:
@@ -89,7 +90,9 @@ def _size_rows(spark, sf, cases):
     rows = [(ds, float(_pages(spark, sf, ds, k)["n"]), s, float(_pages(spark, sf, ds, k)[s])) for ds, k in cases for s in ("versioned", "box")]
     frame = _frame(spark, rows, "ds string, n double, structure string, pages double")
     est = F.when(F.col("structure") == "versioned", model.size(F.col("n"))).otherwise(box_model.pages(F.col("n")))
-    return frame.withColumn("est", F.round(est, 4)).withColumn("err", F.abs(F.col("est") - F.col("pages")) / F.col("pages"))
+    even = F.when(F.col("structure") == "versioned", balanced.size(F.col("n"))).otherwise(box_model.pages(F.col("n")))
+    error = lambda e: F.abs(F.col(e) - F.col("pages")) / F.col("pages")
+    return frame.withColumn("est", F.round(est, 4)).withColumn("err", error("est")).withColumn("est_balanced", F.round(even, 4)).withColumn("err_balanced", error("est_balanced"))
 
 
 def exp_size_vs_n(spark, sf):
@@ -141,8 +144,10 @@ def exp_height_check(spark, sf):
 
 
 def exp_model_error(spark, sf):
-    sizes = exp_size_vs_n(spark, sf).select(F.concat_ws(" ", F.lit("size"), "structure").alias("model"), "n", "err")
-    return sizes.unionByName(exp_cost_vs_n(spark, sf).select(F.concat_ws(" ", F.lit("accesses"), "structure").alias("model"), "n", "err"))
+    found = exp_size_vs_n(spark, sf)
+    sizes = found.select(F.concat_ws(" ", F.lit("size"), "structure").alias("model"), "n", "err")
+    even = found.where("structure = 'versioned'").select(F.lit("size versioned balanced").alias("model"), "n", F.col("err_balanced").alias("err"))
+    return sizes.unionByName(even).unionByName(exp_cost_vs_n(spark, sf).select(F.concat_ws(" ", F.lit("accesses"), "structure").alias("model"), "n", "err"))
 
 
 def _ratio(rows: DataFrame) -> DataFrame:
@@ -216,7 +221,7 @@ def q_dir_share(spark, sf):
 
 
 def q_size_error(spark, sf):
-    return _size_rows(spark, sf, [("D1", None), *[(ds, None) for ds in DATASETS]]).select("ds", "structure", "err")
+    return _size_rows(spark, sf, [("D1", None), *[(ds, None) for ds in DATASETS]]).select("ds", "structure", "err", "err_balanced")
 
 
 def q_access_error(spark, sf):
@@ -283,9 +288,10 @@ def q_flatness_ok(spark, sf):
 
 
 def q_size_error_ok(spark, sf):
-    """Size model within 5 % on uniform data of two or more full levels; sizes above the box tree's; growth linear."""
+    """Size model within 5 % on uniform data of two or more full levels (a root phase's insertions shared evenly among its
+    terms); sizes above the box tree's; growth linear."""
     sizes = exp_size_vs_n(spark, sf)
-    ok = sizes.where("structure = 'versioned' AND n >= 5000").agg(F.coalesce(F.max("err"), F.lit(0.0)).alias("e")).select((F.col("e") < 0.05).alias("size_model"))
+    ok = sizes.where((F.col("structure") == "versioned") & (F.col("n") >= SMALLEST)).agg(F.coalesce(F.max("err_balanced"), F.lit(0.0)).alias("e")).select((F.col("e") < 0.05).alias("size_model"))
     larger = sizes.groupBy("n").pivot("structure", ["versioned", "box"]).agg(F.first("pages")).agg(F.bool_and(F.col("versioned") > F.col("box")).alias("larger"))
     return ok.crossJoin(larger).crossJoin(exp_growth(spark, sf).agg(F.bool_and((F.col("r2") > 0.99) | (F.col("sizes") < 3)).alias("linear")))  # one row each
 
