@@ -115,6 +115,22 @@ def test_boundary_windows_with_every_method(spark, sf):
         assert rows_of(boxtree.count_box(box, w).select("qid", "cnt")) == want
 
 
+def test_many_ranges_change_no_answer(spark, sf, monkeypatch):
+    """As on large tables: hundreds of x ranges, shared among blocks by their size."""
+    monkeypatch.setattr(reduce, "ROWS_A_RANGE", 20)
+    rows = points(spark, sf, "D10").union(points(spark, sf, "D10").where("pid < 300").withColumn("x", F.lit(8.0e14)))  # a hot x
+    w = boundary_windows(spark, rows)
+    assert reduce.ranges_for(rows) > 250
+    want = rows_of(exact.join_count(rows, w))
+    assert rows_of(sweep.sweep_count(rows, w)) == want
+    index = levelled.build_levelled(rows, 4, 3, 32)
+    assert rows_of(levelled.search_levelled(index, w).select("qid", "cnt")) == want
+    ranked, n = reduce.rank_x(rows)
+    got = [(r["x_value"], r["y"], r["pid"]) for r in ranked.orderBy("x").collect()]
+    assert n == len(got) and got == sorted(got)
+    assert rows_of(exact.join_count(ranked, reduce.window_to_rank(w.where("x0 IS NOT NULL AND x1 IS NOT NULL"), ranked))) == rows_of(exact.join_count(rows, w.where("x0 IS NOT NULL AND x1 IS NOT NULL")))
+
+
 def test_empty_points_and_no_windows(spark, sf):
     none = points(spark, sf, "D1").where("false")
     w = spark.createDataFrame([(0, 0.0, 1.0, 0.0, 1.0)], WINDOW)

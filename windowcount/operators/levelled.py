@@ -14,13 +14,13 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..session import stored
-from .reduce import combine, to_probes
+from .reduce import combine, ranges_for, to_probes
 from .sweep import cut_points, slot, slot_array
 
 DRIVER_CUTS = 1024  # y cuts that pass through the driver; finer ones stay on the executors
 
 PAGE_ROWS = 1024
-X_RANGES = 32
+X_RANGES = 32  # in the page directory; pages are cut in more ranges where there are more points
 
 
 @dataclass(frozen=True)
@@ -84,9 +84,14 @@ def assign_blocks(points: DataFrame, cuts: Separators, fanout: int, height: int)
     return levels.withColumn("block", F.floor(F.col("leaf") / size)).withColumn("child", (F.floor(F.col("leaf") / (size / fanout)) % fanout).cast("int"))
 
 
-def paginate(placed: DataFrame, x_cuts: list[float], page_rows: int) -> DataFrame:
-    """page = position in the block's x order / page_rows; positions are taken in x ranges and shifted by the ranges before."""
-    ranged = placed.withColumn("xr", slot(x_cuts, F.col("x")))
+def paginate(placed: DataFrame, x_cuts: list[float], page_rows: int, fanout: int, height: int) -> DataFrame:
+    """page = position in the block's x order / page_rows; positions are taken in x ranges and shifted by the ranges before.
+
+    The top block has all ranges, a block of one level below 1/fanout of them.
+    """
+    ranges = len(x_cuts) + 1
+    share = F.greatest(F.lit(1), F.floor(ranges / F.pow(F.lit(float(fanout)), height - F.col("level"))))
+    ranged = placed.withColumn("xr", F.floor(slot_array(x_cuts, F.col("x")) * share / ranges).cast("int"))
     sizes = ranged.groupBy("level", "block", "xr").agg(F.count(F.lit(1)).alias("n"))
     before = sizes.withColumn("before", F.sum("n").over(Window.partitionBy("level", "block").orderBy("xr")) - F.col("n")).drop("n")
     at = F.row_number().over(Window.partitionBy("level", "block", "xr").orderBy("x", "pid")) - 1
@@ -95,8 +100,9 @@ def paginate(placed: DataFrame, x_cuts: list[float], page_rows: int) -> DataFram
 
 def build_levelled(points: DataFrame, fanout: int = 16, height: int = 2, page_rows: int = PAGE_ROWS, driver_cuts: int = DRIVER_CUTS, label: str = "levelled") -> Levelled:
     points = points.where("x IS NOT NULL AND y IS NOT NULL")
-    cuts, x_cuts = separators(points, fanout, height, driver_cuts), cut_points(points, "x", X_RANGES)
-    rows = paginate(assign_blocks(points, cuts, fanout, height), x_cuts, page_rows)
+    cuts, x_cuts, ranges = separators(points, fanout, height, driver_cuts), cut_points(points, "x", X_RANGES), ranges_for(points, X_RANGES)
+    fine_cuts = x_cuts if ranges == X_RANGES else cut_points(points, "x", ranges)
+    rows = paginate(assign_blocks(points, cuts, fanout, height), fine_cuts, page_rows, fanout, height)
     key = ["level", "block", "page"]
     # deltas and each page's counts by child in one aggregation by child, then one by page
     by_child = rows.groupBy(*key, "child").agg(F.count(F.lit(1)).alias("n"), F.sum("w").alias("s"), F.min("x").alias("x_first"), F.collect_list(F.struct("x", "child", "w")).alias("d"))

@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..schema import require
+from ..session import stored
+
+ROWS_A_RANGE = 1 << 20
+MOST_RANGES = 4096  # cuts of one axis that pass through the driver
 
 
 def as_intervals(points: DataFrame) -> DataFrame:
@@ -38,24 +42,29 @@ def order_by_x(points: DataFrame, partitions: int | None = None) -> DataFrame:
     return points.repartitionByRange(*parts).sortWithinPartitions("x", "y", "pid")
 
 
-def rank_rows(rows: DataFrame, keys: list[str], buckets: int = 64) -> tuple[DataFrame, int]:
+def ranges_for(rows: DataFrame, least: int = 64) -> int:
+    """In how many ranges an axis is cut so that one of them stays a task's work: grows with the rows, at most MOST_RANGES."""
+    return max(least, min(MOST_RANGES, rows.count() // ROWS_A_RANGE + 1))
+
+
+def rank_rows(rows: DataFrame, keys: list[str]) -> tuple[DataFrame, int]:
     """(rows with `rank` 1..n in key order, n), without a window over all rows.
 
-    Rows fall into ranges of the first key (approximate quantiles, at most `buckets` numbers on the driver); each range is
-    numbered by itself and starts after the rows of the ranges before it.
+    Rows are range-partitioned and sorted by all keys (so equal first keys spread over ranges too) and written with their
+    range and their place in it; a range starts after the rows of the ranges before it (at most MOST_RANGES sums on the
+    driver).  The table is written once, since a second run of the partitioning might cut elsewhere.
     """
-    first = keys[0]
-    edges = sorted(set(rows.select(F.col(first).cast("double")).stat.approxQuantile(first, [i / buckets for i in range(1, buckets)], 0.001)))
-    bucket = F.size(F.filter(F.lit(edges) if edges else F.array().cast("array<double>"), lambda e: e <= F.col(first).cast("double")))
-    placed = rows.withColumn("__b", bucket)
-    sizes = placed.groupBy("__b").agg(F.count(F.lit(1)).alias("c")).collect()  # at most `buckets` rows
-    offsets, n = {}, 0
-    for r in sorted(sizes, key=lambda r: r["__b"]):
-        offsets[r["__b"]] = n
-        n += r["c"]
-    before = F.element_at(F.create_map(*[F.lit(v) for kv in offsets.items() for v in kv]), F.col("__b")) if offsets else F.lit(0)
-    ranked = placed.withColumn("rank", F.row_number().over(Window.partitionBy("__b").orderBy(*keys)) + before)
-    return ranked.withColumn("rank", F.col("rank").cast("long")).drop("__b"), n
+    at = F.monotonically_increasing_id()
+    ordered = rows.repartitionByRange(ranges_for(rows, 8), *keys).sortWithinPartitions(*keys)
+    # the id is the partition's number in the upper bits and the row's in the lower 33
+    placed = stored(ordered.withColumns({"__b": F.shiftright(at, 33).cast("int"), "__at": at.bitwiseAND(F.lit((1 << 33) - 1))}), "ranks")
+    sizes = {r["__b"]: r["c"] for r in placed.groupBy("__b").agg(F.count(F.lit(1)).alias("c")).collect()}
+    before, n = [], 0
+    for b in range(max(sizes, default=-1) + 1):
+        before.append(n)
+        n += sizes.get(b, 0)
+    shift = F.element_at(F.lit(before), F.col("__b") + 1) if before else F.lit(0)
+    return placed.withColumn("rank", (F.col("__at") + shift + 1).cast("long")).drop("__b", "__at"), n
 
 
 def rank_x(points: DataFrame) -> tuple[DataFrame, int]:

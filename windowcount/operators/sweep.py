@@ -1,7 +1,8 @@
 """Index-free batch answers: points and probes merged in x order, running counts by y block.
 
 At equal x the order is strict probe, point, inclusive probe, which is exactly what the two kinds of probe count.  Running
-sums are taken inside x ranges and start from the sums of the ranges before, so no window runs over a whole axis.
+sums are taken inside x ranges and start from the sums of the ranges before, so no window runs over a whole axis.  The number
+of x ranges and of y blocks grows with the points; a block of 1/k of the points has 1/k of the ranges.
 """
 
 from __future__ import annotations
@@ -9,9 +10,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .reduce import combine, to_probes
-
-X_RANGES = 64
+from .reduce import combine, ranges_for, to_probes
 
 
 def cut_points(points: DataFrame, column: str, parts: int) -> list[float]:
@@ -45,13 +44,18 @@ def slot_array(cuts: list[float], value: Column) -> Column:
     return F.when(head == 0, 0).otherwise((head - 1) * step + F.size(F.filter(part, lambda c: c <= value)))
 
 
-def running_counts(points: DataFrame, probes: DataFrame, keys: list[str], by: tuple[str, ...] = (), weight: str | None = None, ranges: int = X_RANGES) -> DataFrame:
-    """(*keys, *by, n[, s]): for each probe (t, strict) the points (x) at or before t, of the same `by`; s sums the weight."""
-    cuts = cut_points(points, "x", ranges)
+def running_counts(points: DataFrame, probes: DataFrame, keys: list[str], by: tuple[str, ...] = (), weight: str | None = None, cuts: list[float] | None = None, share: Column | None = None) -> DataFrame:
+    """(*keys, *by, n[, s]): for each probe (t, strict) the points (x) at or before t, of the same `by`; s sums the weight.
+
+    cuts: of x; share: in how many ranges the rows of a `by` are put, a column of `by` (all by default).
+    """
+    cuts = cut_points(points, "x", ranges_for(points)) if cuts is None else cuts
+    share = F.lit(len(cuts) + 1) if share is None else share
+    place = lambda rows: rows.withColumn("xr", F.floor(slot_array(cuts, F.col("x")) * share / (len(cuts) + 1)).cast("int"))
     value = F.col(weight) if weight else F.lit(None).cast("decimal(38,2)")
     left = points.select(*by, "x", F.lit(1).alias("tag"), value.alias("w"), *[F.lit(None).cast(probes.schema[k].dataType).alias(k) for k in keys])
     right = probes.select(*by, F.col("t").alias("x"), F.when(F.col("strict"), 0).otherwise(2).alias("tag"), F.lit(None).cast("decimal(38,2)").alias("w"), *keys)
-    merged = left.unionByName(right).withColumn("xr", slot(cuts, F.col("x")))
+    merged = place(left.unionByName(right))
     inside = Window.partitionBy(*by, "xr").orderBy("x", "tag").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     point = (F.col("tag") == 1).cast("long")
     run = merged.withColumn("n", F.sum(point).over(inside))
@@ -59,10 +63,10 @@ def running_counts(points: DataFrame, probes: DataFrame, keys: list[str], by: tu
         run = run.withColumn("s", F.sum("w").over(inside))
     run = run.where("tag <> 1")
     # a range without points has no total; its probes look back to the last range that has
-    totals = left.withColumn("xr", slot(cuts, F.col("x"))).groupBy(*by, "xr").agg(F.count(F.lit(1)).alias("c"), F.sum("w").alias("cw"))
+    totals = place(left).groupBy(*by, "xr").agg(F.count(F.lit(1)).alias("c"), F.sum("w").alias("cw"))
     upto = Window.partitionBy(*by).orderBy("xr").rowsBetween(Window.unboundedPreceding, Window.currentRow) if by else Window.partitionBy(F.lit(0)).orderBy("xr").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     filled = totals.withColumn("upto", F.sum("c").over(upto)).withColumn("wupto", F.sum("cw").over(upto)).withColumn("next", F.lead("xr").over(Window.partitionBy(*(by or [F.lit(0)])).orderBy("xr")))
-    spread = filled.select(*by, F.explode(F.sequence(F.col("xr") + 1, F.coalesce("next", F.lit(len(cuts) + 1)))).alias("xr"), "upto", "wupto")
+    spread = filled.select(*by, F.explode(F.sequence(F.col("xr") + 1, F.coalesce("next", share.cast("int")))).alias("xr"), "upto", "wupto")
     out = run.join(spread, [*by, "xr"], "left").withColumn("n", F.col("n") + F.coalesce("upto", F.lit(0)))
     if weight:
         out = out.withColumn("s", F.coalesce("s", F.lit(0)) + F.coalesce("wupto", F.lit(0)))
@@ -93,13 +97,15 @@ def _nodes(level: int, lo: Column, hi: Column) -> Column:
 
 def sweep_count(points: DataFrame, windows: DataFrame, leaves: int | None = None, weight: str | None = None) -> DataFrame:
     """(qid, cnt[, total]): every window by one merged pass over dyadic y blocks; edge blocks by their own points."""
-    levels = max(1, min(10, (leaves or 64).bit_length() - 1))
-    cuts = cut_points(points, "y", 1 << levels)
-    placed = points.where("x IS NOT NULL AND y IS NOT NULL").withColumn("leaf", slot_array(cuts, F.col("y")).cast("long"))
+    points = points.where("x IS NOT NULL AND y IS NOT NULL")
+    ranges = ranges_for(points)
+    levels = max(1, min(10, (leaves or ranges).bit_length() - 1))
+    cuts, x_cuts = cut_points(points, "y", 1 << levels), cut_points(points, "x", ranges)
+    placed = points.withColumn("leaf", slot_array(cuts, F.col("y")).cast("long"))
     probes = to_probes(windows).withColumns({"a": slot_array(cuts, F.col("y0")).cast("long"), "b": slot_array(cuts, F.col("y1")).cast("long")})
     inner = probes.where("b - a > 1").select("qid", "sign", "t", "strict", F.explode(canonical_nodes(F.col("a") + 1, F.col("b") - 1, levels)).alias("c")).select("qid", "sign", "t", "strict", "c.level", "c.node")
     blocks = placed.select("x", *(["w"] if weight else []), F.explode(F.sequence(F.lit(0), F.lit(levels))).alias("level"), "leaf").withColumn("node", F.expr("shiftright(leaf, level)")).drop("leaf")
-    whole = running_counts(blocks, inner, ["qid", "sign"], by=("level", "node"), weight=weight and "w")
+    whole = running_counts(blocks, inner, ["qid", "sign"], by=("level", "node"), weight=weight and "w", cuts=x_cuts, share=F.greatest(F.lit(1), F.expr(f"shiftright({len(x_cuts) + 1}, {levels} - level)")))
     edge = probes.withColumn("leaf", F.explode(F.array_distinct(F.array("a", "b")))).select("qid", "sign", "t", "strict", "y0", "y1", "leaf")
     met = edge.join(placed, "leaf").where("y BETWEEN y0 AND y1 AND (x < t OR (x = t AND NOT strict))")
     part = met.groupBy("qid", "sign").agg(F.count(F.lit(1)).alias("n"), F.sum("w").alias("s"))
