@@ -320,6 +320,7 @@ def test_op5_backoff():
     assert language_id.word_evidence(model, "hi") == pytest.approx([-0.5 * 0.16, 0.5 * 0.16])  # two steps down, to order 2
     assert language_id.word_evidence(model, "zzz") == [0.0, 0.0]
     assert language_id.predict_text(model, "12 34 !") == ("und", 0.0)
+    assert language_id.predict_text(model, "10² ½") == ("und", 0.0)
     assert language_id.predict_text(model, "zzz") == ("a", 0.5)  # a tie goes to the first
 
 

@@ -9,7 +9,8 @@ the model knows an n-gram gives the word's mean n-gram log frequency, weighted l
 evidence is the sum over its words.
 
 Defined results: null text or a text without letters: `und`, score 0.  Ties go to the first language in order.  Words that
-no order knows say nothing.  No labelled rows: every text is `und`.  Repeated rows: each by itself.
+no order knows say nothing.  No labelled rows: every text is `und`.  Repeated rows: each by itself.  Null doc_id: held_out false,
+since it is not trained on either.
 """
 
 from __future__ import annotations
@@ -120,7 +121,8 @@ def word_evidence(model: dict, word: str) -> list[float]:
 
 def predict_text(model: dict, text: str | None, evidence=None) -> tuple[str, float]:
     words = words_of(text or "")
-    if not words or not model["langs"]:
+    # a "word" may be of other numbers alone, such as superscripts
+    if not any(c.isalpha() for w in words for c in w) or not model["langs"]:
         return "und", 0.0
     if evidence is None:
         rows = [word_evidence(model, w) for w in words]
@@ -180,7 +182,7 @@ def predict(docs: DataFrame, model: dict) -> DataFrame:
 def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir)
     out = predict(docs.select("doc_id", "text"), train(docs))
-    return out.select("doc_id", (~is_training(F.col("doc_id"))).alias("held_out"), "lang_pred", "score")
+    return out.select("doc_id", F.coalesce(~is_training(F.col("doc_id")), F.lit(False)).alias("held_out"), "lang_pred", "score")
 
 
 QUERIES = {"op5_language_id": op5_language_id}
