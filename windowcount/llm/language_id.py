@@ -10,7 +10,7 @@ evidence is the sum over its words.
 
 Defined results: null text or a text without letters: `und`, score 0.  Ties go to the first language in order.  Words that
 no order knows say nothing.  No labelled rows: every text is `und`.  Repeated rows: each by itself.  Null doc_id: held_out false,
-since it is not trained on either.
+and not trained on.
 """
 
 from __future__ import annotations
