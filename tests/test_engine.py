@@ -22,7 +22,7 @@ from windowcount.sources.windows import boundary_windows, uniform_windows
 
 SQL_CHECKED = [
     "m_window_scan", "m_window_join", "m_window_grid", "m_window_sweep_ties", "m_window_vct_ties", "m_window_vct_deep", "m_window_levelled", "m_window_levelled_ties", "m_window_levelled_words", "m_window_forest", "m_vct_recursive_sql",
-    "m_window_vct_ranked", "m_window_rank_bounds", "m_rank_x", "m_probe_inclusive", "m_probe_strict", "m_sum", "m_avg", "m_var", "m_append_equals_rebuild", "m_vct_invariants", "m_vct_invariants_ties",
+    "m_window_vct_ranked", "m_window_rank_bounds", "m_window_unbounded", "m_window_degenerate", "m_window_outside", "m_rank_x", "m_probe_inclusive", "m_probe_strict", "m_sum", "m_avg", "m_var", "m_append_equals_rebuild", "m_vct_invariants", "m_vct_invariants_ties",
     "m_vct_access_bound", "m_vct_two_paths", "m_vct_example_state", "m_vct_example_probes", "b_rtree_plain", "b_box_insert_count", "b_mvbt_difference", "b_mvbt_structure", "b_box_progressive_bounds", "b_box_invariants",
     "b_box_le_plain", "m_methods_agree", "c_height", "c_level_up", "c_branch_pages", "c_top_pages", "c_size", "c_box_cost", "c_advise", "wl_uniform_windows", "wl_data_windows", "exp_density_grid", "exp_intro_avg",
     "join_asof_event", "join_interval_lifespan", "join_lateral_topk", "join_range_bucketed", "agg_cube", "agg_sorted", "win_rank_family", "fn_string", "fn_date", "fn_array", "fn_json_map", "sub_correlated_count", "cte_recursive",

@@ -16,6 +16,8 @@ from ..sources.windows import BOUNDARY_SQL, boundary_windows, count_sql, data_sq
 SIDE = 0.3
 DEEP = (16, 12)
 RHOS = (0.4, 0.5, 0.6, 0.7, 0.8)
+# kinds of boundary windows, see sources.windows
+SHAPES = {"boundary": tuple(range(10)), "unbounded": (5, 6, 7), "degenerate": (2, 3, 4), "outside": (8, 9)}
 
 
 def p(spark, sf, ds, k=None) -> DataFrame:
@@ -64,10 +66,11 @@ def _counted(ds: str, run, windows="uniform"):
 
     def query(spark: SparkSession, sf: str) -> DataFrame:
         rows = p(spark, sf, ds)
-        w = {"uniform": lambda: uniform_windows(spark, rows, SIDE), "data": lambda: data_windows(rows, SIDE), "boundary": lambda: boundary_windows(spark, rows)}[windows]()
+        made = {"uniform": lambda: uniform_windows(spark, rows, SIDE), "data": lambda: data_windows(rows, SIDE)}
+        w = made[windows]() if windows in made else boundary_windows(spark, rows).where(f"qid % 10 IN {SHAPES[windows]}")
         return run(spark, sf, rows, w).select("qid", "cnt")
 
-    sql = {"uniform": uniform_sql(SIDE), "data": data_sql(SIDE), "boundary": BOUNDARY_SQL}[windows]
+    sql = {"uniform": uniform_sql(SIDE), "data": data_sql(SIDE), **{k: f"(SELECT * FROM {BOUNDARY_SQL} WHERE qid % 10 IN {kinds})" for k, kinds in SHAPES.items()}}[windows]
     return query, count_sql(ds, sql)
 
 
@@ -290,6 +293,9 @@ _counts = {
     "m_window_levelled_ties": _counted("D10", lambda s, f, r, w: levelled.search_levelled(levelled_of(s, f, "D10"), w), "boundary"),
     "m_window_forest": _counted("D4", lambda s, f, r, w: levelled.search_forest(memo(s, ("forest", f), lambda: levelled.build_forest(r, 8)[0]), w), "data"),
     "m_window_boundary": _counted("D4", lambda s, f, r, w: search.count_vct(tree_of(s, f, "D4"), w), "boundary"),
+    "m_window_unbounded": _counted("D1", lambda s, f, r, w: levelled.search_levelled(levelled_of(s, f, "D1"), w), "unbounded"),
+    "m_window_degenerate": _counted("D10", lambda s, f, r, w: search.count_vct(tree_of(s, f, "D10"), w), "degenerate"),
+    "m_window_outside": _counted("D10", lambda s, f, r, w: sweep.sweep_count(r, w), "outside"),
     "m_window_auto": _counted("D4", lambda s, f, r, w: dispatch.window_count(r, w), "data"),
     "m_vct_recursive_sql": _counted("D11", lambda s, f, r, w: search.search_vct_sql(tree_of(s, f, "D11", DEEP), w), "boundary"),
     "b_retrieve_then_count": _counted("D4", lambda s, f, r, w: exact.join_count(r, w), "data"),
