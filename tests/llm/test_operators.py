@@ -558,6 +558,39 @@ def test_op8_pruning_loses_nothing(docs):
             assert (len(pairs) >= len(template) * (1.0 if len(template) < license_scan.SHORT else 0.8)) == (name in found)
 
 
+def test_op8_every_license_line_of_documents():
+    """Brute force: the name read off each license line by hand-written patterns."""
+    names = [(r"mit license", "MIT-reference"), (r"apache license, version 2\.0", "Apache-2.0-reference"), (r"gnu general public license, version 3", "GPL-3.0-reference"), (r"cc by-nc 4\.0", "CC-BY-NC-4.0-reference")]
+    models, seen = license_scan.Templates(license_scan.TEMPLATES), Counter()
+    for d in pq.read_table("/root/testdata/sf0.01/documents.parquet", columns=["text"]).to_pylist():
+        lines = [line.lower() for line in (d["text"] or "").split("\n") if re.search("(?i)licen[sc]e", line)]
+        want = {next(n for p, n in names if re.search(p, line)) for line in lines}
+        found = {m[0] for m in models.matches(license_scan.words_of(d["text"] or ""), 0.8)}
+        assert want <= found, lines
+        assert bool(want) == bool(found)
+        seen.update(want)
+    assert len(seen) == len(names)
+
+
+@pytest.mark.parametrize(
+    "line, name",
+    [
+        ("Licensed under the MIT License.", "MIT-reference"),
+        ("Distributed under the BSD license", "BSD-reference"),
+        ("licensed under the GNU General Public License", "GPL-reference"),
+        ("licensed under the GNU General Public License, version 2", "GPL-2.0-reference"),
+        ("published under the GNU Lesser General Public License version 2.1", "LGPL-2.1-reference"),
+        ("Licensed under CC BY 4.0.", "CC-BY-4.0-reference"),
+        ("Licensed under CC BY-SA 3.0", "CC-BY-SA-3.0-reference"),
+        ("released under CC BY-NC-ND", "CC-BY-NC-ND-short-reference"),
+    ],
+)
+def test_op8_wordings_of_references(line, name):
+    models = license_scan.Templates(license_scan.TEMPLATES)
+    hits = models.ranked(models.matches(license_scan.words_of(f"some words before. {line}\nand after it"), 0.8))
+    assert hits[0][0] == name
+
+
 def test_op8_odd_rows(odd, empty):
     rows = license_scan.scan_licenses(odd).collect()
     assert len(rows) == 11 and all(r.license is None for r in rows)

@@ -9,8 +9,8 @@ anchors span.
 Every text meets every template: a template is skipped only where it cannot reach the threshold, since an aligned word must
 occur in the text: the share of its words that the text has at all is an upper bound of coverage.
 
-Defined results: null or empty text has no match.  Ties between templates go to the longer one, then by name.  Repeated
-rows: each by itself.  Empty table: empty result.
+Defined results: null or empty text has no match.  Ties between templates go to the longer one, then by name; a reference
+inside the stretch of a whole notice comes after it, whatever the notice's coverage.  Repeated rows: each by itself.  Empty table: empty result.
 """
 
 from __future__ import annotations
@@ -49,12 +49,22 @@ TEMPLATES = {
     "Apache-2.0-header": "licensed under the apache license version 2 0 the license you may not use this file except in compliance with the license you may obtain a copy of the license at http www apache org licenses license 2 0 unless required by applicable law or agreed to in writing software distributed under the license is distributed on an as is basis without warranties or conditions of any kind either express or implied see the license for the specific language governing permissions and limitations under the license",
     "GPL-3.0-notice": "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license as published by the free software foundation either version 3 of the license or at your option any later version this program is distributed in the hope that it will be useful but without any warranty without even the implied warranty of merchantability or fitness for a particular purpose see the gnu general public license for more details you should have received a copy of the gnu general public license along with this program if not see https www gnu org licenses",
     "MPL-2.0-notice": "this source code form is subject to the terms of the mozilla public license v 2 0 if a copy of the mpl was not distributed with this file you can obtain one at https mozilla org mpl 2 0",
-    "MIT-reference": "released under the mit license",
-    "Apache-2.0-reference": "licensed under the apache license version 2 0",
-    "BSD-reference": "released under the bsd license",
-    "GPL-reference": "released under the gnu general public license",
-    "CC-BY-reference": "licensed under the creative commons attribution license",
+    "MIT-reference": "under the mit license",
+    "Apache-2.0-reference": "under the apache license version 2 0",
+    "BSD-reference": "under the bsd license",
+    "GPL-reference": "under the gnu general public license",
+    "CC-BY-reference": "under the creative commons attribution license",
 }
+# References name their license by the words that set it apart; the verb before them (released, licensed, distributed) is free.
+for _name, _full, _versions in (("GPL", "gnu general public", ("2", "3")), ("LGPL", "gnu lesser general public", ("2 1", "3")), ("AGPL", "gnu affero general public", ("3",)), ("MPL", "mozilla public", ("2 0",))):
+    TEMPLATES.setdefault(f"{_name}-reference", f"under the {_full} license")
+    for _v in _versions:
+        TEMPLATES[f"{_name}-{'.'.join([*_v.split(), '0'][:2])}-reference"] = f"under the {_full} license version {_v}"
+for _kind in ("by", "by sa", "by nc", "by nd", "by nc sa", "by nc nd"):
+    _name = "CC-" + _kind.upper().replace(" ", "-")
+    TEMPLATES[f"{_name}-short-reference"] = f"under cc {_kind}"
+    for _v in ("2 0", "2 5", "3 0", "4 0"):
+        TEMPLATES[f"{_name}-{_v.replace(' ', '.')}-reference"] = f"under cc {_kind} {_v}"
 
 _GAPS = bytes(b if b >= 128 or chr(b).isalnum() else 32 for b in range(256))
 
@@ -163,6 +173,12 @@ class Templates:
                 out.append((name, len(pairs) / len(template), pairs[0][0], pairs[-1][0]))
         return out
 
+    def ranked(self, hits: list[tuple[str, float, int, int]]) -> list[tuple[str, float, int, int]]:
+        """Best first: by coverage, longer templates, names; a reference inside a whole notice comes after the notices."""
+        whole = [h for h in hits if len(self.words[h[0]]) >= SHORT]
+        inside = lambda h: len(self.words[h[0]]) < SHORT and any(w[2] <= h[2] and h[3] <= w[3] for w in whole)
+        return sorted(hits, key=lambda h: (inside(h), -h[1]))  # stable
+
 
 _MATCH = pa.struct([("license", pa.string()), ("coverage", pa.float64()), ("first_word", pa.int32()), ("last_word", pa.int32())])
 
@@ -178,7 +194,7 @@ def scan_licenses(docs: DataFrame, templates: dict[str, str] | None = None, min_
             n_words, best, coverage, found = [], [], [], []
             for t in batch.column(1):
                 words = words_of(t.as_py())
-                hits = sorted(models.matches(words, min_coverage), key=lambda m: -m[1])  # stable: longer templates, then names
+                hits = models.ranked(models.matches(words, min_coverage))
                 n_words.append(len(words))
                 best.append(hits[0][0] if hits else None)
                 coverage.append(hits[0][1] if hits else None)
