@@ -591,6 +591,54 @@ def test_op8_wordings_of_references(line, name):
     assert hits[0][0] == name
 
 
+def _slow_common(a, b):
+    row = [0] * (len(b) + 1)
+    for x in a:
+        new = [0]
+        for j, y in enumerate(b):
+            new.append(row[j] + 1 if x == y else max(row[j + 1], new[j]))
+        row = new
+    return row[-1]
+
+
+def test_op8_best_stretch_by_brute_force():
+    rnd = random.Random(8)
+    for _ in range(300):
+        text = [bytes([rnd.randrange(97, 105)]) for _ in range(rnd.randrange(40))]
+        template = [bytes([rnd.randrange(97, 109)]) for _ in range(rnd.randrange(1, 9))]
+        masks = license_scan.Templates({"t": b" ".join(template).decode()}).masks["t"]
+        best = max((_slow_common(text[i : i + 2 * len(template)], template) for i in range(len(text))), default=0)
+        for needed in (1, 0.8 * len(template), len(template)):
+            pairs = license_scan.best_stretch(text, masks, len(template), needed)
+            assert len(pairs) == (best if best >= needed else 0)
+            assert all(text[i] == template[j] for i, j in pairs)
+            assert all(p[0] < q[0] and p[1] < q[1] for p, q in zip(pairs, pairs[1:]))
+            assert not pairs or pairs[-1][0] - pairs[0][0] < 2 * len(template)
+
+
+@pytest.mark.parametrize("copies", [2, 3, 5])
+def test_op8_repeated_notices(copies):
+    models = license_scan.Templates(license_scan.TEMPLATES)
+    for name, words in models.words.items():
+        for between in ([], [b"other", b"code"] * 30):
+            hits = models.ranked(models.matches((words + between) * copies, 0.8))
+            assert next(h[1] for h in hits if h[0] == name) == 1.0, name
+
+
+def test_op8_notice_in_a_very_long_text():
+    """Every word of the template also occurs elsewhere in 20,000 words."""
+    rnd = random.Random(9)
+    models = license_scan.Templates(license_scan.TEMPLATES)
+    for name in ("GPL-3.0-reference", "CC-BY-NC-4.0-reference", "MIT-reference", "ISC"):
+        words = models.words[name]
+        filler = [rnd.choice(words) if rnd.random() < 0.02 else b"w%d" % rnd.randrange(500) for _ in range(20_000)]
+        assert set(words) <= set(filler[:12_000]) and set(words) <= set(filler[12_000:]) or name == "ISC"
+        without = {h[0] for h in models.matches(filler, 0.8)}
+        hits = {h[0]: h for h in models.matches(filler[:12_000] + words + filler[12_000:], 0.8)}
+        assert name not in without and hits[name][1] == 1.0
+        assert 12_000 - len(words) < hits[name][2] <= 12_000 and 12_000 + len(words) - 1 <= hits[name][3] + len(words)
+
+
 def test_op8_odd_rows(odd, empty):
     rows = license_scan.scan_licenses(odd).collect()
     assert len(rows) == 11 and all(r.license is None for r in rows)

@@ -9,12 +9,17 @@ anchors span.
 Every text meets every template: a template is skipped only where it cannot reach the threshold, since an aligned word must
 occur in the text: the share of its words that the text has at all is an upper bound of coverage.
 
+Anchors fail where a notice is repeated or its words also occur elsewhere.  Where anchors leave a template below the threshold,
+the longest common subsequence with it is taken over every stretch of twice its length (bits of an integer are the
+template's words); a stretch is skipped only where the words it shares, or the words new since the last one tried, are too few.
+
 Defined results: null or empty text has no match.  Ties between templates go to the longer one, then by name; a reference
 inside the stretch of a whole notice comes after it, whatever the notice's coverage.  Repeated rows: each by itself.  Empty table: empty result.
 """
 
 from __future__ import annotations
 
+import math
 from bisect import bisect_left
 from collections.abc import Iterator
 
@@ -151,10 +156,63 @@ def densest(pairs: list[tuple[int, int]], width: int) -> list[tuple[int, int]]:
     return pairs[best[0] : best[1]]
 
 
+def _rows(words: list[tuple[int, bytes]], masks: dict[bytes, int], size: int) -> list[int]:
+    """Row by row of the table of common subsequences: the template's words that do not lengthen it, as bits."""
+    full = row = (1 << size) - 1
+    out = [row]
+    for _, w in words:
+        hit = row & masks[w]
+        row = ((row + hit) | (row - hit)) & full
+        out.append(row)
+    return out
+
+
+def longest_common(words: list[tuple[int, bytes]], masks: dict[bytes, int], size: int) -> list[tuple[int, int]]:
+    """A longest common subsequence of (position, word) pairs and a template, as (text, template) positions."""
+    rows = _rows(words, masks, size)
+    length = lambda i, j: j - (rows[i] & ((1 << j) - 1)).bit_count()
+    out, i, j = [], len(words), size
+    while i and j:
+        here = length(i, j)
+        if length(i - 1, j) == here:
+            i -= 1
+        elif length(i, j - 1) == here:
+            j -= 1
+        else:
+            i, j = i - 1, j - 1
+            out.append((words[i][0], j))
+    return out[::-1]
+
+
+def best_stretch(text: list[bytes], masks: dict[bytes, int], size: int, needed: float) -> list[tuple[int, int]]:
+    """The longest common subsequence within any 2 * size words of the text, the first such; empty if under `needed`."""
+    at = [(i, w) for i, w in enumerate(text) if w in masks]
+    goal, best = max(1, math.ceil(needed)), None
+    have = dict.fromkeys(masks, 0)
+    shared = high = fresh = lacking = 0
+    for low, (start, first) in enumerate(at):
+        while high < len(at) and at[high][0] - start < 2 * size:
+            w = at[high][1]
+            shared += have[w] < masks[w].bit_count()
+            have[w] += 1
+            high, fresh = high + 1, fresh + 1
+        if shared >= goal and fresh >= lacking:
+            n = size - _rows(at[low:high], masks, size)[-1].bit_count()
+            if n >= goal:
+                best, goal = (low, high), n + 1
+                if n == size:
+                    break
+            fresh, lacking = 0, goal - n  # a word more lengthens it by one at most
+        have[first] -= 1
+        shared -= have[first] < masks[first].bit_count()
+    return longest_common(at[best[0] : best[1]], masks, size) if best else []
+
+
 class Templates:
     def __init__(self, texts: dict[str, str]):
         self.words = {name: words_of(t) for name, t in texts.items()}
         self.sets = {name: {x: w.count(x) for x in set(w)} for name, w in self.words.items()}
+        self.masks = {name: {x: sum(1 << i for i, y in enumerate(w) if y == x) for x in set(w)} for name, w in self.words.items()}
         self.order = sorted(self.words, key=lambda n: (-len(self.words[n]), n))
         self.vocabulary = {w for words in self.words.values() for w in words}
 
@@ -169,7 +227,9 @@ class Templates:
             if bound < needed:
                 continue
             pairs = densest(align(words, template), 2 * len(template))
-            if len(pairs) >= needed:
+            if len(pairs) < needed:
+                pairs = best_stretch(words, self.masks[name], len(template), needed)
+            if pairs and len(pairs) >= needed:
                 out.append((name, len(pairs) / len(template), pairs[0][0], pairs[-1][0]))
         return out
 
