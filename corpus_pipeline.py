@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from windowcount.llm import best_fit_packing, language_id, line_dedup, secret_scan, simhash_dedup
-from windowcount.llm._common import documents, shared_folder
+from windowcount.llm._common import documents, shared_folder, written
 
 
 _OWN = ("doc_id", "text", "lang", "source", "n_chars")
@@ -52,10 +52,13 @@ def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 @_keeping_columns
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the smallest doc_id of each component stays (of equal ids, all rows)."""
-    found = simhash_dedup.near_duplicates(docs)
-    first = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("__wc_id")).distinct()
-    return docs.join(first, F.col("doc_id").eqNullSafe(F.col("__wc_id")), "left_semi")
+    """One row of each component stays: of the smallest doc_id (null ids last), then of the smallest hash of the text."""
+    # null and repeated ids do not name a row, so rows get keys, which hold once they are written
+    docs = written(docs.withColumn("__wc_key", F.monotonically_increasing_id()), "keyed")
+    rank = F.struct(F.col("doc_id").isNull().alias("last"), F.col("doc_id").alias("id"), F.xxhash64("text").alias("hash"), F.col("__wc_key").alias("key"))
+    found = simhash_dedup.near_duplicates(docs.select(rank.alias("doc_id"), "text"))
+    first = found.where(F.col("doc_id.key") == F.col("component_id.key")).select(F.col("doc_id.key").alias("__wc_key"))
+    return docs.join(first, "__wc_key", "left_semi")
 
 
 @_keeping_columns

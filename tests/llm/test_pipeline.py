@@ -1,3 +1,5 @@
+import random
+
 import pyarrow.parquet as pq
 from pyspark.sql import functions as F
 
@@ -38,6 +40,16 @@ def test_one_of_each_group_of_near_copies_stays(spark, sf):
     assert {r.doc_id for r in left.collect()} <= {d["doc_id"] for d in pq.read_table(f"{sf}/documents.parquet").to_pylist()}
 
 
+def test_one_row_of_each_group_stays_whatever_its_ids(spark, sf):
+    """Null ids, ids in several groups, and repeated rows."""
+    rnd = random.Random(4)
+    a, b, c, d, e = (" ".join(f"w{rnd.randrange(10**6)}" for _ in range(60)) for _ in range(5))
+    rows = [(None, a), (None, a), (5, a), (None, b), (5, c), (3, c), (9, d), (9, d), (9, d), (None, e), (None, e), (3, None), (None, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("doc_id", "text", "'en' AS lang", "'s' AS source", "length(text) AS n_chars").repartition(4)
+    left = corpus_pipeline.drop_near_duplicates(spark, docs, sf).collect()
+    assert sorted((r.doc_id or 0, r.text or "") for r in left) == sorted([(5, a), (0, b), (3, c), (9, d), (0, e), (3, "")])
+
+
 def test_odd_rows_and_empty_table(spark, sf, odd, empty):
     rows = odd.select(*COLUMNS, "fp", "length", "runs")
     for docs, n in ((rows, 11), (rows.where("false"), 0)):
