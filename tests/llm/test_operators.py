@@ -724,6 +724,48 @@ def test_op10_grammar_accepts_new_credentials_and_no_prose(grammar, docs):
     assert not any(s[2] == "grammar" for d in docs for s in secret_scan.all_spans(d["text"] or "", grammar))
 
 
+def _covered(text, token, grammar):
+    a = text.index(token)
+    return any(x <= a and a + len(token) <= y for x, y, *_ in secret_scan.all_spans(text, grammar))
+
+
+@pytest.mark.parametrize("around", ["see https://host/path/{} there", "in dir/{}", "name.{} end", "{}.Next word", "({})."])
+def test_op10_credentials_inside_runs(grammar, around):
+    rnd = random.Random(78)
+    for name, parts in secret_scan.FORMATS:
+        fresh = ["".join(p if isinstance(p, str) else "".join(rnd.choice(p[0]) for _ in range(rnd.randint(p[1], p[2]))) for p in parts) for _ in range(40)]
+        assert sum(_covered(around.format(t), t, grammar) for t in fresh) >= 38, name
+
+
+def test_op10_long_tokens_and_ends_in_punctuation(grammar):
+    rnd = random.Random(79)
+    some = lambda n, more="": "".join(rnd.choice(secret_scan._ALNUM + more) for _ in range(n))
+    for payload, signature in ((150, 43), (400, 43), (60, 86), (300, 342), (2000, 342)):
+        tokens = ["eyJ" + some(33, "_-") + ".eyJ" + some(payload, "_-") + "." + some(signature, "_-") for _ in range(20)]
+        assert sum(_covered(f"x {t} y", t, grammar) for t in tokens) >= 19, (payload, signature)
+    for shape in (lambda: some(39) + "/", lambda: "/" + some(39), lambda: "glpat-" + some(19) + "-"):
+        assert sum(_covered(f"key {t} y", t, grammar) for t in (shape() for _ in range(40))) >= 39
+    # random text of the keys' own characters, cut at + and /, may hold a stretch of a key's length
+    assert sum(s[2] == "grammar" for _ in range(50) for s in secret_scan.all_spans("x " + some(500, "+/") + " y", grammar)) <= 5
+
+
+def test_op10_grammar_spans_that_reach_beyond_a_base_span(spark, grammar):
+    key = "ghp_" + "aB3dE6gH9jK2mN5pQ8sT" + "0123456789abcdef"
+    text = f"see {key} end"
+    assert {(text[a:b], k) for a, b, k, _ in secret_scan.all_spans(text, grammar)} == {(key, "grammar"), ("0123456789abcdef", "hex")}
+    out = secret_scan.redact(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
+    assert out.text == "see <secret> end"
+
+
+def test_op10_repeated_literals_take_linear_time(grammar):
+    import time
+
+    start = time.process_time()
+    for unit in ("eyJ", "ghp_", "/", "SG."):
+        secret_scan.all_spans(unit * 20_000, grammar)
+    assert time.process_time() - start < 60
+
+
 def test_op10_merging_makes_small_automata(grammar):
     a = grammar.formats["code_host_token"]
     assert a.states < 40 < sum(len(e) for e in secret_scan.labelled_examples(20)["code_host_token"])

@@ -8,7 +8,11 @@ paths, addresses and numbers.  A candidate is any run of credential characters o
 log2 likelihood ratio of the best format against ordinary text.  Examples are made by a fixed rule from public format
 descriptions (`labelled_examples`), so nothing secret is stored.
 
-Spans found by the fixed patterns stay as they are; a candidate that overlaps one adds nothing.
+Inside a run every occurrence of a format's literal starts a walk through its automaton, which may end at any cut (`. / - _ + =`
+or the run's end), at any length where examples ended and else within their lengths; formats without a literal are sought between cuts at their own length.
+Overlapping credentials of a run are one span.
+
+Spans found by the fixed patterns stay as they are; a credential inside one adds nothing, one that reaches beyond is kept.
 
 Defined results: null or empty text has no spans.  Repeated rows: each by itself.  Empty table: empty result.
 """
@@ -33,6 +37,9 @@ ALPHA = 0.05  # of the Hoeffding bound
 MIN_BITS = 16.0  # likelihood ratio a candidate needs
 BITS_PER_CHAR = 0.35  # and by its length
 MISSING = -12.0  # bits of a move that no example made, in formats known by their prefix
+ORDINARY_MISSING = -9.0  # the same in ordinary text
+MOST_MISSED = 8  # such moves one after the other, inside a run
+_CUTS = "./-_+="
 _ASSIGN = re.compile(r"(?i:password|passwd|secret|token|api_?key)[\"']?\x20*[:=]\x20*[\"']?([A-Za-z0-9+/_.=-]+)", re.ASCII)
 _HINTS = ("password", "passwd", "secret", "token", "apikey", "api_key")
 _ACCESS = re.compile(r"AKIA[A-Z0-9]+")
@@ -232,13 +239,106 @@ class Grammar:
                 best, bits = name, found
         if best is None:
             return None, -math.inf
-        return best, bits - self.ordinary.bits(self.ordinary.symbols(text), floor=-9.0)
+        return best, bits - self.ordinary.bits(self.ordinary.symbols(text), floor=ORDINARY_MISSING)
 
     def accepts(self, text: str) -> str | None:
         name, bits = self.score(text)
         return name if bits >= max(MIN_BITS, BITS_PER_CHAR * len(text)) else None
 
 
+    def tokens(self, run: str) -> list[tuple[float, int, int, str]]:
+        """(bits, start, end, format) of credentials inside a run of credential characters, one end of each start."""
+        out = []
+        for name, a in self.formats.items():
+            if a.head:
+                if a.head in run:
+                    out += [(bits, start, end, name) for start, (bits, end) in self._headed(a, run).items()]
+            else:
+                out += [(bits, start, end, name) for bits, start, end in self._headless(a, run)]
+        return out
+
+    def _headed(self, a: Automaton, run: str) -> dict[int, tuple[float, int]]:
+        """Every occurrence of the literal starts a walk; of walks that meet in one state three go on at most.  Of a walk's ends the last with the fewest missing moves counts: a dash inside a token is no end."""
+        classes, o = run.translate(_CLASS), self.ordinary
+        h = len(a.head)
+        best: dict[int, tuple[int, float, int]] = {}
+        live: dict[tuple[int, int], list[tuple[float, int, int, int]]] = {}  # by state: bits, start, missing moves on end, in all
+        start = run.find(a.head)
+        at = start + h
+        while at <= len(run) and (live or start >= 0):
+            if not live:
+                at = start + h
+            if start >= 0 and start + h == at:
+                state = ordinary = 0
+                bits = 0.0
+                for c, k in zip(a.head, classes[start:at]):
+                    state, gain = a.cost[state][c]
+                    ordinary, loss = o.cost[ordinary].get(k, (ordinary, ORDINARY_MISSING))
+                    bits += gain - loss
+                live.setdefault((state, ordinary), []).append((bits, start, 0, 0))
+                start = run.find(a.head, start + 1)
+            if _is_cut(run, at):
+                for (state, ordinary), walks in live.items():
+                    for bits, first, _, missing in walks:
+                        total = bits + a.stop[state] - o.stop[ordinary]
+                        # beyond the examples' lengths only where examples ended
+                        if at - first >= a.shortest and (a.ends[state] or at - first <= a.longest) and total >= max(MIN_BITS, BITS_PER_CHAR * (at - first)) and missing <= best.get(first, (missing,))[0]:
+                            best[first] = missing, total, at
+            if at == len(run):
+                break
+            k, moved = classes[at], {}
+            for (state, ordinary), walks in live.items():
+                move = a.cost[state].get(k)
+                to, gain = move or (state, MISSING)
+                ordinary, loss = o.cost[ordinary].get(k, (ordinary, ORDINARY_MISSING))
+                for bits, first, missed, missing in walks:
+                    missed = 0 if move else missed + 1
+                    if missed <= MOST_MISSED:
+                        moved.setdefault((to, ordinary), []).append((bits + gain - loss, first, missed, missing + (move is None)))
+            live = {}
+            for key, walks in moved.items():
+                if len(walks) > 1:  # the earliest, the one with the most bits, the one nearest to the bound by length: time stays linear
+                    walks = list({min(walks, key=lambda w: w[1]), max(walks, key=lambda w: w[0]), max(walks, key=lambda w: w[0] + BITS_PER_CHAR * w[1])})
+                live[key] = walks
+            at += 1
+        return {first: (total, end) for first, (_, total, end) in best.items()}
+
+    def _headless(self, a: Automaton, run: str) -> list[tuple[float, int, int]]:
+        """Stretches of the format's length between cuts.  What adjoins one behind a slash must be ordinary itself: long runs of random characters hold slashes too."""
+        out = []
+        for start in range(len(run) - a.shortest + 1):
+            if not _is_cut(run, start):
+                continue
+            for end in range(start + a.shortest, min(len(run), start + a.longest) + 1):
+                if not _is_cut(run, end):
+                    continue
+                word = run[start:end]
+                bits = a.bits(a.symbols(word)) - self.ordinary.bits(self.ordinary.symbols(word), floor=ORDINARY_MISSING)
+                if bits >= max(MIN_BITS, BITS_PER_CHAR * len(word)) and self._plain(a, _piece(run[max(0, start - a.longest) : start][::-1])[::-1]) and self._plain(a, _piece(run[end : end + a.longest])):
+                    out.append((bits, start, end))
+        return out
+
+    def _plain(self, a: Automaton, piece: str) -> bool:
+        """No more likely a part of the format than ordinary text."""
+        letters = piece.strip("/+")
+        return not letters or sum(map(self._step, letters, letters[1:])) * 3 < len(letters)
+
+    @staticmethod
+    def _step(x: str, y: str) -> bool:
+        """A change between capitals, small letters and digits that words do not make."""
+        kind = lambda c: "U" if c in _UPPER else "l" if c in _LOWER else "d"
+        return kind(x) != kind(y) and (kind(x), kind(y)) != ("U", "l")
+
+
+def _is_cut(run: str, at: int) -> bool:
+    return at in (0, len(run)) or run[at] in _CUTS or run[at - 1] in _CUTS
+
+
+def _piece(text: str) -> str:
+    """The characters up to the first that no random key has."""
+    return re.match(r"[A-Za-z0-9+/]*", text).group()
+
+
 def grammar() -> Grammar:
     return Grammar(labelled_examples())
 
@@ -257,19 +357,27 @@ def base_spans(text: str) -> list[tuple[int, int, str]]:
 def all_spans(text: str, model: Grammar) -> list[tuple[int, int, str, str]]:
     """(start, end, kind, format), by start and kind."""
     spans = [(a, b, k, "") for a, b, k in base_spans(text)]
+    base = list(spans)
     for m in _CANDIDATE.finditer(text):
-        word = m.group()
+        run = m.group()
+        found = model.tokens(run)
         # a sentence's full stop is no part of a candidate
-        stripped = word.strip(".-/")
-        if len(stripped) < SHORTEST:
-            continue
-        name = model.accepts(stripped)
-        if name is None:
-            continue
-        a = m.start() + word.index(stripped)
-        b = a + len(stripped)
-        if not any(a < y and x < b for x, y, k, _ in spans if k != "grammar"):
-            spans.append((a, b, "grammar", name))
+        stripped = run.strip(".-/")
+        if len(stripped) >= SHORTEST:
+            name, bits = model.score(stripped)
+            if bits >= max(MIN_BITS, BITS_PER_CHAR * len(stripped)):
+                found.append((bits, run.index(stripped), run.index(stripped) + len(stripped), name))
+        taken: list[tuple[float, int, int, str]] = []
+        for bits, a, b, name in sorted(found, key=lambda f: f[1]):
+            if taken and a < taken[-1][2]:  # overlapping ones are one span, by the name of the likeliest
+                other = taken.pop()
+                bits, name = max((other[0], other[3]), (bits, name), key=lambda f: f[0])
+                a, b = other[1], max(other[2], b)
+            taken.append((bits, a, b, name))
+        for _, a, b, name in taken:
+            a, b = m.start() + a, m.start() + b
+            if not any(x <= a and b <= y for x, y, *_ in base):
+                spans.append((a, b, "grammar", name))
     return sorted(spans, key=lambda s: (s[0], KINDS.index(s[2])))
 
 
