@@ -26,6 +26,7 @@ SQL_CHECKED = [
     "m_vct_access_bound", "m_vct_two_paths", "m_vct_example_state", "m_vct_example_probes", "b_rtree_plain", "b_box_insert_count", "b_mvbt_difference", "b_mvbt_structure", "b_box_progressive_bounds", "b_box_invariants",
     "b_box_le_plain", "m_methods_agree", "c_height", "c_level_up", "c_branch_pages", "c_top_pages", "c_size", "c_box_cost", "c_advise", "wl_uniform_windows", "wl_data_windows", "exp_density_grid", "exp_intro_avg",
     "join_asof_event", "join_interval_lifespan", "join_lateral_topk", "join_range_bucketed", "agg_cube", "agg_sorted", "win_rank_family", "fn_string", "fn_date", "fn_array", "fn_json_map", "sub_correlated_count", "cte_recursive",
+    "m_any_auto", "m_window_auto_few", "m_methods_agree_few", "m_saved_levelled", "m_saved_vct", "m_saved_box", "m_var_tree",
     "null_points", "st_tumbling", "st_sliding", "st_session", "st_dedup", "st_stream_static_join", "st_stream_stream_interval", "st_stateful_index", "udf_scalar", "udf_pandas", "udf_arrow", "udaf_grouped", "udtf_probes", "udf_group_map", "sql_window_count",
 ]
 
@@ -100,6 +101,7 @@ def test_distinct_x_gives_two_leaf_pages_a_split():
 def test_boundary_windows_with_every_method(spark, sf):
     rows = points(spark, sf, "D10").where("pid % 7 = 0")
     w = boundary_windows(spark, rows)
+    assert w.where("x0 IS NULL OR x1 IS NULL OR y0 IS NULL OR y1 IS NULL").count() >= 40
     want = rows_of(exact.join_count(rows, w))
     for run in (exact.scan_count, exact.grid_count, exact.difference_count, exact.mvbt_difference, sweep.sweep_count):
         assert rows_of(run(rows, w).select("qid", "cnt")) == want
@@ -108,27 +110,95 @@ def test_boundary_windows_with_every_method(spark, sf):
     assert all(r.violations == 0 for r in check.check_vct(tree, 8, 6).collect())
     index = levelled.build_levelled(rows, 4, 2, 32)
     assert rows_of(levelled.search_levelled(index, w).select("qid", "cnt")) == want
-    fine = levelled.build_levelled(rows, 4, 3, 32, driver_cuts=8)  # cuts in two tiers
-    assert fine.cuts.fine is not None
+    fine = levelled.build_levelled(rows, 4, page_rows=32, leaf_rows=8)  # height by the number of points
+    assert fine.height >= 3
     assert rows_of(levelled.search_levelled(fine, w).select("qid", "cnt")) == want
     for box in (boxtree.build_tile(rows, 12, 8), boxtree.build_insert(rows, 12, 8)):
         assert rows_of(boxtree.count_box(box, w).select("qid", "cnt")) == want
 
 
 def test_many_ranges_change_no_answer(spark, sf, monkeypatch):
-    """As on large tables: hundreds of x ranges, shared among blocks by their size."""
-    monkeypatch.setattr(reduce, "ROWS_A_RANGE", 20)
+    """As on large tables: many ranges of every order."""
+    monkeypatch.setattr(reduce, "ROWS_A_RANGE", 400)
     rows = points(spark, sf, "D10").union(points(spark, sf, "D10").where("pid < 300").withColumn("x", F.lit(8.0e14)))  # a hot x
     w = boundary_windows(spark, rows)
-    assert reduce.ranges_for(rows) > 250
+    assert reduce.ranges_for(rows) > 12
     want = rows_of(exact.join_count(rows, w))
-    assert rows_of(sweep.sweep_count(rows, w)) == want
+    assert rows_of(sweep.sweep_count(rows, w, fanout=4, leaf_rows=64)) == want
     index = levelled.build_levelled(rows, 4, 3, 32)
     assert rows_of(levelled.search_levelled(index, w).select("qid", "cnt")) == want
     ranked, n = reduce.rank_x(rows)
     got = [(r["x_value"], r["y"], r["pid"]) for r in ranked.orderBy("x").collect()]
     assert n == len(got) and got == sorted(got)
-    assert rows_of(exact.join_count(ranked, reduce.window_to_rank(w.where("x0 IS NOT NULL AND x1 IS NOT NULL"), ranked))) == rows_of(exact.join_count(rows, w.where("x0 IS NOT NULL AND x1 IS NOT NULL")))
+    assert rows_of(exact.join_count(ranked, reduce.window_to_rank(w, ranked))) == want
+
+
+def _uniform(spark, n, x="id * 7919 % {n}", y="id * 4663 % {n}"):
+    return spark.range(n).selectExpr("id AS pid", f"CAST({x.format(n=n)} AS DOUBLE) AS x", f"CAST({y.format(n=n)} AS DOUBLE) AS y", "CAST(1 AS DECIMAL(38,2)) AS w")
+
+
+def test_rows_joined_for_a_probe_do_not_grow_with_the_points(spark):
+    """Edge leaves hold at most leaf_rows points and a page page_rows of them, whatever n."""
+    met = {}
+    for n in (2_000, 16_000):
+        rows = _uniform(spark, n)
+        w = reduce.closed(uniform_windows(spark, rows, 0.3, 40))
+        index = levelled.build_levelled(rows, 8, page_rows=64, leaf_rows=32)
+        found = build.stored(sweep.touched(index.leaves, w), "touched")
+        edge = sweep.probes_of(found, "edges").withColumn("leaf", F.explode("edges")).join(index.points.select("leaf"), "leaf").count()
+        seen = levelled.locate_pages(index, levelled.visits(index, found))
+        pages = seen.join(index.pages, ["level", "block", "page"]).agg(F.sum(F.size("deltas"))).first()[0]
+        met[n] = (edge / 80, pages / 80, index.pages.agg(F.max(F.size("deltas"))).first()[0], index.height)
+    assert met[16_000][0] <= 2 * 32 and met[16_000][2] <= 64
+    assert met[16_000][0] < 2 * met[2_000][0] and met[16_000][1] <= 64 * 2 * met[16_000][3]
+    assert met[16_000][3] > met[2_000][3]
+
+
+@pytest.mark.parametrize("x, y", [("5", "id"), ("id", "5"), ("5", "5"), ("id", "id")])
+def test_hot_and_correlated_coordinates_spread_over_tasks(spark, monkeypatch, x, y):
+    """One x, one y, one place, a line: counts are right and no range partition gets more than a small share of the rows."""
+    monkeypatch.setattr(reduce, "ROWS_A_RANGE", 700)
+    rows = build.stored(_uniform(spark, 4_000, x, y), "hot")
+    w = spark.createDataFrame([(0, 1.0, 5.0, 5.0, 900.0), (1, None, None, 5.0, 5.0), (2, 5.0, 5.0, None, None), (3, 10.0, 99.0, 10.0, 2000.0)], WINDOW)
+    want = rows_of(exact.join_count(rows, w))
+    assert rows_of(sweep.sweep_count(rows, w, fanout=4, leaf_rows=64)) == want
+    index = levelled.build_levelled(rows, 4, page_rows=32, leaf_rows=64)
+    assert rows_of(levelled.search_levelled(index, w).select("qid", "cnt")) == want
+    sizes = [r["c"] for r in index.points.groupBy("leaf").agg(F.count(F.lit(1)).alias("c")).collect()]
+    assert max(sizes) <= 64
+    ranges = [r["c"] for r in rows.repartitionByRange(40, "x", "y", "pid").groupBy(F.spark_partition_id()).agg(F.count(F.lit(1)).alias("c")).collect()]
+    assert max(ranges) < 4_000 / 8
+
+
+def test_null_weights_and_repeated_window_numbers(spark):
+    rows = spark.createDataFrame([(1, 1.0, 1.0, None), (2, 2.0, 2.0, 3), (3, None, 2.0, 5)], "pid long, x double, y double, v int").selectExpr("pid", "x", "y", "CAST(v AS DECIMAL(38,2)) AS w")
+    w = spark.createDataFrame([(7, None, None, None, None)], WINDOW)
+    for method in ("auto", *dispatch.METHODS):
+        assert [tuple(r) for r in dispatch.window_count(rows, w, method).collect()] == [(7, 2)], method
+    got = {a: [float(r.value) for r in dispatch.window_agg(rows, w, a).collect()] for a in ("sum", "avg", "var")}
+    assert got == {"sum": [3.0], "avg": [3.0], "var": [0.0]}
+    tree = build.build_vct(rows)
+    assert [float(r.value) for r in dispatch.vct_agg(tree, w, "sum").collect()] == [3.0]
+    twice = w.union(w)
+    for method in ("auto", "sweep", "join"):
+        with pytest.raises(Exception, match="more than one window"):
+            dispatch.window_count(rows, twice, method).collect()
+
+
+def test_no_local_folder_on_a_cluster(spark, monkeypatch):
+    from windowcount import session
+
+    class Context:
+        master = "spark://somewhere:7077"
+
+        def getConf(self):
+            return {}
+
+        def getCheckpointDir(self):
+            return None
+
+    with pytest.raises(RuntimeError, match="spark.checkpoint.dir"):
+        session.shared_folder(type("S", (), {"sparkContext": Context()})())
 
 
 def test_empty_points_and_no_windows(spark, sf):

@@ -2,22 +2,23 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import boxtree, exact, levelled, reduce, sweep
 from ..operators.vct import build, check, search
 from ..operators.vct.store import example_store
-from ..plans import dispatch
-from ..session import memo
+from ..plans import dispatch, indexes
+from ..session import memo, shared_folder
 from ..sources.points import EXAMPLE, points, points_sql
-from ..sources.windows import BOUNDARY_SQL, boundary_windows, count_sql, data_sql, data_windows, uniform_sql, uniform_windows
+from ..sources.windows import BOUNDARY_SQL, SHAPES, boundary_sql, boundary_windows, count_sql, data_sql, data_windows, uniform_sql, uniform_windows
 
 SIDE = 0.3
 DEEP = (16, 12)
 RHOS = (0.4, 0.5, 0.6, 0.7, 0.8)
-# kinds of boundary windows, see sources.windows
-SHAPES = {"boundary": tuple(range(10)), "unbounded": (5, 6, 7), "degenerate": (2, 3, 4), "outside": (8, 9)}
+LEAF_ROWS = 256  # of the levelled layout and the sweep here, so that the given tables make several levels
 
 
 def p(spark, sf, ds, k=None) -> DataFrame:
@@ -54,7 +55,7 @@ def box_of(spark, sf, ds, k=None) -> DataFrame:
 
 
 def levelled_of(spark, sf, ds) -> levelled.Levelled:
-    return memo(spark, ("levelled", sf, ds), lambda: levelled.build_levelled(p(spark, sf, ds), label=f"levelled-{ds}"))
+    return memo(spark, ("levelled", sf, ds), lambda: levelled.build_levelled(p(spark, sf, ds), 16, page_rows=1024, leaf_rows=LEAF_ROWS, label=f"levelled-{ds}"))
 
 
 def _uni(spark, sf, ds="D1", side=SIDE):
@@ -67,10 +68,10 @@ def _counted(ds: str, run, windows="uniform"):
     def query(spark: SparkSession, sf: str) -> DataFrame:
         rows = p(spark, sf, ds)
         made = {"uniform": lambda: uniform_windows(spark, rows, SIDE), "data": lambda: data_windows(rows, SIDE)}
-        w = made[windows]() if windows in made else boundary_windows(spark, rows).where(f"qid % 10 IN {SHAPES[windows]}")
+        w = made[windows]() if windows in made else boundary_windows(spark, rows, SHAPES[windows])
         return run(spark, sf, rows, w).select("qid", "cnt")
 
-    sql = {"uniform": uniform_sql(SIDE), "data": data_sql(SIDE), **{k: f"(SELECT * FROM {BOUNDARY_SQL} WHERE qid % 10 IN {kinds})" for k, kinds in SHAPES.items()}}[windows]
+    sql = {"uniform": uniform_sql(SIDE), "data": data_sql(SIDE), **{k: boundary_sql(kinds) for k, kinds in SHAPES.items()}}[windows]
     return query, count_sql(ds, sql)
 
 
@@ -81,7 +82,7 @@ def _probe_query(ds: str, strict: bool):
         return exact.probe_exact(rows, probes).select("qid", "cnt")
 
     edge, op = ("x0", "<") if strict else ("x1", "<=")
-    return query, f"WITH p AS {points_sql(ds)}, q AS {BOUNDARY_SQL} SELECT q.qid, count(p.pid) AS cnt FROM q LEFT JOIN p ON p.x {op} q.{edge} AND p.y BETWEEN q.y0 AND q.y1 GROUP BY q.qid"
+    return query, f"WITH p AS {points_sql(ds)}, q AS {BOUNDARY_SQL} SELECT q.qid, count(p.pid) AS cnt FROM q LEFT JOIN p ON p.x {op} coalesce(q.{edge}, '{'-' * strict}inf'::DOUBLE) AND p.y BETWEEN coalesce(q.y0, '-inf'::DOUBLE) AND coalesce(q.y1, 'inf'::DOUBLE) GROUP BY q.qid"
 
 
 def m_intervals(spark, sf):
@@ -262,18 +263,55 @@ def b_box_le_plain(spark, sf):
     return a.join(b, "qid").select("qid", (F.col("a") <= F.col("b")).alias("ok"))
 
 
-def m_methods_agree(spark, sf):
-    """All methods on one workload: how many windows differ from the definition, by method."""
-    rows = p(spark, sf, "D4")
-    w = boundary_windows(spark, rows)
-    truth = exact.join_count(rows, w)
-    index = {"vct": tree_of(spark, sf, "D4"), "levelled": levelled_of(spark, sf, "D4"), "box": box_of(spark, sf, "D4"), "plain_box": box_of(spark, sf, "D4")}
-    out = None
-    for method in ("scan", "probes", "grid", "sweep", "vct", "levelled", "box", "plain_box", "difference"):
-        found = dispatch.window_count(rows, w, method, index.get(method)).withColumnRenamed("cnt", "got")
-        one = truth.join(found, "qid", "left").agg(F.lit(method).alias("method"), F.count_if(~F.col("cnt").eqNullSafe(F.col("got"))).alias("differ"))
-        out = one if out is None else out.unionByName(one)
-    return out
+def _indexes(spark, sf, ds) -> dict:
+    return {"vct": lambda: tree_of(spark, sf, ds), "levelled": lambda: levelled_of(spark, sf, ds), "box": lambda: box_of(spark, sf, ds), "plain_box": lambda: box_of(spark, sf, ds)}
+
+
+def _agreement(kinds):
+    def query(spark, sf):
+        """All methods on one workload: how many windows differ from the definition, by method."""
+        rows = p(spark, sf, "D4")
+        w = boundary_windows(spark, rows, kinds)
+        truth = exact.join_count(rows, w)
+        out = None
+        for method in ("auto", *dispatch.METHODS):
+            index = _indexes(spark, sf, "D4").get(method, lambda: None)()
+            found = dispatch.window_count(rows, w, method, index).withColumnRenamed("cnt", "got")
+            one = truth.join(found, "qid", "left").agg(F.lit(method).alias("method"), F.count_if(~F.col("cnt").eqNullSafe(F.col("got"))).alias("differ"))
+            out = one if out is None else out.unionByName(one)
+        return out
+
+    return query
+
+
+def _by_method(method: str):
+    """A method through the one entry, on windows of which sides are open (null), infinite, lines and points."""
+
+    def run(spark, sf, rows, w):
+        return dispatch.window_count(rows, w, method, _indexes(spark, sf, "D4").get(method, lambda: None)())
+
+    return _counted("D4", run, "boundary")
+
+
+def m_var_tree(spark, sf):
+    """The variance from two trees' sums."""
+    squares = memo(spark, ("squares", sf), lambda: dispatch.build_squares(p(spark, sf, "D1")))
+    out = dispatch.vct_agg(tree_of(spark, sf, "D1"), _uni(spark, sf), "var", squares)
+    return out.select("qid", F.round("value", 2).alias("value"))
+
+
+def _saved(kind: str):
+    """Answers of an index that was saved and loaded again."""
+
+    def run(spark, sf, rows, w):
+        def make():
+            path = f"{shared_folder(spark)}/saved-{kind}-{uuid.uuid4().hex}"
+            indexes.save_index({"levelled": levelled_of, "vct": tree_of, "box": box_of}[kind](spark, sf, "D4"), path)
+            return indexes.load_index(spark, path)
+
+        return dispatch.window_count(rows, w, "auto", memo(spark, ("saved", kind, sf), make))
+
+    return _counted("D4", run, "boundary")
 
 
 _OK_Q = "SELECT range::BIGINT AS qid, true AS ok FROM range(500)"
@@ -282,8 +320,8 @@ _counts = {
     "m_window_join": _counted("D1", lambda s, f, r, w: exact.join_count(r, w)),
     "m_probe_difference": _counted("D10", lambda s, f, r, w: exact.difference_count(r, w), "boundary"),
     "m_window_grid": _counted("D1", lambda s, f, r, w: exact.grid_count(r, w)),
-    "m_window_sweep": _counted("D1", lambda s, f, r, w: sweep.sweep_count(r, w)),
-    "m_window_sweep_ties": _counted("D10", lambda s, f, r, w: sweep.sweep_count(r, w), "boundary"),
+    "m_window_sweep": _counted("D1", lambda s, f, r, w: sweep.sweep_count(r, w, fanout=16, leaf_rows=LEAF_ROWS)),
+    "m_window_sweep_ties": _counted("D10", lambda s, f, r, w: sweep.sweep_count(r, w, fanout=4, leaf_rows=LEAF_ROWS), "boundary"),
     "m_window_vct": _counted("D1", lambda s, f, r, w: search.count_vct(tree_of(s, f, "D1"), w)),
     "m_window_vct_ties": _counted("D10", lambda s, f, r, w: search.count_vct(tree_of(s, f, "D10"), w), "boundary"),
     "m_window_vct_deep": _counted("D11", lambda s, f, r, w: search.count_vct(tree_of(s, f, "D11", DEEP), w)),
@@ -296,6 +334,9 @@ _counts = {
     "m_window_unbounded": _counted("D1", lambda s, f, r, w: levelled.search_levelled(levelled_of(s, f, "D1"), w), "unbounded"),
     "m_window_degenerate": _counted("D10", lambda s, f, r, w: search.count_vct(tree_of(s, f, "D10"), w), "degenerate"),
     "m_window_outside": _counted("D10", lambda s, f, r, w: sweep.sweep_count(r, w), "outside"),
+    **{f"m_any_{method}": _by_method(method) for method in ("auto", *dispatch.METHODS)},
+    "m_window_auto_few": _counted("D4", lambda s, f, r, w: dispatch.window_count(r, w), "open"),
+    **{f"m_saved_{kind}": _saved(kind) for kind in ("levelled", "vct", "box")},
     "m_window_auto": _counted("D4", lambda s, f, r, w: dispatch.window_count(r, w), "data"),
     "m_vct_recursive_sql": _counted("D11", lambda s, f, r, w: search.search_vct_sql(tree_of(s, f, "D11", DEEP), w), "boundary"),
     "b_retrieve_then_count": _counted("D4", lambda s, f, r, w: exact.join_count(r, w), "data"),
@@ -312,9 +353,11 @@ QUERIES = {name: q for name, (q, _) in _counts.items()} | {
     "m_append_equals_rebuild": m_append_equals_rebuild, "m_vct_invariants": _invariants([("D1", None), ("D4", None), ("D11", DEEP)]), "m_vct_invariants_ties": _invariants([("D5", None), ("D10", None)]),
     "m_vct_access_bound": m_vct_access_bound, "m_vct_two_paths": m_vct_two_paths, "m_vct_page_balance": m_vct_page_balance, "m_vct_probe_is_rank": m_vct_probe_is_rank, "m_vct_directory_tiles": m_vct_directory_tiles,
     "m_vct_example_state": m_vct_example_state, "m_vct_example_probes": m_vct_example_probes, "m_vct_sweep_rho": m_vct_sweep_rho, "b_mvbt_structure": b_mvbt_structure,
-    "b_box_progressive_bounds": b_box_progressive_bounds, "b_box_invariants": b_box_invariants, "b_box_le_plain": b_box_le_plain, "m_methods_agree": m_methods_agree,
+    "b_box_progressive_bounds": b_box_progressive_bounds, "b_box_invariants": b_box_invariants, "b_box_le_plain": b_box_le_plain, "m_methods_agree": _agreement(SHAPES["boundary"]), "m_methods_agree_few": _agreement(SHAPES["open"]), "m_var_tree": m_var_tree,
 }
 
+_VAR = count_sql("D1", uniform_sql(SIDE), select="round(sum((w::DECIMAL(18,2) * w::DECIMAL(18,2))::DECIMAL(38,2))::DOUBLE / count(w) - (sum(w)::DOUBLE / count(w)) * (sum(w)::DOUBLE / count(w)), 2) AS value")
+_AGREE = "SELECT method, 0::BIGINT AS differ FROM (VALUES " + ", ".join(f"('{m}')" for m in ("auto", *dispatch.METHODS)) + ") AS t(method)"
 _D1_WINDOWS = f"WITH p AS {points_sql('D1')}, q AS {uniform_sql(SIDE)}"
 ORACLE_SQL = {name: sql for name, (_, sql) in _counts.items()} | {
     "m_intervals": f"SELECT pid, y AS key, x AS x_start, CAST(NULL AS DOUBLE) AS x_end FROM {points_sql('D1')}",
@@ -326,12 +369,12 @@ ORACLE_SQL = {name: sql for name, (_, sql) in _counts.items()} | {
     "m_probe_inclusive": _probe_query("D10", False)[1], "m_probe_strict": _probe_query("D10", True)[1],
     "m_sum": count_sql("D1", uniform_sql(SIDE), select="coalesce(sum(w), 0)::DECIMAL(38,2) AS total"),
     "m_avg": count_sql("D1", uniform_sql(SIDE), select="sum(w)::DOUBLE / nullif(count(w), 0) AS value"),
-    "m_var": count_sql("D1", uniform_sql(SIDE), select="round(sum((w::DECIMAL(18,2) * w::DECIMAL(18,2))::DECIMAL(38,2))::DOUBLE / count(w) - (sum(w)::DOUBLE / count(w)) * (sum(w)::DOUBLE / count(w)), 2) AS value"),
-    "m_minmax_scan": count_sql("D1", uniform_sql(SIDE), select="min(y) AS min_y, max(y) AS max_y, count(DISTINCT w) AS n_distinct"),
+    "m_var": _VAR,
+    "m_var_tree": _VAR, "m_minmax_scan": count_sql("D1", uniform_sql(SIDE), select="min(y) AS min_y, max(y) AS max_y, count(DISTINCT w) AS n_distinct"),
     "m_append_equals_rebuild": count_sql("D4", data_sql(SIDE)),
     "m_vct_invariants": check.check_sql(), "m_vct_invariants_ties": check.check_sql(), "m_vct_access_bound": _OK_Q, "m_vct_two_paths": "SELECT 0::BIGINT AS violations", "m_vct_page_balance": "SELECT true AS ok",
     "m_vct_probe_is_rank": f"WITH p AS {points_sql('D1')}, q AS {data_sql(0.0, 100)} SELECT qid, count(*) AS cnt FROM q JOIN p ON p.x <= q.x1 GROUP BY qid",
     "m_vct_directory_tiles": check.check_sql(("directory_gaps",)), "m_vct_example_state": _EXAMPLE_STATE, "m_vct_example_probes": _EXAMPLE_PROBES, "b_mvbt_structure": "SELECT true AS smaller",
     "b_box_progressive_bounds": _OK_Q, "b_box_invariants": check.check_sql(("orphans", "cover", "sums")), "b_box_le_plain": _OK_Q,
-    "m_methods_agree": "SELECT method, 0::BIGINT AS differ FROM (VALUES ('scan'), ('probes'), ('grid'), ('sweep'), ('vct'), ('levelled'), ('box'), ('plain_box'), ('difference')) AS t(method)",
+    "m_methods_agree": _AGREE, "m_methods_agree_few": _AGREE,
 }

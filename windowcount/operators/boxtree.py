@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from ..schema import BOX_BRANCH_CAPACITY, FILL, LEAF_CAPACITY
 from ..session import by_value, stored
-from .reduce import rank_rows
+from .reduce import closed, rank_rows
 
 ROWS = "tree string, level int, page long, child long, xlo double, xhi double, ylo double, yhi double, agg long, wsum decimal(38,2)"
 _COLUMNS = [c.split()[0] for c in ROWS.split(", ")]
@@ -35,7 +35,7 @@ def build_tile(points: DataFrame, leaf_cap: int = LEAF_CAPACITY, branch_cap: int
     """Sort-tile bulk load, pages filled as insertion would fill them; one range sort a level."""
     base = points.where("x IS NOT NULL AND y IS NOT NULL").select(F.col("x").alias("cx"), F.col("y").alias("cy"), F.col("pid").alias("id"), "w")
     placed, pages = _tiles(base, max(1, int(leaf_cap * fill)))
-    leaf = placed.select(F.lit("t").alias("tree"), F.lit(0).alias("level"), "page", F.lit(None).cast("long").alias("child"), F.col("cx").alias("xlo"), F.col("cx").alias("xhi"), F.col("cy").alias("ylo"), F.col("cy").alias("yhi"), F.lit(1).cast("long").alias("agg"), F.col("w").cast("decimal(38,2)").alias("wsum"))
+    leaf = placed.select(F.lit("t").alias("tree"), F.lit(0).alias("level"), "page", F.lit(None).cast("long").alias("child"), F.col("cx").alias("xlo"), F.col("cx").alias("xhi"), F.col("cy").alias("ylo"), F.col("cy").alias("yhi"), F.lit(1).cast("long").alias("agg"), F.coalesce("w", F.lit(0)).cast("decimal(38,2)").alias("wsum"))
     levels = [stored(leaf, f"{label}0")]
     level = 0
     while pages > 1:
@@ -60,7 +60,7 @@ def search_box(box: DataFrame, windows: DataFrame, use_summaries: bool = True, t
     Without summaries contained subtrees are read like all others, as in a plain R-tree.
     """
     top = (height(box) if top is None else top) - 1
-    frontier = windows.withColumn("page", F.lit(0).cast("long"))
+    frontier = closed(windows).withColumn("page", F.lit(0).cast("long"))
     answers, reads = [], []
     for level in range(top, -1, -1):
         reads.append(frontier.select("qid", F.lit(level).alias("level"), "page"))
@@ -87,7 +87,7 @@ def progressive_box(box: DataFrame, windows: DataFrame, levels: int | None = Non
     """(qid, level, lo, hi, mid): bounds after reading all pages down to a level; exact at level 0."""
     n = levels or height(box)
     top = n - 1
-    frontier = windows.withColumn("page", F.lit(0).cast("long"))
+    frontier = closed(windows).withColumn("page", F.lit(0).cast("long"))
     steps = []
     for level in range(top, -1, -1):
         met = frontier.join(box.where(F.col("level") == level).drop("tree", "level"), "page").where("xlo <= x1 AND xhi >= x0 AND ylo <= y1 AND yhi >= y0")

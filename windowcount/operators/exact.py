@@ -5,21 +5,26 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .reduce import combine, to_probes
+from .reduce import closed, combine, to_probes
 from .sweep import cut_points, slot
 
 
 def join_count(points: DataFrame, windows: DataFrame) -> DataFrame:
     """Retrieve the points of every window by a range join, then count them; windows without points stay."""
+    windows = closed(windows)
     inside = (points["x"] >= windows["x0"]) & (points["x"] <= windows["x1"]) & (points["y"] >= windows["y0"]) & (points["y"] <= windows["y1"])
     return windows.join(points, inside, "left").groupBy("qid").agg(F.count("pid").alias("cnt"))
 
 
 def scan_count(points: DataFrame, windows: DataFrame) -> DataFrame:
     """One conditional count for each of a few windows, all in one scan.  The windows are literals: at most 1 000."""
-    some = windows.limit(1001).collect()
+    some = closed(windows).limit(1001).collect()
     if len(some) > 1000:
         raise ValueError("scan_count is for at most 1 000 windows; use the sweep")
+    if len({w["qid"] for w in some}) < len(some):
+        raise ValueError("a qid names more than one window")
+    if not some:
+        return windows.sparkSession.createDataFrame([], "qid long, cnt long")
     counts = points.agg(*[F.count_if(F.col("x").between(w["x0"], w["x1"]) & F.col("y").between(w["y0"], w["y1"])).alias(f"q{w['qid']}") for w in some])
     pairs = F.array(*[F.struct(F.lit(w["qid"]).cast("long").alias("qid"), F.col(f"q{w['qid']}").alias("cnt")) for w in some])
     return counts.select(F.explode(pairs).alias("r")).select("r.qid", "r.cnt")
@@ -51,6 +56,7 @@ def grid_count(points: DataFrame, windows: DataFrame, cells: int = 32) -> DataFr
 
     Cells are cut at quantiles of each axis, so skewed data spread evenly.
     """
+    windows = closed(windows)
     xs, ys = cut_points(points, "x", cells), cut_points(points, "y", cells)
     placed = points.withColumns({"cx": slot(xs, F.col("x")), "cy": slot(ys, F.col("y"))})
     sums = placed.groupBy("cx", "cy").agg(F.count(F.lit(1)).alias("n"))
@@ -67,6 +73,7 @@ def grid_count(points: DataFrame, windows: DataFrame, cells: int = 32) -> DataFr
 
 def window_extremes(points: DataFrame, windows: DataFrame) -> DataFrame:
     """MIN, MAX and distinct counts cannot be subtracted, so they take the points themselves."""
+    windows = closed(windows)
     inside = (points["x"] >= windows["x0"]) & (points["x"] <= windows["x1"]) & (points["y"] >= windows["y0"]) & (points["y"] <= windows["y1"])
     met = windows.join(points, inside, "left")
     return met.groupBy("qid").agg(F.min("y").alias("min_y"), F.max("y").alias("max_y"), F.countDistinct("w").alias("n_distinct"))

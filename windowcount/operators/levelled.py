@@ -1,170 +1,144 @@
 """The levelled layout: the versioned count tree's idea in bulk form, DataFrame operations only.
 
-All points being known, y is cut into fanout**height leaf blocks up front.  A block of level l joins fanout**l leaf blocks.
-Each block's points are laid in x order and cut into pages; a page keeps the counts of the block's children before it
-(snapshot) and its own points as (x, child) pairs (deltas).  A probe looks at one or two blocks a level, in closed form, adds
-a slice of one page's snapshot and the page's own pairs up to t, and counts at most two leaf blocks' points itself.
+All points being known, ranks in y order put them into fanout**height leaf blocks of equally many points, whose number grows
+with the points.  A block of level l joins fanout**l leaf blocks.  Each block's points are laid in x order and cut into pages; a
+page keeps the counts of the block's children before it (snapshot) and its own points as (x, child) pairs (deltas).  A probe
+looks at one or two blocks a level, in closed form, adds a slice of one page's snapshot and the page's own pairs up to t, and
+counts the points of at most two leaf blocks itself.
+
+The order (level, block, x) is made by one range partitioning over all sort keys, and a page's number is arithmetic on the
+rank, since the blocks' sizes are known: hot x, hot y and points along a line change no partition's size.
 """
 
 from __future__ import annotations
 
+import json
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..session import stored
-from .reduce import combine, ranges_for, to_probes
-from .sweep import cut_points, slot, slot_array
+from .reduce import closed, combine, rank_rows
+from .sweep import LEAF_ROWS, blocks_of, cut_points, edge_counts, probes_of, running_counts, segments, slot, touched
 
-DRIVER_CUTS = 1024  # y cuts that pass through the driver; finer ones stay on the executors
-
-PAGE_ROWS = 1024
-X_RANGES = 32  # in the page directory; pages are cut in more ranges where there are more points
-
-
-@dataclass(frozen=True)
-class Separators:
-    """Cuts of y into leaf blocks, in two tiers: strips by a few cuts on the driver, and inside each strip (where more are
-    asked for) cuts in a table (strip, fine) that points and probes meet by an equi-join."""
-
-    coarse: list[float]
-    per_strip: int
-    fine: DataFrame | None
-
-    def place(self, rows: DataFrame, **columns: str) -> DataFrame:
-        """rows with a leaf number for each y column: out=column."""
-        for out, y in columns.items():
-            strip = slot_array(self.coarse, F.col(y)).cast("long")
-            if self.fine is None:
-                rows = rows.withColumn(out, strip)
-                continue
-            named = self.fine.select(F.col("strip").alias("__strip"), F.col("fine").alias("__fine"))
-            met = rows.withColumn("__strip", strip).join(named, "__strip", "left")
-            inside = F.size(F.filter(F.coalesce("__fine", F.array().cast("array<double>")), _at_or_below(y)))
-            rows = met.withColumn(out, F.col("__strip") * self.per_strip + inside).drop("__strip", "__fine")
-        return rows
-
-
-def _at_or_below(y: str):
-    return lambda c: c <= F.col(y)
+FANOUT = 64
+PAGE_ROWS = 4096
+PAGE_GROUP = 4096  # pages whose running counts are taken in one window partition
+PART_ROWS = 1 << 26  # of a folder of a saved index
+MOST_PARTS = 1024
 
 
 @dataclass(frozen=True)
 class Levelled:
-    """pages: level, block, page, x_first, x_next, snapshot, deltas; leaves: leaf, x, y, w."""
+    """pages: level, block, page, x_first, snapshot, deltas; points: leaf, x, y, w; leaves: leaf, y_min, y_max."""
 
     pages: DataFrame
+    points: DataFrame
     leaves: DataFrame
-    cuts: Separators
     fanout: int
     height: int
-    x_cuts: list[float]
+    n: int
 
 
-def separators(points: DataFrame, fanout: int, height: int, driver_cuts: int = DRIVER_CUTS, label: str = "cuts") -> Separators:
-    """Quantiles of y.  Only balance depends on them, never an answer; equal y share a block."""
-    leaves = fanout**height
-    if leaves <= driver_cuts:
-        return Separators(cut_points(points, "y", leaves), 1, None)
-    strips = 1
-    while strips * fanout <= driver_cuts:
-        strips *= fanout
-    coarse, per_strip = cut_points(points, "y", strips), leaves // strips
-    shares = F.array(*[F.lit(i / per_strip) for i in range(1, per_strip)])
-    fine = points.groupBy(slot_array(coarse, F.col("y")).cast("long").alias("strip")).agg(F.array_distinct(F.percentile_approx("y", shares, 8 * per_strip)).alias("fine"))
-    return Separators(coarse, per_strip, stored(fine, label))
-
-
-def assign_blocks(points: DataFrame, cuts: Separators, fanout: int, height: int) -> DataFrame:
+def assign_blocks(rows: DataFrame, fanout: int, height: int) -> DataFrame:
     """One row a point and level: its block and which child of it."""
-    placed = cuts.place(points, leaf="y")
-    levels = placed.withColumn("level", F.explode(F.sequence(F.lit(1), F.lit(height))))
+    levels = rows.withColumn("level", F.explode(F.sequence(F.lit(1), F.lit(height))))
     size = F.pow(F.lit(float(fanout)), F.col("level"))
     return levels.withColumn("block", F.floor(F.col("leaf") / size)).withColumn("child", (F.floor(F.col("leaf") / (size / fanout)) % fanout).cast("int"))
 
 
-def paginate(placed: DataFrame, x_cuts: list[float], page_rows: int, fanout: int, height: int) -> DataFrame:
-    """page = position in the block's x order / page_rows; positions are taken in x ranges and shifted by the ranges before.
+def paginate(placed: DataFrame, n: int, leaf_size: int, page_rows: int, fanout: int) -> DataFrame:
+    """page = position in the block's x order / page_rows.  All levels are ranked at once; n points a level and
+    leaf_size * fanout**level a block say where a block begins."""
+    ranked, _ = rank_rows(placed, ["level", "block", "x", "y", "pid"])
+    begins = (F.col("level") - 1) * F.lit(n) + F.col("block") * F.lit(leaf_size) * F.pow(F.lit(float(fanout)), F.col("level")).cast("long")
+    return ranked.withColumn("page", F.floor((F.col("rank") - 1 - begins) / page_rows).cast("long")).drop("rank")
 
-    The top block has all ranges, a block of one level below 1/fanout of them.
-    """
-    ranges = len(x_cuts) + 1
-    share = F.greatest(F.lit(1), F.floor(ranges / F.pow(F.lit(float(fanout)), height - F.col("level"))))
-    ranged = placed.withColumn("xr", F.floor(slot_array(x_cuts, F.col("x")) * share / ranges).cast("int"))
-    sizes = ranged.groupBy("level", "block", "xr").agg(F.count(F.lit(1)).alias("n"))
-    before = sizes.withColumn("before", F.sum("n").over(Window.partitionBy("level", "block").orderBy("xr")) - F.col("n")).drop("n")
-    at = F.row_number().over(Window.partitionBy("level", "block", "xr").orderBy("x", "pid")) - 1
-    return ranged.withColumn("at", at).join(before, ["level", "block", "xr"]).withColumn("page", F.floor((F.col("at") + F.col("before")) / page_rows)).drop("at", "before", "xr")
-
-
-def build_levelled(points: DataFrame, fanout: int = 16, height: int = 2, page_rows: int = PAGE_ROWS, driver_cuts: int = DRIVER_CUTS, label: str = "levelled") -> Levelled:
-    points = points.where("x IS NOT NULL AND y IS NOT NULL")
-    cuts, x_cuts, ranges = separators(points, fanout, height, driver_cuts), cut_points(points, "x", X_RANGES), ranges_for(points, X_RANGES)
-    fine_cuts = x_cuts if ranges == X_RANGES else cut_points(points, "x", ranges)
-    rows = paginate(assign_blocks(points, cuts, fanout, height), fine_cuts, page_rows, fanout, height)
+
+def _before(pages: DataFrame, fanout: int) -> DataFrame:
+    """(level, block, page, snapshot): each child's count and sum in the block's earlier pages, in two tiers of pages."""
+    zero = F.struct(F.lit(0).cast("long").alias("n"), F.lit(0).cast("decimal(38,2)").alias("s"))
+    each = F.transform(F.sequence(F.lit(0), F.lit(fanout - 1)), lambda c: F.coalesce(F.struct(F.col("own")[c]["n"].alias("n"), F.col("own")[c]["s"].cast("decimal(38,2)").alias("s")), zero))
+    wide = pages.select("level", "block", "page", F.floor(F.col("page") / PAGE_GROUP).alias("group"), F.posexplode(each).alias("child", "c")).select("level", "block", "page", "group", "child", F.col("c.n").alias("n"), F.col("c.s").alias("s"))
+    key = ["level", "block", "child"]
+    groups = wide.groupBy(*key, "group").agg(F.sum("n").alias("gn"), F.sum("s").cast("decimal(38,2)").alias("gs"))
+    earlier = Window.partitionBy(*key).orderBy("group").rowsBetween(Window.unboundedPreceding, -1)
+    groups = groups.select(*key, "group", F.coalesce(F.sum("gn").over(earlier), F.lit(0)).alias("gn"), F.coalesce(F.sum("gs").over(earlier), F.lit(0)).cast("decimal(38,2)").alias("gs"))
+    inside = Window.partitionBy(*key, "group").orderBy("page").rowsBetween(Window.unboundedPreceding, -1)
+    near = wide.select(*key, "group", "page", F.coalesce(F.sum("n").over(inside), F.lit(0)).alias("n"), F.coalesce(F.sum("s").over(inside), F.lit(0)).cast("decimal(38,2)").alias("s"))
+    both = near.join(groups, [*key, "group"]).select(*key, "page", (F.col("n") + F.col("gn")).alias("n"), (F.col("s") + F.col("gs")).cast("decimal(38,2)").alias("s"))
+    return both.groupBy("level", "block", "page").agg(F.array_sort(F.collect_list(F.struct("child", "n", "s"))).alias("snapshot"))
+
+
+def build_levelled(points: DataFrame, fanout: int = FANOUT, height: int | None = None, page_rows: int = PAGE_ROWS, leaf_rows: int = LEAF_ROWS, label: str = "levelled") -> Levelled:
+    """height: by the number of points, so that a leaf block holds at most leaf_rows of them, unless it is given."""
+    blocks = blocks_of(points, fanout, leaf_rows, height)
+    rows = paginate(assign_blocks(blocks.rows.withColumn("w", F.coalesce("w", F.lit(0)).cast("decimal(38,2)")), fanout, blocks.height), blocks.n, blocks.leaf_size, page_rows, fanout)
     key = ["level", "block", "page"]
     # deltas and each page's counts by child in one aggregation by child, then one by page
     by_child = rows.groupBy(*key, "child").agg(F.count(F.lit(1)).alias("n"), F.sum("w").alias("s"), F.min("x").alias("x_first"), F.collect_list(F.struct("x", "child", "w")).alias("d"))
     pages = by_child.groupBy(*key).agg(F.min("x_first").alias("x_first"), F.array_sort(F.flatten(F.collect_list("d"))).alias("deltas"), F.map_from_entries(F.collect_list(F.struct("child", F.struct("n", "s")))).alias("own"))
     pages = stored(pages, f"{label}-pages")
-    order = Window.partitionBy("level", "block").orderBy("page")
-    # running counts need one number a child and page: the small table, not the points
-    zero = F.struct(F.lit(0).cast("long").alias("n"), F.lit(0).cast("decimal(38,2)").alias("s"))
-    wide = pages.select(*key, F.posexplode(F.transform(F.sequence(F.lit(0), F.lit(fanout - 1)), lambda c: F.coalesce(F.struct(F.col("own")[c]["n"].alias("n"), F.col("own")[c]["s"].cast("decimal(38,2)").alias("s")), zero))).alias("child", "c"))
-    earlier = Window.partitionBy("level", "block", "child").orderBy("page").rowsBetween(Window.unboundedPreceding, -1)
-    running = wide.select(*key, "child", F.coalesce(F.sum("c.n").over(earlier), F.lit(0)).alias("n"), F.coalesce(F.sum("c.s").over(earlier).cast("decimal(38,2)"), F.lit(0).cast("decimal(38,2)")).alias("s"))
-    snaps = running.groupBy(*key).agg(F.array_sort(F.collect_list(F.struct("child", "n", "s"))).alias("snapshot"))
-    content = pages.drop("own").withColumn("x_next", F.lead("x_first").over(order)).join(snaps, key)
-    index = stored(content, f"{label}-index")
-    leaves = cuts.place(points, leaf="y").select("leaf", "x", "y", "w")
-    return Levelled(index, stored(leaves.repartition("leaf").sortWithinPartitions("leaf", "x"), f"{label}-leaves"), cuts, fanout, height, x_cuts)
-
-
-def visits(index: Levelled, probes: DataFrame) -> DataFrame:
-    """(probe, level, block, from child, to child): at most two blocks a level, by arithmetic alone."""
-    f = index.fanout
-    at = index.cuts.place(probes.where("y0 <= y1"), a="y0", b="y1")
-    each = at.withColumn("level", F.explode(F.sequence(F.lit(1), F.lit(index.height))))
-    size = F.pow(F.lit(float(f)), F.col("level"))
-    each = each.withColumns({"ba": F.floor(F.col("a") / size), "bb": F.floor(F.col("b") / size), "ca": F.floor(F.col("a") / (size / f)) % f, "cb": F.floor(F.col("b") / (size / f)) % f})
-    one = F.struct(F.col("ba").alias("block"), (F.col("ca") + 1).alias("c0"), (F.col("cb") - 1).alias("c1"))
-    left = F.struct(F.col("ba").alias("block"), (F.col("ca") + 1).alias("c0"), F.lit(f - 1).cast("long").alias("c1"))
-    right = F.struct(F.col("bb").alias("block"), F.lit(0).cast("long").alias("c0"), (F.col("cb") - 1).alias("c1"))
-    spread = each.withColumn("v", F.explode(F.when(F.col("ba") == F.col("bb"), F.array(one)).otherwise(F.array(left, right))))
-    return spread.select("qid", "sign", "t", "strict", "level", "v.block", "v.c0", "v.c1").where("c0 <= c1")
+    index = stored(pages.drop("own").join(_before(pages, fanout), key), f"{label}-index")
+    kept = stored(blocks.rows.select("leaf", "x", "y", "w"), f"{label}-points")
+    return Levelled(index, kept, stored(blocks.leaves, f"{label}-leaves"), fanout, blocks.height, blocks.n)
+
+
+def visits(index: Levelled, found: DataFrame) -> DataFrame:
+    """(probe, level, block, children c0..c1): at most two blocks a level, by arithmetic on the leaves of touched()."""
+    probes = probes_of(found, "first", "last")
+    return probes.select("qid", "sign", "t", "strict", F.explode(segments(F.col("first"), F.col("last"), index.fanout, index.height)).alias("v")).select("qid", "sign", "t", "strict", "v.level", "v.block", "v.c0", "v.c1")
 
 
 def locate_pages(index: Levelled, seen: DataFrame) -> DataFrame:
-    """visits with the last page that starts at or before t (before t if strict).
+    """visits with the last page that starts at or before t (before t if strict): a one-sided probe of the directory.
 
-    An equi-join on (level, block, x range); the directory's rows are spread over the x ranges they cover.
+    Only the directory of visited blocks takes part, and each probe counts its block's pages in one merged pass.
     """
-    directory = index.pages.select("level", "block", "page", "x_first", "x_next")
-    low, high = slot(index.x_cuts, F.col("x_first")), F.when(F.col("x_next").isNull(), F.lit(len(index.x_cuts))).otherwise(slot(index.x_cuts, F.col("x_next")))
-    spread = directory.withColumn("xr", F.explode(F.sequence(low, high)))
-    met = seen.withColumn("xr", slot(index.x_cuts, F.col("t"))).join(spread, ["level", "block", "xr"])
-    right = "(NOT strict AND x_first <= t AND (x_next IS NULL OR x_next > t)) OR (strict AND x_first < t AND (x_next IS NULL OR x_next >= t))"
-    return met.where(right).drop("x_first", "x_next", "xr")
+    directory = index.pages.select("level", "block", F.col("x_first").alias("x"), "page").join(seen.select("level", "block").distinct(), ["level", "block"], "left_semi")
+    upto = running_counts(directory, seen, ["qid", "sign"], by=("level", "block"))
+    return seen.join(upto, ["qid", "sign", "level", "block"]).where("n > 0").withColumn("page", F.col("n") - 1).drop("n")
 
 
 def search_levelled(index: Levelled, windows: DataFrame, total: bool = False) -> DataFrame:
     """(qid, cnt[, total], accesses)."""
-    probes = to_probes(windows)
-    found = locate_pages(index, visits(index, probes))
-    met = found.join(index.pages.select("level", "block", "page", "snapshot", "deltas"), ["level", "block", "page"])
+    windows = closed(windows)
+    found = stored(touched(index.leaves, windows), "touched")
+    seen = locate_pages(index, visits(index, found))
+    met = seen.join(index.pages.select("level", "block", "page", "snapshot", "deltas"), ["level", "block", "page"])
     before = F.expr("aggregate(slice(snapshot, int(c0) + 1, int(c1 - c0) + 1), 0L, (a, s) -> a + s.n)")
     own = F.expr("filter(deltas, d -> d.child BETWEEN c0 AND c1 AND (d.x < t OR (NOT strict AND d.x = t)))")
     inner = met.select("qid", "sign", before.alias("base"), own.alias("own"), F.expr("aggregate(slice(snapshot, int(c0) + 1, int(c1 - c0) + 1), cast(0 as decimal(38,2)), (a, s) -> cast(a + s.s as decimal(38,2)))").alias("base_w"))
     inner = inner.select("qid", "sign", (F.col("base") + F.size("own")).alias("cnt"), (F.col("base_w") + F.expr("aggregate(own, cast(0 as decimal(38,2)), (a, d) -> cast(a + d.w as decimal(38,2)))")).cast("decimal(38,2)").alias("total"))
-    edge = index.cuts.place(probes.where("y0 <= y1"), a="y0", b="y1").withColumn("leaf", F.explode(F.array_distinct(F.array("a", "b")))).drop("a", "b")
-    counted = edge.join(index.leaves, "leaf").where("y BETWEEN y0 AND y1 AND (x < t OR (NOT strict AND x = t))").select("qid", "sign", F.lit(1).cast("long").alias("cnt"), F.col("w").cast("decimal(38,2)").alias("total"))
-    answers = inner.unionByName(counted)
-    pages = found.select("qid").unionByName(edge.select("qid")).groupBy("qid").agg(F.count(F.lit(1)).alias("accesses"))
+    probes = probes_of(found, "edges")
+    answers = inner.unionByName(edge_counts(index.points, probes))
+    reads = seen.select("qid").unionByName(probes.select("qid", F.explode("edges")).select("qid")).groupBy("qid").agg(F.count(F.lit(1)).alias("accesses"))
     out = combine(windows, answers)
     if total:
         out = out.join(combine(windows, answers, "total", "decimal(38,2)"), "qid")
-    return out.join(pages, "qid", "left").withColumn("accesses", F.coalesce("accesses", F.lit(0)))
+    return out.join(reads, "qid", "left").withColumn("accesses", F.coalesce("accesses", F.lit(0)))
+
+
+def write_levelled(index: Levelled, path: str) -> None:
+    """Save an index: pages by level and part of the block order, points by part of the leaf order, the leaves' y ranges."""
+    blocks = max(1, min(MOST_PARTS, index.n // PART_ROWS))
+    leaves = index.fanout**index.height
+    part = lambda at, of: F.floor(at * blocks / of).cast("int")
+    of = F.pow(F.lit(float(index.fanout)), F.lit(index.height) - F.col("level"))
+    pages = index.pages.withColumn("part", part(F.col("block"), of))
+    pages.repartition("level", "part").sortWithinPartitions("block", "page").write.partitionBy("level", "part").parquet(f"{path}/pages")
+    points = index.points.withColumn("part", part(F.col("leaf"), F.lit(leaves)))
+    points.repartition("part").sortWithinPartitions("leaf", "x").write.partitionBy("part").parquet(f"{path}/points")
+    index.leaves.write.parquet(f"{path}/leaves")
+    about = json.dumps({"fanout": index.fanout, "height": index.height, "n": index.n})
+    index.leaves.sparkSession.createDataFrame([(about,)], "value string").coalesce(1).write.text(f"{path}/about")
+
+
+def read_levelled(spark: SparkSession, path: str) -> Levelled:
+    about = json.loads(spark.read.text(f"{path}/about").first()["value"])
+    pages, points = spark.read.parquet(f"{path}/pages").drop("part"), spark.read.parquet(f"{path}/points").drop("part")
+    return Levelled(pages, points, spark.read.parquet(f"{path}/leaves"), about["fanout"], about["height"], about["n"])
 
 
 def build_forest(points: DataFrame, strips: int = 8, **settings):

@@ -9,7 +9,7 @@ from ..schema import require
 from ..session import stored
 
 ROWS_A_RANGE = 1 << 20
-MOST_RANGES = 4096  # cuts of one axis that pass through the driver
+MOST_RANGES = 4096  # range partitions of one axis; one number of each passes through the driver
 
 
 def as_intervals(points: DataFrame) -> DataFrame:
@@ -17,17 +17,28 @@ def as_intervals(points: DataFrame) -> DataFrame:
     return require(points, "pid", "x", "y").select("pid", F.col("y").alias("key"), F.col("x").alias("x_start"), F.lit(None).cast("double").alias("x_end"))
 
 
+def closed(windows: DataFrame) -> DataFrame:
+    """Windows with open (null) sides as infinite ones."""
+    low, high = F.lit(float("-inf")), F.lit(float("inf"))
+    return require(windows, "qid", "x0", "x1", "y0", "y1").select("qid", F.coalesce("x0", low).alias("x0"), F.coalesce("x1", high).alias("x1"), F.coalesce("y0", low).alias("y0"), F.coalesce("y1", high).alias("y1"))
+
+
+def named_once(windows: DataFrame) -> DataFrame:
+    """closed(), and an error while running where a qid is null or names two windows: answers are told apart by it."""
+    sides = ("x0", "x1", "y0", "y1")
+    grouped = closed(windows).groupBy("qid").agg(F.count(F.lit(1)).alias("n"), *[F.first(c).alias(c) for c in sides])
+    wrong = F.raise_error(F.concat(F.lit("qid is null or names more than one window: "), F.coalesce(F.col("qid").cast("string"), F.lit("null"))))
+    checked = F.when((F.col("n") > 1) | F.col("qid").isNull(), wrong.cast("double")).otherwise(F.col("x0"))
+    return grouped.select("qid", checked.alias("x0"), *sides[1:])
+
+
 def to_probes(windows: DataFrame) -> DataFrame:
     """Two probes a window: all up to and including the right edge, less all strictly before the left edge."""
-    closed = require(windows, "qid", "x0", "x1", "y0", "y1").withColumns({
-        "x0": F.coalesce("x0", F.lit(float("-inf"))), "x1": F.coalesce("x1", F.lit(float("inf"))),
-        "y0": F.coalesce("y0", F.lit(float("-inf"))), "y1": F.coalesce("y1", F.lit(float("inf"))),
-    })
     pair = F.array(
         F.struct(F.lit(1).alias("sign"), F.col("x1").alias("t"), F.lit(False).alias("strict")),
         F.struct(F.lit(-1).alias("sign"), F.col("x0").alias("t"), F.lit(True).alias("strict")),
     )
-    return closed.select("qid", F.explode(pair).alias("p"), "y0", "y1").select("qid", "p.sign", "p.t", "p.strict", "y0", "y1")
+    return closed(windows).select("qid", F.explode(pair).alias("p"), "y0", "y1").select("qid", "p.sign", "p.t", "p.strict", "y0", "y1")
 
 
 def combine(windows: DataFrame, answers: DataFrame, value: str = "cnt", kind: str = "long") -> DataFrame:
@@ -42,7 +53,7 @@ def order_by_x(points: DataFrame, partitions: int | None = None) -> DataFrame:
     return points.repartitionByRange(*parts).sortWithinPartitions("x", "y", "pid")
 
 
-def ranges_for(rows: DataFrame, least: int = 64) -> int:
+def ranges_for(rows: DataFrame, least: int = 8) -> int:
     """In how many ranges an axis is cut so that one of them stays a task's work: grows with the rows, at most MOST_RANGES."""
     return max(least, min(MOST_RANGES, rows.count() // ROWS_A_RANGE + 1))
 
@@ -55,7 +66,7 @@ def rank_rows(rows: DataFrame, keys: list[str]) -> tuple[DataFrame, int]:
     driver).  The table is written once, since a second run of the partitioning might cut elsewhere.
     """
     at = F.monotonically_increasing_id()
-    ordered = rows.repartitionByRange(ranges_for(rows, 8), *keys).sortWithinPartitions(*keys)
+    ordered = rows.repartitionByRange(ranges_for(rows), *keys).sortWithinPartitions(*keys)
     # the id is the partition's number in the upper bits and the row's in the lower 33
     placed = stored(ordered.withColumns({"__b": F.shiftright(at, 33).cast("int"), "__at": at.bitwiseAND(F.lit((1 << 33) - 1))}), "ranks")
     sizes = {r["__b"]: r["c"] for r in placed.groupBy("__b").agg(F.count(F.lit(1)).alias("c")).collect()}
@@ -80,6 +91,7 @@ def window_to_rank(windows: DataFrame, ranked: DataFrame) -> DataFrame:
     """
     from .sweep import running_counts
 
+    windows = closed(windows)
     edges = windows.select("qid", F.explode(F.array(F.struct(F.lit(0).alias("side"), F.col("x0").alias("t")), F.struct(F.lit(1).alias("side"), F.col("x1").alias("t")))).alias("e")).select("qid", "e.side", "e.t")
     below = running_counts(ranked.select(F.col("x_value").alias("x")), edges.withColumn("strict", F.col("side") == 0), ["qid", "side"])
     wide = below.groupBy("qid").agg(F.max(F.when(F.col("side") == 0, F.col("n") + 1)).alias("r0"), F.max(F.when(F.col("side") == 1, F.col("n"))).alias("r1"))

@@ -58,7 +58,8 @@ def rows_to_arrow(tree: str, rows: list[tuple]) -> pa.Table:
 
 
 def _cents(table: pa.Table) -> list[int]:
-    return [int(v.scaleb(2)) for v in table.column("w").to_pylist()]
+    """A point without a weight counts and adds nothing to a sum."""
+    return [0 if v is None else int(v.scaleb(2)) for v in table.column("w").to_pylist()]
 
 
 def insert_all(points: pa.Table, leaf_cap: int, branch_cap: int, rho: float, coalesce: bool, aggregates: bool) -> list[tuple]:

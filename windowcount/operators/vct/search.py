@@ -6,10 +6,10 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..reduce import combine, to_probes
-from ..sweep import cut_points, slot
+from ..sweep import cut_points, slot_array
 from .build import Tree
 
-X_RANGES = 32
+ROOTS_A_RANGE, MOST_RANGES = 256, 4096
 _PROBE = ("qid", "sign", "t", "strict", "y0", "y1")
 ALIVE = "((NOT strict AND x_start <= t AND (x_end IS NULL OR x_end > t)) OR (strict AND x_start < t AND (x_end IS NULL OR x_end >= t)))"
 _ROOT = "((NOT strict AND x_from <= t AND x_to > t) OR (strict AND x_from < t AND x_to >= t) OR (t = double('inf') AND x_to = t))"
@@ -19,12 +19,13 @@ def locate_root(tree: Tree, probes: DataFrame) -> DataFrame:
     """The root page for each probe (of each tree).
 
     The directory holds about a thousandth of the index, which is much at scale: its rows are spread over the x ranges
-    they cover (at most X_RANGES cuts), and probes meet them by an equi-join on the range.
+    they cover, whose number grows with the directory, and probes meet them by an equi-join on the range.
     """
     roots = tree.roots.select("tree", "x_from", "x_to", "root_page", "height")
-    cuts = cut_points(roots.where("x_from > double('-inf')"), "x_from", X_RANGES)
-    spread = roots.withColumn("xr", F.explode(F.sequence(slot(cuts, F.col("x_from")), slot(cuts, F.col("x_to")))))
-    return probes.withColumn("xr", slot(cuts, F.col("t"))).join(spread, "xr").where(_ROOT).select(*_PROBE, "tree", F.col("root_page").alias("page"), (F.col("height") - 1).alias("level"), F.lit(None).cast("double").alias("hi_y"), F.lit(None).cast("long").alias("hi_seq"))
+    inner = roots.where("x_from > double('-inf')")
+    cuts = cut_points(inner, "x_from", max(2, min(MOST_RANGES, inner.count() // ROOTS_A_RANGE)))
+    spread = roots.withColumn("xr", F.explode(F.sequence(slot_array(cuts, F.col("x_from")), slot_array(cuts, F.col("x_to")))))
+    return probes.withColumn("xr", slot_array(cuts, F.col("t"))).join(spread, "xr").where(_ROOT).select(*_PROBE, "tree", F.col("root_page").alias("page"), (F.col("height") - 1).alias("level"), F.lit(None).cast("double").alias("hi_y"), F.lit(None).cast("long").alias("hi_seq"))
 
 
 def expand(frontier: DataFrame, branch: DataFrame) -> DataFrame:

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions.model import BoxModel, TreeModel
 from ..operators import boxtree, exact, levelled, sweep
+from ..operators.reduce import named_once
 from ..operators.vct import build, search
 from ..schema import LEAF_CAPACITY, require
 
@@ -18,9 +19,10 @@ METHODS = ("scan", "join", "probes", "grid", "sweep", "vct", "levelled", "box",
 def window_count(points: DataFrame, windows: DataFrame, method: str = "auto", index=None) -> DataFrame:
     """(qid, cnt), windows without points included.
 
-    auto: a given index is used; a few windows are answered by one scan, many by the sweep.
+    auto: a given index is used; a few windows are answered by one scan, many by the sweep.  A null side of a window is open,
+    in every method.  A qid that is null or names two windows is an error.  Points without a coordinate are in no window.
     """
-    points, windows = require(points, "pid", "x", "y", "w"), require(windows, "qid", "x0", "x1", "y0", "y1")
+    points, windows = require(points, "pid", "x", "y", "w"), named_once(windows)
     if method == "auto":
         if index is not None:
             method = "levelled" if isinstance(index, levelled.Levelled) else "vct" if isinstance(index, build.Tree) else "box"
@@ -40,34 +42,57 @@ def window_count(points: DataFrame, windows: DataFrame, method: str = "auto", in
 
 def window_agg(points: DataFrame, windows: DataFrame, agg: str = "sum") -> DataFrame:
     """(qid, value).  count, sum, avg and var come from differences of probe sums; min, max and distinct counts cannot be
-    subtracted and take the windows' points themselves."""
+    subtracted and take the windows' points themselves.  Null weights add nothing to a sum and are left out of avg and var."""
+    points, windows = require(points, "pid", "x", "y", "w"), named_once(windows)
     if agg == "count":
         return sweep.sweep_count(points, windows).withColumnRenamed("cnt", "value")
     if agg == "sum":
         return sweep.sweep_count(points, windows, weight="w").select("qid", F.col("total").alias("value"))
+    weighed = points.where("w IS NOT NULL")
     if agg == "avg":
-        return sweep.sweep_count(points, windows, weight="w").select("qid", F.when(F.col("cnt") > 0, F.col("total").cast("double") / F.col("cnt")).alias("value"))
+        return sweep.sweep_count(weighed, windows, weight="w").select("qid", F.when(F.col("cnt") > 0, F.col("total").cast("double") / F.col("cnt")).alias("value"))
     if agg == "var":
-        squares = points.withColumn("w", (F.col("w").cast("decimal(18,2)") * F.col("w").cast("decimal(18,2)")).cast("decimal(38,2)"))
-        one = sweep.sweep_count(points, windows, weight="w").select("qid", "cnt", F.col("total").cast("double").alias("s"))
-        two = sweep.sweep_count(squares, windows, weight="w").select("qid", F.col("total").cast("double").alias("s2"))
-        mean = F.col("s") / F.col("cnt")
-        return one.join(two, "qid").select("qid", F.when(F.col("cnt") > 0, F.col("s2") / F.col("cnt") - mean * mean).alias("value"))
+        squares = weighed.withColumn("w", squared("w"))
+        one = sweep.sweep_count(weighed, windows, weight="w").select("qid", "cnt", F.col("total").alias("s"))
+        two = sweep.sweep_count(squares, windows, weight="w").select("qid", F.col("total").alias("s2"))
+        return one.join(two, "qid").select("qid", variance().alias("value"))
     if agg in ("min", "max", "distinct"):
         column = {"min": "min_y", "max": "max_y", "distinct": "n_distinct"}[agg]
         return exact.window_extremes(points, windows).select("qid", F.col(column).alias("value"))
     raise ValueError(f"unknown aggregate {agg}")
 
 
-def vct_agg(tree: build.Tree, windows: DataFrame, agg: str) -> DataFrame:
-    """(qid, value) from the tree's own aggregates; refuses what cannot be subtracted."""
-    if agg not in ("count", "sum", "avg"):
-        raise ValueError(f"{agg} cannot be answered by subtracting probes; use window_agg")
+def squared(column: str) -> Column:
+    return (F.col(column).cast("decimal(18,2)") * F.col(column).cast("decimal(18,2)")).cast("decimal(38,2)")
+
+
+def variance() -> Column:
+    """From cnt, s and s2: the mean square less the squared mean."""
+    mean = F.col("s").cast("double") / F.col("cnt")
+    return F.when(F.col("cnt") > 0, F.col("s2").cast("double") / F.col("cnt") - mean * mean)
+
+
+def vct_agg(tree: build.Tree, windows: DataFrame, agg: str, squares: build.Tree | None = None) -> DataFrame:
+    """(qid, value) from the tree's own aggregates; refuses what cannot be subtracted.
+
+    var needs `squares`: the same points' tree whose sums are of squared weights (see build_squares).
+    """
+    windows = named_once(windows)
+    if agg not in ("count", "sum", "avg") and not (agg == "var" and squares is not None):
+        raise ValueError(f"{agg} cannot be answered by subtracting probes of this tree; use window_agg")
     found = search.search_vct(tree, windows)
+    if agg == "var":
+        two = search.search_vct(squares, windows).select("qid", F.col("total").alias("s2"))
+        return found.select("qid", "cnt", F.col("total").alias("s")).join(two, "qid").select("qid", variance().alias("value"))
     value = {"count": F.col("cnt"), "sum": F.col("total"), "avg": F.when(F.col("cnt") > 0, F.col("total").cast("double") / F.col("cnt"))}[agg]
     return found.select("qid", value.alias("value"))
 
 
+def build_squares(points: DataFrame, **settings) -> build.Tree:
+    """The tree of the same points with squared weights: same pages, sums of squares in its entries."""
+    return build.build_vct(points.withColumn("w", squared("w")), label="vct-squares", **settings)
+
+
 def advise(cases: DataFrame) -> DataFrame:
     """cases (n, side, page_budget) with the structure of fewest predicted accesses whose pages fit the budget."""
     tree, box = TreeModel(), BoxModel()

@@ -53,28 +53,41 @@ def data_sql(side: float, n: int = QUERIES) -> str:
  FROM (SELECT (r * k) // n - 1 AS qid, x, y FROM (SELECT *, least({n}, n) AS k FROM (SELECT x, y, row_number() OVER (ORDER BY x, y, pid) AS r, count(*) OVER () AS n FROM p)) WHERE (r * k) // n <> ((r - 1) * k) // n), {_UNIVERSE})"""
 
 
+INSIDE_SQL = "p.x BETWEEN coalesce(q.x0, '-inf'::DOUBLE) AND coalesce(q.x1, 'inf'::DOUBLE) AND p.y BETWEEN coalesce(q.y0, '-inf'::DOUBLE) AND coalesce(q.y1, 'inf'::DOUBLE)"
+
+
 def count_sql(dataset: str, windows: str, k: int | None = None, select: str = "count(p.pid) AS cnt") -> str:
-    """The definition: points in closed rectangles, windows without points kept."""
-    return f"WITH p AS {points_sql(dataset, k)}, q AS {windows} SELECT q.qid, {select} FROM q LEFT JOIN p ON p.x BETWEEN q.x0 AND q.x1 AND p.y BETWEEN q.y0 AND q.y1 GROUP BY q.qid"
+    """The definition: points in closed rectangles (a null side is open), windows without points kept."""
+    return f"WITH p AS {points_sql(dataset, k)}, q AS {windows} SELECT q.qid, {select} FROM q LEFT JOIN p ON {INSIDE_SQL} GROUP BY q.qid"
+
 
+# kinds of boundary windows: numbers of the shapes below
+KINDS = 14
+SHAPES = {"boundary": tuple(range(KINDS)), "unbounded": (5, 6, 7), "degenerate": (2, 3, 4), "outside": (8, 9), "open": (10, 11, 12, 13)}
 
-# Boundary set on the events and orders points: None stands for an open side.
-def boundary_windows(spark: SparkSession, points: DataFrame) -> DataFrame:
-    """Edges on existing coordinates, points, lines, open sides, outside the universe, empty."""
+
+def boundary_windows(spark: SparkSession, points: DataFrame, kinds: tuple[int, ...] = SHAPES["boundary"]) -> DataFrame:
+    """Edges on existing coordinates, points, lines, infinite sides, outside the universe, empty, and open (null) sides."""
     ranked, total = rank_rows(points.select("pid", "x", "y"), ["x", "y", "pid"])
     some = systematic(ranked, 10, total).select("rank", "x", "y").crossJoin(F.broadcast(universe(points)))  # ten rows
-    shapes = F.array(*[F.struct(*[c.alias(n) for c, n in zip(s, ("x0", "x1", "y0", "y1"))]) for s in _shapes(F.col)])
-    rows = some.select("rank", F.posexplode(shapes).alias("kind", "s"))
-    return rows.select(((F.col("rank") - 1) * 10 + F.col("kind")).cast("long").alias("qid"), "s.x0", "s.x1", "s.y0", "s.y1")
+    shapes = F.array(*[F.struct(*[c.cast("double").alias(n) for c, n in zip(s, ("x0", "x1", "y0", "y1"))]) for s in _shapes(F.col)])
+    rows = some.select("rank", F.posexplode(shapes).alias("kind", "s")).where(F.col("kind").isin(*kinds))
+    return rows.select(((F.col("rank") - 1) * KINDS + F.col("kind")).cast("long").alias("qid"), "s.x0", "s.x1", "s.y0", "s.y1")
 
 
 def _shapes(col) -> list:
     x, y, mx, ex, my, ey = (col(c) for c in ("x", "y", "mx", "ex", "my", "ey"))
-    inf = F.lit(float("inf"))
-    return [(x, ex, my, y), (mx, x, y, ey), (x, x, y, y), (x, x, my, ey), (mx, ex, y, y), (-inf, x, -inf, inf), (x, inf, -inf, y), (-inf, inf, -inf, inf), (ex + 1, ex + 2, my, ey), (mx, ex, ey + 1, ey + 2)]
+    inf, none = F.lit(float("inf")), F.lit(None)
+    closed = [(x, ex, my, y), (mx, x, y, ey), (x, x, y, y), (x, x, my, ey), (mx, ex, y, y), (-inf, x, -inf, inf), (x, inf, -inf, y), (-inf, inf, -inf, inf), (ex + 1, ex + 2, my, ey), (mx, ex, ey + 1, ey + 2)]
+    return [*closed, (none, x, y, none), (x, none, none, y), (none, none, none, none), (x, x, none, none)]
+
+
+def boundary_sql(kinds: tuple[int, ...] = SHAPES["boundary"]) -> str:
+    low, high = "'-inf'::DOUBLE", "'inf'::DOUBLE"
+    shapes = f"[x, ex, my, y], [mx, x, y, ey], [x, x, y, y], [x, x, my, ey], [mx, ex, y, y], [{low}, x, {low}, {high}], [x, {high}, {low}, y], [{low}, {high}, {low}, {high}], [ex + 1, ex + 2, my, ey], [mx, ex, ey + 1, ey + 2], [NULL, x, y, NULL], [x, NULL, NULL, y], [NULL::DOUBLE, NULL, NULL, NULL], [x, x, NULL, NULL]"
+    return f"""(WITH c AS (SELECT (r * k) // n AS rank, x, y FROM (SELECT *, least(10, n) AS k FROM (SELECT x, y, row_number() OVER (ORDER BY x, y, pid) AS r, count(*) OVER () AS n FROM p)) WHERE (r * k) // n <> ((r - 1) * k) // n)
+ SELECT CAST((rank - 1) * {KINDS} + kind AS BIGINT) AS qid, s[1] AS x0, s[2] AS x1, s[3] AS y0, s[4] AS y1 FROM
+ (SELECT rank, unnest(range({KINDS})) AS kind, unnest([{shapes}]) AS s FROM c, {_UNIVERSE}) WHERE kind IN ({', '.join(map(str, kinds))}))"""
 
 
-BOUNDARY_SQL = f"""(WITH c AS (SELECT (r * k) // n AS rank, x, y FROM (SELECT *, least(10, n) AS k FROM (SELECT x, y, row_number() OVER (ORDER BY x, y, pid) AS r, count(*) OVER () AS n FROM p)) WHERE (r * k) // n <> ((r - 1) * k) // n)
- SELECT CAST((rank - 1) * 10 + kind AS BIGINT) AS qid, s[1] AS x0, s[2] AS x1, s[3] AS y0, s[4] AS y1 FROM
- (SELECT rank, unnest(range(10)) AS kind, unnest([[x, ex, my, y], [mx, x, y, ey], [x, x, y, y], [x, x, my, ey], [mx, ex, y, y], ['-inf'::DOUBLE, x, '-inf'::DOUBLE, 'inf'::DOUBLE], [x, 'inf'::DOUBLE, '-inf'::DOUBLE, y], ['-inf'::DOUBLE, 'inf'::DOUBLE, '-inf'::DOUBLE, 'inf'::DOUBLE], [ex + 1, ex + 2, my, ey], [mx, ex, ey + 1, ey + 2]]) AS s
-  FROM c, {_UNIVERSE}))"""
+BOUNDARY_SQL = boundary_sql()
