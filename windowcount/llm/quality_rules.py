@@ -1,9 +1,12 @@
 """Quality by weak supervision: rules vote or abstain, expectation-maximisation weighs them.
 
-Each rule votes good (1), bad (0) or abstains (-1) on a document's statistics.  The votes of all documents are counted by
-pattern (at most 3**rules patterns, whatever the input), and a two-class model with vote probabilities for every rule and
-class is fitted to the pattern counts by EM.  A document's posterior probability of being good replaces the "all rules must
-pass" filter.  Pseudo-counts, a small share of the corpus, say that rules seldom fire on good documents, which names the classes.
+Each rule votes good (1), bad (0) or abstains (-1) on a document's statistics; some rules are strict, some fire on a few of a
+hundred good documents too.  The votes of all documents are counted by pattern (at most 3**rules patterns, whatever the input),
+and a two-class model with vote probabilities for every rule and class is fitted to the pattern counts by EM.  EM starts from
+agreement: documents on which two rules or more vote bad are called bad.  From there it finds by itself how often each rule is
+wrong, so that one bad vote of a rule that often stands alone does not drop a document, and two weak ones that seldom meet on
+good documents do.  An abstention says nothing.  A document's posterior probability of being good replaces the "all rules must
+pass" filter.  Pseudo-counts, a small share of the corpus, only keep rates of rules without votes defined.
 
 Defined results: null or empty text: all statistics zero, base_failed true.  Repeated rows and ties: each row by itself;
 posterior of exactly one half is kept.  Empty table: empty result.
@@ -20,13 +23,13 @@ from pyspark.sql import functions as F
 
 from ._common import documents, extended, plain, ship, written
 
-PRIOR_SHARE = 0.01  # of the corpus, as pseudo-counts of the two rates below
-FALSE_ALARM = 0.005  # a rule's bad votes on good documents
-CEILING = 0.004  # the most that a rule's false alarms may come to
-HIT = 0.2  # a rule's bad votes on bad documents, which break one or two rules of nine
+PRIOR_SHARE = 0.01  # of the corpus, as pseudo-counts of the rates below
+FALSE_ALARM = 0.02  # a rule's bad votes on good documents, before any are counted
+HIT = 0.3  # and on bad documents
 PRIOR_GOOD = 0.85
+AGREE = 2  # bad votes from which EM starts to call a document bad
 KEEP_FROM = 0.5
-STATS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_letters", "n_upper", "n_marks", "n_distinct", "n_short", "n_bare")
+STATS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_letters", "n_upper", "n_marks", "n_distinct", "n_short", "n_bare", "n_ends")
 _BLANKS = b" \t\n\v\f\r"
 _SYMBOLS = b"#*$%&|<>"
 
@@ -41,16 +44,21 @@ def _two_sided(share, bad_from: float, good_to: float):
 
 def rules() -> dict:
     """name -> vote column over the statistics."""
+    words, chars = F.col("n_words"), F.col("word_chars")
+    ends, lines = _ratio("n_ends", "n_words"), _ratio("n_words", "n_lines")
+    between = lambda x, low, high: (x >= low) & (x <= high)
     return {
         "symbols": _two_sided(_ratio("n_symbols", "n_words"), 0.10, 0.02),
         "bare_marks": _two_sided(_ratio("n_bare", "n_words"), 0.15, 0.03),
-        "repeats": _two_sided(_ratio("n_repeat_words", "n_words"), 0.30, 0.10),
-        "dup_lines": F.when((F.col("n_dup_lines") >= 4) & (_ratio("n_dup_lines", "n_lines") >= 0.3), 0).when((F.col("n_dup_lines") == 0) & (F.col("n_lines") >= 3), 1).otherwise(-1),
-        "capitals": F.when(F.col("n_letters") == 0, 0).otherwise(_two_sided(_ratio("n_upper", "n_letters"), 0.5, 0.2)),
+        "repeats": _two_sided(_ratio("n_repeat_words", "n_words"), 0.15, 0.05),
+        "dup_lines": F.when((F.col("n_dup_lines") >= 2) & (_ratio("n_dup_lines", "n_lines") >= 0.2), 0).when((F.col("n_dup_lines") == 0) & (F.col("n_lines") >= 3), 1).otherwise(-1),
+        "capitals": F.when(F.col("n_letters") == 0, 0).otherwise(_two_sided(_ratio("n_upper", "n_letters"), 0.2, 0.08)),
         "marks": _two_sided(_ratio("n_marks", "n_words"), 0.3, 0.05),
-        "variety": F.when(F.col("n_distinct") < 0.08 * F.col("n_words"), 0).when(F.col("n_distinct") >= 0.3 * F.col("n_words"), 1).otherwise(-1),
-        "word_length": F.when((F.col("word_chars") > 14 * F.col("n_words")) | (F.col("word_chars") < 2 * F.col("n_words")), 0).when((F.col("word_chars") >= 3 * F.col("n_words")) & (F.col("word_chars") <= 10 * F.col("n_words")), 1).otherwise(-1),
-        "short_words": F.when(_ratio("n_short", "n_words") < 0.05, 0).when(_ratio("n_short", "n_words") >= 0.2, 1).otherwise(-1),
+        "variety": F.when(F.col("n_distinct") < 0.3 * words, 0).when(F.col("n_distinct") >= 0.5 * words, 1).otherwise(-1),
+        "word_length": F.when((chars > 6.5 * words) | (chars < 4.2 * words), 0).when(between(chars, 4.7 * words, 5.6 * words), 1).otherwise(-1),
+        "short_words": F.when(_ratio("n_short", "n_words") < 0.15, 0).when(_ratio("n_short", "n_words") >= 0.25, 1).otherwise(-1),
+        "sentence_ends": F.when((ends < 0.05) | (ends > 0.3), 0).when(between(ends, 0.06, 0.2), 1).otherwise(-1),
+        "long_lines": F.when(lines >= 90, 0).when(lines <= 70, 1).otherwise(-1),
     }
 
 
@@ -81,7 +89,7 @@ def text_stats(text: str) -> tuple:
     times = np.bincount(ids, minlength=len(number))
     brief = [(w, int(times[i])) for w, i in number.items() if len(w) <= 3]
     bare = sum(k for w, k in brief if not _ALNUM.search(w))
-    return n, chars, symbols, len(lines) - len(set(lines)), repeated, len(lines), letters, upper, marks, len(number), sum(k for _, k in brief), bare
+    return n, chars, symbols, len(lines) - len(set(lines)), repeated, len(lines), letters, upper, marks, len(number), sum(k for _, k in brief), bare, marks + raw.count(b".")
 
 
 def _triple(ids):
@@ -111,42 +119,28 @@ def statistics(docs: DataFrame) -> DataFrame:
     return plain(docs, "doc_id", "text").mapInArrow(run, schema)
 
 
-def fit(patterns: list[tuple[tuple[int, ...], int]], n_rules: int, rounds: int = 200, tolerance: float = 1e-10) -> dict:
-    """EM over (votes, count): {"good": class prior, "vote": [rule][class][vote]} with class 1 = good; votes 0, 1, abstain."""
+def fit(patterns: list[tuple[tuple[int, ...], int]], n_rules: int, rounds: int = 300, tolerance: float = 1e-9) -> dict:
+    """EM over (votes, count): {"good": class prior, "vote": [rule][class][vote given that it votes]} with class 1 = good."""
     import numpy as np
 
-    votes = np.array([p for p, _ in patterns], dtype=np.int64).reshape(-1, n_rules) % 3  # -1 -> 2
+    votes = np.array([p for p, _ in patterns], dtype=np.int64).reshape(-1, n_rules)
     counts = np.array([c for _, c in patterns], dtype=float)
     total = max(counts.sum(), 1.0)
     strength = PRIOR_SHARE * total
-    spoken = np.array([[counts[votes[:, r] == v].sum() / total for v in range(3)] for r in range(n_rules)]) if len(counts) else np.full((n_rules, 3), 1 / 3)
-    pseudo = np.zeros((n_rules, 2, 3))
-    for r in range(n_rules):
-        for c in range(2):
-            say = 1 - spoken[r, 2]
-            alarm = FALSE_ALARM if c else HIT
-            pseudo[r, c] = strength * np.array([say * alarm, say * (1 - alarm), spoken[r, 2]]) + 1e-9 * total + 1e-9
-    vote = pseudo / pseudo.sum(2, keepdims=True)
-    good, last = PRIOR_GOOD, -np.inf
-    one = np.eye(3)[votes]
+    pseudo = strength * np.array([[[HIT, 1 - HIT], [FALSE_ALARM, 1 - FALSE_ALARM]]] * n_rules)
+    said = np.stack([votes == 0, votes == 1], 2).astype(float)  # an abstention is in neither
+    post = ((votes == 0).sum(1) < AGREE).astype(float)
     for _ in range(rounds):
-        like = np.einsum("prv,rcv->pc", one, np.log(vote)) + np.log([1 - good, good])
-        top = like.max(1, keepdims=True) if len(like) else like
-        post = np.exp(like - top)
-        norm = post.sum(1, keepdims=True)
-        post /= norm
-        score = float((counts * (top + np.log(norm)).ravel()).sum())
-        weight = post * counts[:, None]
-        vote = np.einsum("prv,pc->rcv", one, weight) + pseudo
+        weight = np.stack([1 - post, post], 1) * counts[:, None]
+        vote = np.einsum("prv,pc->rcv", said, weight) + pseudo
         vote /= vote.sum(2, keepdims=True)
-        # without a ceiling EM may call one kind of bad document "bad" and count the others' votes as false alarms
-        over = np.maximum(vote[:, 1, 0] - CEILING, 0)
-        vote[:, 1, 0] -= over
-        vote[:, 1, 1] += over
-        good = float(np.clip((weight[:, 1].sum() + PRIOR_GOOD * strength) / (total + strength), 0.01, 0.99))
-        if abs(score - last) <= tolerance * max(1.0, abs(score)):
+        good = float((weight[:, 1].sum() + PRIOR_GOOD * strength) / (total + strength))
+        like = np.einsum("prv,rcv->pc", said, np.log(vote)) + np.log([1 - good, good])
+        after = 1 / (1 + np.exp(np.clip(like[:, 0] - like[:, 1], -700, 700)))
+        moved = np.abs(after - post).max() if len(post) else 0.0
+        post = after
+        if moved <= tolerance:
             break
-        last = score
     return {"good": good, "vote": vote.tolist()}
 
 
@@ -174,7 +168,7 @@ def posterior(model: dict):
     odds = F.lit(math.log(model["good"] / (1 - model["good"])))
     for (bad, good), vote in zip(model["vote"], rules().values()):
         weight = [math.log(g / b) for b, g in zip(bad, good)]
-        odds = odds + F.when(vote == 0, weight[0]).when(vote == 1, weight[1]).otherwise(weight[2])
+        odds = odds + F.when(vote == 0, weight[0]).when(vote == 1, weight[1]).otherwise(0.0)
     return 1 / (1 + F.exp(-odds))
 
 
