@@ -11,8 +11,11 @@ are walked level by level: pairs of nodes (ranges of the sorted fingerprints) go
 a pair ends as soon as it exceeds the budget; small pairs are compared directly.  Only a spanning forest of the links leaves
 a task.  Subtries above `HOT` fingerprints are cut into salted parts, and every pair of parts is a task of its own.
 
-Components.  Every round each node takes its smallest neighbour, edges are contracted to these, and the mappings are
-composed backwards; edges at least halve in every round.
+Components.  Every round draws new random priorities (hashes of node and round); each node moves to the neighbour of lowest
+priority, two pointer jumps shorten the way, and edges are contracted to where their ends went.  A node with neighbours stays
+only if its priority is the lowest around it, at most one in two on average, whatever the graph and the numbers of its nodes:
+the rounds grow with the logarithm of the largest component.  Mappings are composed backwards.  A task's forest is a path
+through each component, so no fingerprint has more edges than twice the tries it is in.
 
 Defined results: exact copies share a fingerprint and never enter the join twice; null doc_id rows get the component of their
 fingerprint; a component whose doc_ids are all null has a null id.  Empty table: empty result.
@@ -33,6 +36,7 @@ SHINGLE = 4
 MAX_BITS = 4
 HOT = 8192
 DIRECT = 64  # products of node sizes compared at once
+JUMPS = 2  # pointer jumps a round
 FRONTIER = 1 << 19  # node pairs walked at once
 
 
@@ -216,8 +220,11 @@ def links(nodes: DataFrame, n: int, max_bits: int = MAX_BITS) -> DataFrame:
             own = i[starts] == j[starts]
             a, b = walk(turned, starts, np.where(own, stops, middle), np.where(own, starts, middle), stops, max_bits, first_bit)
             root = forest(len(fp), a, b)
-            moved = np.flatnonzero(root != np.arange(len(fp)))
-            pairs = np.unique(np.stack([fp[moved], fp[root[moved]]], 1), axis=0)
+            # neighbours in a component, in the order of their numbers: a path has no hub
+            order = np.lexsort((fp, root))
+            same = root[order][1:] == root[order][:-1]
+            pairs = np.stack([fp[order][:-1][same], fp[order][1:][same]], 1)
+            pairs = np.unique(pairs[pairs[:, 0] != pairs[:, 1]], axis=0)
             return pa.RecordBatch.from_arrays([pa.array(pairs[:, 0].copy()), pa.array(pairs[:, 1].copy())], names=["u", "v"])
 
         held: list = []
@@ -241,36 +248,27 @@ def links(nodes: DataFrame, n: int, max_bits: int = MAX_BITS) -> DataFrame:
 
 def components(edges: DataFrame) -> DataFrame:
     """(node, root): for every node of the edges (u, v) one common node of its component."""
-    mappings = []
-    edges = written(edges.where("u <> v").distinct(), "edges")
+    mappings: list[DataFrame] = []
+    ordered = lambda e, u, v: e.where(f"{u} <> {v}").select(F.least(u, v).alias("u"), F.greatest(u, v).alias("v")).distinct()
+    edges = written(ordered(edges, "u", "v"), "edges")
     while not edges.isEmpty():
+        drawn = lambda c: F.struct(F.xxhash64(F.lit(len(mappings)), c).alias("p"), F.col(c).alias("id"))
         both = edges.union(edges.select("v", "u"))
-        low = both.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("node"), F.least("u", "m").alias("root"))
-        low = written(low, "map")
-        mappings.append(low)
-        ends = edges.join(low.select(F.col("node").alias("u"), F.col("root").alias("ru")), "u").join(low.select(F.col("node").alias("v"), F.col("root").alias("rv")), "v")
-        edges = written(ends.where("ru <> rv").select(F.least("ru", "rv").alias("u"), F.greatest("ru", "rv").alias("v")).distinct(), "edges")
+        step = both.groupBy("u").agg(F.min(drawn("v")).alias("m")).select(F.col("u").alias("node"), F.least(drawn("u"), "m")["id"].alias("root"))
+        step = written(step, "step")
+        for _ in range(JUMPS):
+            step = step.join(step.select(F.col("node").alias("root"), F.col("root").alias("next")), "root").select("node", F.col("next").alias("root"))
+        step = written(step, "map")
+        mappings.append(step)
+        ends = edges.join(step.select(F.col("node").alias("u"), F.col("root").alias("ru")), "u").join(step.select(F.col("node").alias("v"), F.col("root").alias("rv")), "v")
+        edges = written(ordered(ends, "ru", "rv"), "edges")
     if not mappings:
         return edges.select(F.col("u").alias("node"), F.col("v").alias("root"))
-    # a mapping is followed by its own tail (a root may itself have moved) and by the later rounds
     out = mappings.pop()
-    out = _closed(out)
     while mappings:
-        earlier = _closed(mappings.pop())
         later = out.select(F.col("node").alias("root"), F.col("root").alias("next"))
-        out = earlier.join(later, "root", "left").select("node", F.coalesce("next", "root").alias("root"))
-        out = written(out, "components")
-    return out
-
-
-def _closed(mapping: DataFrame) -> DataFrame:
-    """Pointer jumping until every root points at itself."""
-    while True:
-        step = mapping.select(F.col("node").alias("root"), F.col("root").alias("next"))
-        jumped = written(mapping.join(step, "root", "left").select("node", F.coalesce("next", "root").alias("root"), (F.coalesce("next", "root") != F.col("root")).alias("moved")), "jump")
-        if jumped.where("moved").isEmpty():
-            return jumped.select("node", "root")
-        mapping = jumped.select("node", "root")
+        out = mappings.pop().join(later, "root", "left").select("node", F.coalesce("next", "root").alias("root"))
+    return written(out, "components")
 
 
 def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, max_bits: int = MAX_BITS) -> DataFrame:
