@@ -312,13 +312,23 @@ def thumbnail(coefficients, head: Header):
     return np.clip(128 + dc // 8, 0, 255).astype(np.uint8).reshape(-1, wide)
 
 
+def _means(picture, parts: int, axis: int):
+    """Mean of all pixels of each of `parts` stretches along an axis; a shorter axis repeats its pixels."""
+    import numpy as np
+
+    n = picture.shape[axis]
+    starts = np.arange(parts) * n // parts
+    if n < parts:
+        return np.take(picture, starts, axis)
+    sizes = np.diff([*starts, n])
+    return np.add.reduceat(picture, starts, axis) / (sizes[:, None] if axis == 0 else sizes)
+
+
 def difference_hash(picture) -> str:
-    """64 bits: whether each of 8x8 cells of the thumbnail is brighter than its right neighbour."""
+    """64 bits: whether each of 8x8 cells of the thumbnail is brighter than its right neighbour, a cell being the mean of all its pixels."""
     import numpy as np
 
-    rows = np.arange(8) * picture.shape[0] // 8
-    cols = np.arange(9) * picture.shape[1] // 9
-    cell = picture[np.ix_(rows, cols)].astype(np.int16)
+    cell = _means(_means(picture.astype(np.float64), 8, 0), 9, 1)
     return np.packbits(cell[:, :-1] > cell[:, 1:]).tobytes().hex()
 
 
