@@ -34,6 +34,7 @@ STEP_DOWN = 0.4
 COUNTED_AT_ONCE = 2_000  # rows, in a task's own counting
 SURE = 0.5  # the pipeline rejects scores below
 CACHE_WORDS = 150_000
+ROWS_A_PART = 20_000  # of a table of words or n-grams, ranked in one task
 _WORD = re.compile(r"[^\W\d_]+")
 
 
@@ -83,9 +84,13 @@ def train(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, words: int = WORDS, g
     share = min(parts, math.ceil(parts * sample_docs / max(n, 1)))
     sample = rows.where(F.pmod(F.xxhash64(F.col("doc_id").cast("string")), F.lit(parts)) < share).select("lang", "text")
     counts = written(_counts(sample), "language")
-    order = Window.partitionBy("lang", "k").orderBy(F.desc("n"), "gram")
-    top = counts.withColumn("total", F.sum("n").over(Window.partitionBy("lang", "k"))).withColumn("at", F.row_number().over(order))
-    top = top.where(F.col("at") <= F.when(F.col("k") == 0, words).otherwise(grams))
+    # the most frequent ones of each (lang, k): first in salted parts, so that a long table is no single task's
+    sized = counts.groupBy("lang", "k").agg(F.sum("n").alias("total"), F.count(F.lit(1)).alias("c"))  # five rows a language
+    salted = counts.join(F.broadcast(sized), ["lang", "k"]).withColumn("salt", F.pmod(F.xxhash64("gram"), F.ceil(F.col("c") / ROWS_A_PART)).cast("int"))
+    most = F.when(F.col("k") == 0, words).otherwise(grams)
+    top = salted
+    for by in (["lang", "k", "salt"], ["lang", "k"]):
+        top = top.withColumn("at", F.row_number().over(Window.partitionBy(*by).orderBy(F.desc("n"), "gram"))).where(F.col("at") <= most)
     table = top.select("lang", "k", "gram", F.log(F.col("n") / F.col("total")).alias("p"), "total").collect()  # bounded: languages x (words + 4 x grams)
     langs = sorted({r["lang"] for r in table})
     at = {lang: i for i, lang in enumerate(langs)}
