@@ -14,6 +14,7 @@ ranked by salt, doc_id and piece.  Empty table: empty result.
 
 from __future__ import annotations
 
+import json
 import zlib
 from collections.abc import Iterator
 
@@ -39,11 +40,25 @@ def default_tokenizer() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+# The settings of a tokenizer of which words may be encoded apart and folded (see WordTable).
+_SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+_FOLDS = [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": r"\s+"}, "content": " "}, {"type": "Lowercase"}]
+
+
+def separable(path: str) -> bool:
+    """The tokenizer's file says that it lowers letters, drops white space and never joins what lies on both sides of it."""
+    with open(path, encoding="utf-8") as f:
+        about = json.load(f)
+    split = ((about.get("pre_tokenizer") or {}).get("pretokenizers") or [{}])[0]
+    drops = split.get("type") == "Split" and split.get("pattern") == {"Regex": _SPLIT} and split.get("behavior") == "Removed" and split.get("invert") is True
+    return drops and (about.get("normalizer") or {}).get("normalizers") == _FOLDS and all("<|" in t["content"] for t in about.get("added_tokens", []))
+
+
 class WordTable:
     """word without ASCII blanks -> its ids as little-endian uint32 bytes, for the words seen last.
 
-    The tokenizer's splitting pattern never crosses white space and drops it, so words are encoded apart.  Whole blocks of
-    texts are encoded at once: Arrow numbers the block's distinct words, only these are looked up here, and the ids are
+    Where the tokenizer's splitting pattern never crosses white space and drops it, words are encoded apart; texts are
+    encoded whole with any other tokenizer.  Whole blocks of texts are encoded at once: Arrow numbers the block's distinct words, only these are looked up here, and the ids are
     joined back by position.  Two generations of at most TABLE_ROWS words bound the memory.
     """
 
@@ -51,6 +66,7 @@ class WordTable:
         from tokenizers import Tokenizer
 
         self.model = Tokenizer.from_file(path)
+        self.by_word = separable(path)
         self.young: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
 
@@ -92,6 +108,9 @@ class WordTable:
         import numpy as np
         import pyarrow.compute as pc
 
+        if not self.by_word:
+            found = [e.ids for e in self.model.encode_batch(texts.to_pylist(), add_special_tokens=False)]
+            return np.array([i for ids in found for i in ids], "<u4"), np.concatenate([[0], np.cumsum([len(ids) for ids in found])]).astype(np.int64)
         # neither changes an id, both let more words be equal: A-Z is lowered by the tokenizer too (but for its special
         # tokens, which start with "<|"), and a full stop or comma behind a letter always begins a token of its own
         if not pc.any(pc.match_substring(texts, "<|")).as_py():
