@@ -1,19 +1,23 @@
 """A training-data pipeline over the documents table: language ID, line dedup, near-duplicates, secrets, packing.
 
 Every stage takes (spark, docs, sf_dir) and returns a DataFrame that is written as Parquet and read again as the next one's
-docs.  All but the last return the columns of documents.
+docs.  All but the last return the columns of documents.  The stages' tables lie in the shared folder and go when the
+application ends.
+
+Defined results.  Null or empty texts have no language and go at the first stage; null languages are filled with the
+prediction.  Null, repeated and odd ids name no row: every stage works by rows.  Extra columns pass unchanged, whatever their
+names.  Empty table: empty result.
 """
 
 from __future__ import annotations
 
 import functools
-import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from windowcount.llm import best_fit_packing, language_id, line_dedup, secret_scan, simhash_dedup
-from windowcount.llm._common import documents, shared_folder, written
+from windowcount.llm._common import documents, written
 
 
 _OWN = ("doc_id", "text", "lang", "source", "n_chars")
@@ -87,7 +91,5 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     for i, (_, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
         if i < len(STAGES) - 1:
-            path = f"{shared_folder(spark)}/wc-stage{i}-{uuid.uuid4().hex}"
-            docs.write.parquet(path)
-            docs = spark.read.parquet(path)
+            docs = written(docs, f"stage{i}")
     return docs

@@ -58,10 +58,12 @@ def drop_kept() -> None:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder named by spark.checkpoint.dir; one of our own only where it is unset (tests)."""
+    """The folder named by spark.checkpoint.dir; one of our own only where it is unset and all runs on this machine (tests)."""
     sc = spark.sparkContext
     named = sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
     if not named:
+        if not sc.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="wc-checkpoint-"))
         named = sc.getCheckpointDir()
     return named.rstrip("/")

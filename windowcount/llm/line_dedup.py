@@ -13,9 +13,10 @@ size of input.
 Only lines that occur twice or more enter the rounds.  Later copies are deleted, the first copy stays.
 
 Defined results.  Null or empty text: no lines, nothing deleted, text stays as it is.  Rows that repeat both doc_id and
-text are one document here and get the same result.  Equal doc_id with other text: documents of their own.  Null doc_id
-sorts first.  A line without a word goes with the line with a word before it.  Line order, and so "first", is by
-(doc_id, hash of text, line).
+text (null ids too): one row is the first, all others are copies of it and lose all lines if these have `min_words` words.
+Equal doc_id with other text: documents of their own.  Null doc_id sorts first.  Whole-number ids sort by value, ids of any
+other type by a hash of their text.  A line without a word goes with the line with a word before it.  Line order, and so
+"first", is by (doc_id, hash of text, line).
 """
 
 from __future__ import annotations
@@ -25,8 +26,9 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from ._common import documents, drop_kept, extended, plain, ship, written
+from ._common import documents, drop_kept, extended, ship, written
 
 MIN_WORDS = 50
 _POS = ("d", "h", "p")
@@ -45,7 +47,15 @@ def _stretches(words: list[int], least: int) -> tuple:
     return forward, backward
 
 
-def _lines(docs: DataFrame, least: int) -> DataFrame:
+def _keyed(docs: DataFrame) -> DataFrame:
+    """docs with __wc_d (order of ids), __wc_h (hash of text) and __wc_k (row), written once so that rows keep their numbers."""
+    kind = docs.schema["doc_id"].dataType
+    order = F.col("doc_id").cast("long") if isinstance(kind, (T.ByteType, T.ShortType, T.IntegerType, T.LongType)) else F.xxhash64(F.col("doc_id").cast("string"))
+    d = F.when(F.col("doc_id").isNull(), F.lit(-(2**63))).otherwise(order)
+    return written(docs.withColumns({"__wc_d": d, "__wc_h": F.xxhash64(F.coalesce("text", F.lit(""))), "__wc_k": F.monotonically_increasing_id()}), "keyed")
+
+
+def _lines(keyed: DataFrame, least: int) -> DataFrame:
     """d, h: doc_id and hash of the text; p: which of the lines with a word; a, b: line id; f, g: stretch lengths."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -54,21 +64,20 @@ def _lines(docs: DataFrame, least: int) -> DataFrame:
 
         drop_kept()
         for batch in batches:
-            ids, texts = batch.column(0).to_pylist(), batch.column(1)
+            ids, hashes, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)
             out: list[list] = [[] for _ in range(7)]
             digests: list[bytes] = []
-            for d, t in zip(ids, texts):
-                text = t.as_py().encode()
-                lines = [x for x in (line.strip(b" \t\v\f\r") for line in text.split(b"\n")) if x]
+            for d, h, t in zip(ids, hashes, texts):
+                lines = [x for x in (line.strip(b" \t\v\f\r") for line in (t.as_py() or "").encode().split(b"\n")) if x]
                 if not lines:
                     continue
                 forward, backward = _stretches([len(x.split()) for x in lines], least)
                 if not forward.any():
                     continue  # fewer words than a run needs
-                n, h = len(lines), xxhash.xxh64_intdigest(text, seed=42)  # as Spark's xxhash64
+                n = len(lines)
                 digests += [xxhash.xxh3_128_digest(x) for x in lines]
-                out[0] += [d if d is not None else -(2**63)] * n
-                out[1] += [h if h < 2**63 else h - 2**64] * n
+                out[0] += [d] * n
+                out[1] += [h] * n
                 out[2].append(np.arange(n, dtype=np.int32))
                 out[5].append(forward.astype(np.int32))
                 out[6].append(backward.astype(np.int32))
@@ -76,9 +85,8 @@ def _lines(docs: DataFrame, least: int) -> DataFrame:
             join = lambda x: np.concatenate(x) if x else np.zeros(0, np.int32)
             yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(join(out[2])), pa.array(ab[:, 0].copy()), pa.array(ab[:, 1].copy()), pa.array(join(out[5])), pa.array(join(out[6]))], names=list("dhpabfg"))
 
-    ship(docs.sparkSession)
-    narrow = plain(docs, "doc_id", "text").select(F.col("doc_id").cast("long"), "text")
-    return narrow.mapInArrow(run, "d long, h long, p int, a long, b long, f int, g int")
+    ship(keyed.sparkSession)
+    return keyed.select("__wc_d", "__wc_h", "text").mapInArrow(run, "d long, h long, p int, a long, b long, f int, g int")
 
 
 def _first(df: DataFrame, keys: list[str]) -> DataFrame:
@@ -92,9 +100,9 @@ def _ranked(df: DataFrame, keys: list[str], *also: str) -> DataFrame:
     return joined.select(*_POS, F.col("first.d").alias("rd"), F.col("first.h").alias("rh"), F.col("first.p").alias("rp"), *also)
 
 
-def repeated_stretches(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
+def repeated_stretches(keyed: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """(d, h, start, stop): stretches of lines, [start, stop), of at least min_words words that occur earlier."""
-    lines = written(_lines(docs, min_words), "lines")
+    lines = written(_lines(keyed, min_words), "lines")
     level = written(_ranked(lines, ["a", "b"], "f", "g").dropDuplicates(list(_POS)), "rank0")
     most = level.agg(F.max(F.greatest("f", "g"))).first()[0] or 0
     stretches = level.select(*_POS, F.explode(F.array(F.struct(F.col("p").alias("start"), F.col("f").alias("m"), F.lit(0).alias("way")), F.struct((F.col("p") - F.col("g") + 1).alias("start"), F.col("g").alias("m"), F.lit(1).alias("way")))).alias("s"))
@@ -116,7 +124,7 @@ def repeated_stretches(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame
         if 2**t <= most:
             shifted = right.select("d", "h", (F.col("q") - 2 ** (t - 1)).alias("p"), "sd", "sh", "sp")
             level = written(_ranked(left.join(shifted, list(_POS)), ["rd", "rh", "rp", "sd", "sh", "sp"]), f"rank{t}")
-    return found if found is not None else docs.sparkSession.createDataFrame([], "d long, h long, start int, stop int")
+    return found if found is not None else keyed.sparkSession.createDataFrame([], "d long, h long, start int, stop int")
 
 
 def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
@@ -125,18 +133,23 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     runs: the merged maximal runs that went, as ordinals of lines with a word.  Columns of these names are replaced.
     """
     docs = docs.drop("n_lines", "n_deleted", "runs")
-    spans = repeated_stretches(docs, min_words).groupBy("d", "h").agg(F.sort_array(F.collect_set(F.struct("start", "stop"))).alias("__wc_runs"))
+    keyed = _keyed(docs)
+    spans = repeated_stretches(keyed, min_words).groupBy("d", "h").agg(F.sort_array(F.collect_set(F.struct("start", "stop"))).alias("__wc_runs"))
     spans = spans.select(F.col("d").alias("__wc_d"), F.col("h").alias("__wc_h"), "__wc_runs")
-    keyed = docs.withColumns({"__wc_d": F.coalesce(F.col("doc_id").cast("long"), F.lit(-(2**63))), "__wc_h": F.xxhash64(F.coalesce("text", F.lit("")))})
-    joined = keyed.join(spans, ["__wc_d", "__wc_h"], "left").select(*[f"`{c}`" for c in docs.columns], "__wc_runs")
+    copies = keyed.groupBy("__wc_d", "__wc_h").agg(F.min("__wc_k").alias("__wc_first"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
+    marks = spans.join(copies, ["__wc_d", "__wc_h"], "full")
+    copy = F.coalesce(F.col("__wc_k") != F.col("__wc_first"), F.lit(False)).alias("__wc_copy")
+    joined = keyed.join(marks, ["__wc_d", "__wc_h"], "left").select(*[f"`{c}`" for c in docs.columns], "__wc_runs", copy)
     names = [*docs.columns, "n_lines", "n_deleted", "runs"]
     schema = extended(docs.schema, "n_lines long, n_deleted long, runs array<struct<start:int,stop:int>>")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts, runs = batch.column("text").to_pylist(), batch.column("__wc_runs").to_pylist()
+            texts, runs, copies = (batch.column(c).to_pylist() for c in ("text", "__wc_runs", "__wc_copy"))
             n_lines, n_deleted, merged = [], [], []
-            for i, (text, spans) in enumerate(zip(texts, runs)):
+            for i, (text, spans, copy) in enumerate(zip(texts, runs, copies)):
+                if copy and len((text or "").encode().split()) >= min_words:
+                    spans = [{"start": 0, "stop": text.count("\n") + 1}]
                 texts[i], n, k, m = _without(text, spans)
                 n_lines.append(n)
                 n_deleted.append(k)
@@ -168,6 +181,8 @@ def _without(text: str | None, spans: list | None) -> tuple:
             dead = at < len(merged) and merged[at]["start"] <= ordinal
         gone[i] = dead
     left = "\n".join(x for x, g in zip(lines, gone) if not g) if merged else text
+    for m in merged:
+        m["stop"] = min(m["stop"], ordinal + 1)
     return left, ordinal + 1, sum(m["stop"] - m["start"] for m in merged), merged
 
 
