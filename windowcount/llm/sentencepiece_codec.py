@@ -1,11 +1,12 @@
-"""SentencePiece encoding and decoding through tables of distinct marked words.
+"""SentencePiece encoding and decoding through a table of the distinct marked words of all texts.
 
 A text, its blanks written as the marker U+2581 and one marker put in front, is cut before every run of markers.  If no
 piece of the vocabulary has a marker after another character, no merge can join two such chunks, so each chunk is segmented
-alone.  Each Arrow batch is one block: the chunks of the block are looked up in the task's table of distinct chunks,
-missing ones are segmented once by the library, and the ids are joined back by position.  The table is bounded
-(`TABLE_ROWS`), lives in the worker process and serves later tasks; nothing is shuffled.  Vocabularies whose pieces do cross
-markers are encoded text by text, so the result is the library's in every case.
+alone.  Texts are gathered into blocks of about `BLOCK_BYTES`; a block numbers its distinct chunks and keeps each text as
+numbers.  The blocks' chunks meet by one shuffle, sorted, so that each distinct chunk of the whole table is segmented once, by
+the library; the ids go back to the blocks and are joined by position.  What is shuffled is a block's distinct chunks and its
+numbers, never the texts, and a chunk in every text is one row a block.  Vocabularies whose pieces do cross markers take whole
+texts as chunks, so the result is the library's in every case.
 
 Defined results: null text = empty text = no ids, decoded "".  Repeated rows, ties and extra columns: one output row per
 input row, other columns untouched.  Empty table: empty result.
@@ -19,13 +20,15 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from ._common import documents, extended, per_worker, plain, ship
+from ._common import documents, extended, per_worker, plain, ship, written
 
 MARK = "▁"
-TABLE_ROWS = 300_000
-LONGEST_KEPT = 64
+BLOCK_BYTES = 8 << 20  # of text
+BLOCK_CHUNKS = 1 << 20
 _CHUNK = re.compile(f"{MARK}+[^{MARK}]*")
+_BLOCK, _CODES, _CHUNKS, _AT, _PACKED = "__wc_block", "__wc_codes", "__wc_chunks", "__wc_at", "__wc_packed"
 
 
 def default_model() -> str:
@@ -34,84 +37,161 @@ def default_model() -> str:
     return _tokenizer_assets.path("piece_bpe_32k.model")
 
 
-class ChunkTable(dict):
-    """marked chunk -> its ids as little-endian int32 bytes."""
+class Segmenter:
+    """The library's model, and how texts are cut for it."""
 
     def __init__(self, path: str):
         import sentencepiece
 
-        super().__init__()
         self.model = sentencepiece.SentencePieceProcessor(model_file=path)
         pieces = [self.model.id_to_piece(i) for i in range(self.model.get_piece_size())]
         self.separable = not any(MARK in p.lstrip(MARK) for p in pieces) and self._plain_normalizer()
-        self.single = self._pack([self.model.piece_to_id(MARK)])
+        self.single = [self.model.piece_to_id(MARK)]
 
     def _plain_normalizer(self) -> bool:
         """The model keeps text as it is but for the marker and one mark in front."""
-        probe = f" a  b\t ﬁ́e {MARK}c "
+        probe = f" a  b\t ﬁ́e {MARK}c "
         return self.model.normalize(probe) == MARK + probe.replace(" ", MARK)
 
-    @staticmethod
-    def _pack(ids: list[int]) -> bytes:
-        import numpy as np
-
-        return np.asarray(ids, dtype="<i4").tobytes()
-
-    def __missing__(self, chunk: str) -> bytes:
-        # the library puts the first marker in front by itself
-        ids = self.single if chunk == MARK else self._pack(self.model.encode(chunk[1:]))
-        if len(chunk) <= LONGEST_KEPT:
-            if len(self) >= TABLE_ROWS:
-                self.clear()
-            self[chunk] = ids
-        return ids
-
-    def ids(self, text: str) -> bytes:
+    def chunks(self, text: str) -> list[str]:
         if not text:
-            return b""
+            return []
         if not self.separable:
-            return self._pack(self.model.encode(text))
+            return [text]
         marked = text.replace(" ", MARK)
         if MARK * 2 in marked or marked[0] == MARK or marked[-1] == MARK:
-            return b"".join(map(self.__getitem__, _CHUNK.findall(MARK + marked)))
-        return b"".join(map(self.__getitem__, [MARK + w for w in marked.split(MARK)]))
+            return _CHUNK.findall(MARK + marked)
+        return [MARK + w for w in marked.split(MARK)]
+
+    def segment(self, chunks: list[str]) -> list[bytes]:
+        """The ids of each chunk as little-endian int32 bytes."""
+        import numpy as np
+
+        # the library puts the first marker in front by itself
+        given = [c[1:] for c in chunks] if self.separable else chunks
+        found = self.model.encode(given, num_threads=1) if given else []
+        if self.separable:
+            found = [self.single if c == MARK else ids for c, ids in zip(chunks, found)]
+        return [np.asarray(ids, dtype="<i4").tobytes() for ids in found]
 
 
-def _table(path: str) -> ChunkTable:
-    return per_worker(f"chunks {path}", lambda: ChunkTable(path))
+class _Numbers(dict):
+    """chunk -> its number in the block, in order of appearance."""
 
+    def __missing__(self, chunk: str) -> int:
+        self[chunk] = n = len(self)
+        return n
 
-def _encoded(table: ChunkTable, texts: list) -> tuple[pa.ListArray, list[bytes]]:
+
+def _segmenter(path: str) -> Segmenter:
+    return per_worker(f"pieces {path}", lambda: Segmenter(path))
+
+
+def _lists(sizes, values) -> pa.ListArray:
     import numpy as np
 
-    packed = [table.ids(t or "") for t in texts]
-    ends = np.zeros(len(packed) + 1, dtype=np.int64)
-    np.cumsum([len(p) // 4 for p in packed], out=ends[1:])
-    values = pa.Array.from_buffers(pa.int32(), int(ends[-1]), [None, pa.py_buffer(b"".join(packed))])
-    return pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), values), packed
+    return pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32)), pa.array(values, pa.int32()))
 
 
-def _split(batch: pa.RecordBatch, rows: int = 2048) -> Iterator[pa.RecordBatch]:
-    for at in range(0, batch.num_rows, rows):
-        yield batch.slice(at, rows)
+def blocks(docs: DataFrame, path: str, text_col: str, kept: list[str]) -> DataFrame:
+    """Written once: a row a document (kept columns, block, chunk numbers), and a row a block (block, its chunks by number)."""
+    ship(docs.sparkSession)
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import numpy as np
+        from pyspark import TaskContext
+
+        cut, kinds = _segmenter(path).chunks, None
+        block, numbers, held = TaskContext.get().partitionId() << 32, _Numbers(), 0
+
+        def row_of_block() -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([*[pa.nulls(1, k) for k in kinds], pa.array([block], pa.int64()), pa.nulls(1, pa.list_(pa.int32())), pa.array([list(numbers)], pa.list_(pa.string()))], names=names)
+
+        for batch in batches:
+            kinds = [batch.schema.field(c).type for c in kept]
+            texts, at, codes, sizes = batch.column(batch.schema.get_field_index(text_col)).to_pylist(), 0, [], []
+
+            def rows_of_texts(low: int, high: int) -> pa.RecordBatch:
+                part = batch.slice(low, high - low)
+                return pa.RecordBatch.from_arrays([*[part.column(c) for c in kept], pa.array(np.full(high - low, block)), _lists(sizes, np.concatenate([np.zeros(0, np.int32), *codes])), pa.nulls(high - low, pa.list_(pa.string()))], names=names)
+
+            for i, text in enumerate(texts):
+                found = cut(text or "")
+                codes.append(np.fromiter(map(numbers.__getitem__, found), np.int32, len(found)))
+                sizes.append(len(found))
+                held += len(text or "")
+                if held >= BLOCK_BYTES or len(numbers) >= BLOCK_CHUNKS:
+                    yield rows_of_texts(at, i + 1)
+                    yield row_of_block()
+                    block, numbers, held = block + 1, _Numbers(), 0
+                    at, codes, sizes = i + 1, [], []
+            if at < len(texts):
+                yield rows_of_texts(at, len(texts))
+        if numbers:
+            yield row_of_block()
+
+    names = [*kept, _BLOCK, _CODES, _CHUNKS]
+    schema = extended(T.StructType([T.StructField(f.name, f.dataType) for f in docs.select([f"`{c}`" for c in kept]).schema.fields]), f"{_BLOCK} long, {_CODES} array<int>, {_CHUNKS} array<string>")
+    return written(docs.mapInArrow(run, schema), "blocks")
+
+
+def segmented(split: DataFrame, path: str) -> DataFrame:
+    """(block, number, ids) of the blocks' chunks: equal chunks lie next to each other and are segmented once."""
+    rows = split.where(F.col(_CHUNKS).isNotNull()).select(_BLOCK, F.posexplode(_CHUNKS).alias(_AT, _CHUNKS))
+    ship(split.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = _segmenter(path)
+        last: dict[str, bytes] = {}
+        for batch in batches:
+            coded = batch.column(2).dictionary_encode()
+            chunks = coded.dictionary.to_pylist()
+            new = [c for c in chunks if c not in last]
+            found = last | dict(zip(new, table.segment(new)))
+            packed = pa.array([found[c] for c in chunks], pa.binary()).take(coded.indices)
+            last = {chunks[-1]: found[chunks[-1]]} if chunks else last  # sorted: only the last one goes on in the next batch
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), packed], names=[_BLOCK, _AT, _PACKED])
+
+    return rows.repartition(_CHUNKS).sortWithinPartitions(_CHUNKS).mapInArrow(run, f"{_BLOCK} long, {_AT} int, {_PACKED} binary")
+
+
+def _coded(docs: DataFrame, path: str, text_col: str, ids_col: str, kept: list[str], decoded_col: str | None = None) -> DataFrame:
+    """The kept columns with the ids, and the texts decoded from them where a column is named."""
+    split = blocks(docs, path, text_col, kept)
+    texts = split.where(F.col(_CHUNKS).isNull()).drop(_CHUNKS)
+    names = [*kept, ids_col, *([decoded_col] if decoded_col else [])]
+
+    def joined(key: tuple, left: pa.Table, right: pa.Table) -> pa.Table:
+        import numpy as np
+
+        order = pa.array(np.argsort(right.column(_AT).to_numpy()))
+        packed = right.column(_PACKED).combine_chunks().take(order)
+        raw = b"".join(packed.to_pylist())
+        sizes = np.fromiter((len(x) for x in packed.to_pylist()), np.int64, len(packed)) // 4
+        flat, starts = np.frombuffer(raw, "<i4"), np.cumsum(sizes) - sizes
+        codes = left.column(_CODES).combine_chunks()
+        code = codes.flatten().to_numpy()
+        n = sizes[code] if len(code) else np.zeros(0, np.int64)
+        ends = np.cumsum(n)
+        shift = starts[code] - (ends - n) if len(code) else n
+        ids = flat[np.arange(ends[-1] if len(ends) else 0) + np.repeat(shift, n)]
+        word_at = np.concatenate([[0], np.cumsum(codes.value_lengths().to_numpy())]).astype(np.int64)
+        at = np.concatenate([[0], ends])[word_at]
+        columns = [*[left.column(c) for c in kept], _lists(np.diff(at), ids)]
+        if decoded_col:
+            model, all_ids = _segmenter(path).model, ids.tolist()
+            columns.append(pa.array([model.decode(all_ids[a:b]) if b > a else "" for a, b in zip(at[:-1].tolist(), at[1:].tolist())], pa.string()))
+        return pa.Table.from_arrays(columns, names=names)
 
-def encode(docs: DataFrame, model_path: str | None = None, text_col: str = "text", ids_col: str = "ids") -> DataFrame:
-    """docs with `ids_col array<int>`: the library's ids of `text_col`, no begin or end ids.  Other columns stay."""
-    path = model_path or default_model()
     ship(docs.sparkSession)
+    schema = extended(T.StructType([f for f in texts.schema.fields if f.name in kept]), f"`{ids_col}` array<int>" + f", `{decoded_col}` string" * bool(decoded_col))
+    return texts.groupBy(_BLOCK).cogroup(segmented(split, path).groupBy(_BLOCK)).applyInArrow(joined, schema)
 
-    def run(batches):
-        table = _table(path)
-        for whole in batches:
-            for batch in _split(whole):
-                ids, _ = _encoded(table, batch.column(text_col).to_pylist())
-                kept = [(n, batch.column(n)) for n in batch.schema.names if n != ids_col]
-                yield pa.RecordBatch.from_arrays([c for _, c in kept] + [ids], names=[n for n, _ in kept] + [ids_col])
 
-    kept = [f for f in docs.schema.fields if f.name != ids_col]
-    rows = docs.select([f"`{f.name}`" for f in kept])
-    return rows.mapInArrow(run, extended(rows.schema, f"{ids_col} array<int>"))
+def encode(docs: DataFrame, model_path: str | None = None, text_col: str = "text", ids_col: str = "ids") -> DataFrame:
+    """docs with `ids_col array<int>`: the library's ids of `text_col`, no begin or end ids.  Other columns stay."""
+    kept = [c for c in docs.columns if c != ids_col]
+    return _coded(docs.select([f"`{c}`" for c in kept]), model_path or default_model(), text_col, ids_col, kept)
 
 
 def decode(tokens: DataFrame, model_path: str | None = None, ids_col: str = "ids", text_col: str = "decoded") -> DataFrame:
@@ -120,9 +200,9 @@ def decode(tokens: DataFrame, model_path: str | None = None, ids_col: str = "ids
     ship(tokens.sparkSession)
 
     def run(batches):
-        model = _table(path).model
+        model = _segmenter(path).model
         for whole in batches:
-            for batch in _split(whole):
+            for batch in (whole.slice(at, 2048) for at in range(0, whole.num_rows, 2048)):
                 texts = pa.array([model.decode(ids) if ids else "" for ids in batch.column(ids_col).to_pylist()], pa.string())
                 kept = [(n, batch.column(n)) for n in batch.schema.names if n != text_col]
                 yield pa.RecordBatch.from_arrays([c for _, c in kept] + [texts], names=[n for n, _ in kept] + [text_col])
@@ -133,21 +213,8 @@ def decode(tokens: DataFrame, model_path: str | None = None, ids_col: str = "ids
 
 
 def round_trip(docs: DataFrame, model_path: str | None = None) -> DataFrame:
-    """(doc_id, ids, decoded): encode and decode in one pass over the texts."""
-    path = model_path or default_model()
-    ship(docs.sparkSession)
-
-    def run(batches):
-        import numpy as np
-
-        table = _table(path)
-        for whole in batches:
-            for batch in _split(whole):
-                ids, packed = _encoded(table, batch.column("text").to_pylist())
-                texts = [table.model.decode(np.frombuffer(p, dtype="<i4").tolist()) if p else "" for p in packed]
-                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), ids, pa.array(texts, pa.string())], names=["doc_id", "ids", "decoded"])
-
-    return plain(docs, "doc_id", "text").mapInArrow(run, extended(docs.select("doc_id").schema, "ids array<int>, decoded string"))
+    """(doc_id, ids, decoded)."""
+    return _coded(plain(docs, "doc_id", "text"), model_path or default_model(), "text", "ids", ["doc_id"], "decoded")
 
 
 def op1_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
