@@ -1,16 +1,18 @@
-"""Removal of repeated runs of lines, by prefix doubling over line-ID sequences.
+"""Removal of repeated runs of lines, by a suffix order over line-ID sequences.
 
 Each document is the sequence of its lines that have a word; equal lines have equal ids (128-bit hashes of the line without
-blanks at its ends).  Suffix ranks are found by distributed prefix doubling: the rank of the 2**t lines from a position on
-is the class of all positions that start the same lines, named by the class's first position in (doc_id, text hash, line)
-order; one round joins rank(p) with rank(p + 2**t) and groups the pairs.  Any stretch of m lines is fixed by two ranks of
-level floor(log2 m) that overlap, so positions with a common prefix of m lines, an interval of the longest-common-prefix
-array, are one group.  The only prefixes that matter are the shortest of at least `min_words` words: a line belongs to a
+blanks at its ends), and the order of the ids is the alphabet's.  Suffixes are ordered by distributed prefix doubling: the
+rank of the 2**t lines from a position on is their place in the order of all such stretches; one round joins rank(p) with
+rank(p + 2**t), sorts the distinct pairs by range partitions and numbers them, which keeps the order.  The suffixes with a
+common prefix of m lines, an interval of the longest-common-prefix array, lie next to each other in that order, and are named
+by the ranks of the prefix's first and last 2**t lines, t = floor(log2 m), which overlap.  The first position of an interval is
+the copy that stays.  The only prefixes that matter are the shortest of at least `min_words` words: a line belongs to a
 maximal repeated run of that many words if and only if the shortest such stretch forward from some line, or backward from
 some line, covers it and occurs earlier.  A stretch has at most `min_words` lines, so six rounds settle 50 words at any
-size of input.
+size of input; ranks of longer stretches would order suffixes further, but remove no other line.
 
-Only lines that occur twice or more enter the rounds.  Later copies are deleted, the first copy stays.
+A line or stretch that has a share of all positions is one of at most `HOT_SHARE`, and is looked up by broadcast: its positions
+stay where they are.  Only lines that occur twice or more enter the rounds.  Later copies are deleted, the first copy stays.
 
 Defined results.  Null or empty text: no lines, nothing deleted, text stays as it is.  Rows that repeat both doc_id and
 text (null ids too): one row is the first, all others are copies of it and lose all lines if these have `min_words` words.
@@ -31,6 +33,7 @@ from pyspark.sql import types as T
 from ._common import documents, drop_kept, extended, ship, written
 
 MIN_WORDS = 50
+HOT_SHARE = 1000
 _POS = ("d", "h", "p")
 
 
@@ -89,41 +92,45 @@ def _lines(keyed: DataFrame, least: int) -> DataFrame:
     return keyed.select("__wc_d", "__wc_h", "text").mapInArrow(run, "d long, h long, p int, a long, b long, f int, g int")
 
 
-def _first(df: DataFrame, keys: list[str]) -> DataFrame:
-    """Groups of two or more positions with equal keys, and the first position of each."""
-    return df.groupBy(*keys).agg(F.min(F.struct(*_POS)).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
+def _looked_up(rows: DataFrame, table: DataFrame, keys: list[str]) -> DataFrame:
+    """rows joined with a written table of their keys, each with its number n of rows; the few hot ones are broadcast."""
+    hot = F.col("n") > (table.agg(F.sum("n")).first()[0] or 0) / HOT_SHARE  # holds for fewer than HOT_SHARE rows
+    often, seldom = F.broadcast(table.where(hot).drop("n")), table.where(~hot).drop("n")
+    return rows.join(often, keys).unionByName(rows.join(often.select(*keys), keys, "left_anti").join(seldom, keys))
 
 
-def _ranked(df: DataFrame, keys: list[str], *also: str) -> DataFrame:
-    """Positions whose keys occur twice or more, with their class's first position as rank (rd, rh, rp)."""
-    joined = df.join(_first(df, keys), keys)
-    return joined.select(*_POS, F.col("first.d").alias("rd"), F.col("first.h").alias("rh"), F.col("first.p").alias("rp"), *also)
+def _ranked(rows: DataFrame, keys: list[str], label: str, *also: str) -> DataFrame:
+    """Positions whose keys occur twice or more, with r: a number that grows with the keys."""
+    classes = rows.groupBy(*keys).agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+    # ids of range-sorted rows keep their order; written once, so that they stay
+    named = written(classes.repartitionByRange(*keys).sortWithinPartitions(*keys).withColumn("r0", F.monotonically_increasing_id()), f"{label}-names")
+    ranked = _looked_up(rows, named, keys).select(*_POS, F.col("r0").alias("r"), *also)
+    return written(ranked.dropDuplicates(list(_POS)) if also else ranked, label)  # rows of the same id and text share positions
 
 
 def repeated_stretches(keyed: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """(d, h, start, stop): stretches of lines, [start, stop), of at least min_words words that occur earlier."""
     lines = written(_lines(keyed, min_words), "lines")
-    level = written(_ranked(lines, ["a", "b"], "f", "g").dropDuplicates(list(_POS)), "rank0")
+    level = _ranked(lines, ["a", "b"], "rank0", "f", "g")
     most = level.agg(F.max(F.greatest("f", "g"))).first()[0] or 0
     stretches = level.select(*_POS, F.explode(F.array(F.struct(F.col("p").alias("start"), F.col("f").alias("m"), F.lit(0).alias("way")), F.struct((F.col("p") - F.col("g") + 1).alias("start"), F.col("g").alias("m"), F.lit(1).alias("way")))).alias("s"))
     stretches = stretches.select("d", "h", F.col("s.start").alias("p"), F.col("s.m").alias("m"), "s.way").where("m > 0")
     found = None
     t = 0
     while 2**t <= most:
-        # stretches of 2**t to 2**(t+1)-1 lines: two ranks of this level that overlap
+        # stretches of 2**t to 2**(t+1)-1 lines: two ranks of this level that overlap name their interval
         here = stretches.where(f"m >= {2**t} AND m < {2 ** (t + 1)}")
-        left = level.select(*_POS, "rd", "rh", "rp")
-        right = level.select("d", "h", F.col("p").alias("q"), F.col("rd").alias("sd"), F.col("rh").alias("sh"), F.col("rp").alias("sp"))
-        pairs = here.join(left, list(_POS)).withColumn("q", F.col("p") + F.col("m") - 2**t).join(right, ["d", "h", "q"])
-        keys = ["way", "m", "rd", "rh", "rp", "sd", "sh", "sp"]
-        firsts = _first(pairs, keys)
-        later = pairs.join(firsts, keys).where(F.struct(*_POS) > F.col("first")).select("d", "h", F.col("p").alias("start"), (F.col("p") + F.col("m")).alias("stop"))
-        later = written(later, f"later{t}")
+        left = level.select(*_POS, "r")
+        right = level.select("d", "h", F.col("p").alias("q"), F.col("r").alias("s"))
+        pairs = written(here.join(left, list(_POS)).withColumn("q", F.col("p") + F.col("m") - 2**t).join(right, ["d", "h", "q"]).drop("q"), f"stretches{t}")
+        keys = ["way", "m", "r", "s"]
+        firsts = written(pairs.groupBy(*keys).agg(F.min(F.struct(*_POS)).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1"), f"intervals{t}")
+        later = _looked_up(pairs, firsts, keys).where(F.struct(*_POS) > F.col("first")).select("d", "h", F.col("p").alias("start"), (F.col("p") + F.col("m")).alias("stop"))
         found = later if found is None else found.union(later)
         t += 1
         if 2**t <= most:
-            shifted = right.select("d", "h", (F.col("q") - 2 ** (t - 1)).alias("p"), "sd", "sh", "sp")
-            level = written(_ranked(left.join(shifted, list(_POS)), ["rd", "rh", "rp", "sd", "sh", "sp"]), f"rank{t}")
+            shifted = right.select("d", "h", (F.col("q") - 2 ** (t - 1)).alias("p"), "s")
+            level = _ranked(written(left.join(shifted, list(_POS)), f"pairs{t}"), ["r", "s"], f"rank{t}")
     return found if found is not None else keyed.sparkSession.createDataFrame([], "d long, h long, start int, stop int")
 
 
