@@ -1,3 +1,4 @@
+import base64
 import hashlib
 import math
 import random
@@ -41,12 +42,30 @@ def test_op1_equals_the_library(spark, sf, docs):
 
 
 def test_op1_chunks_equal_the_library_on_odd_texts():
-    lib, table = _library(), sentencepiece_codec.ChunkTable(sentencepiece_codec.default_model())
+    lib, table = _library(), sentencepiece_codec.Segmenter(sentencepiece_codec.default_model())
+    assert table.separable
     rnd = random.Random(1)
     alphabet = " ▁a\nb\tcé漢😀<>0x</s> ﬁ́\r"
     for _ in range(3000):
         s = "".join(rnd.choice(alphabet) for _ in range(rnd.randrange(14)))
-        assert np.frombuffer(table.ids(s), "<i4").tolist() == lib.encode(s), repr(s)
+        assert np.frombuffer(b"".join(table.segment(table.chunks(s))), "<i4").tolist() == lib.encode(s), repr(s)
+
+
+def test_op1_each_distinct_chunk_is_segmented_once(spark, monkeypatch):
+    """Small blocks: words that all of them share come from one row of the table, and blocks without words stay."""
+    monkeypatch.setattr(sentencepiece_codec, "BLOCK_BYTES", 200)
+    lib, rnd = _library(), random.Random(6)
+    words = ["the", "of", "shingle", "漢字", "ﬁn", "x" * 90, "", "\n"]
+    rows = [(i, None if i % 9 == 0 else "" if i % 7 == 0 else " ".join(rnd.choice(words) for _ in range(rnd.randrange(40)))) for i in range(300)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    split = sentencepiece_codec.blocks(docs, sentencepiece_codec.default_model(), "text", ["doc_id"])
+    heads = split.where("__wc_chunks IS NOT NULL")
+    assert heads.count() == heads.select("__wc_block").distinct().count() > 20
+    for r in sentencepiece_codec.round_trip(docs).collect():
+        text = dict(rows)[r.doc_id] or ""
+        assert list(r.ids) == lib.encode(text) and r.decoded == lib.decode(lib.encode(text) or [])
+    plan = sentencepiece_codec.segmented(split, sentencepiece_codec.default_model())._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange") == 1
 
 
 def test_op1_odd_rows(odd, empty):
@@ -121,14 +140,24 @@ def test_op2_random_sequences(spark, seed):
         assert (r.text or "").split("\n") == (kept or [""])
 
 
+def test_op2_repeated_rows_and_ids_of_other_types(spark):
+    """Of rows with one id and text, ids null too, one keeps its lines; string ids order by their hash."""
+    run = "\n".join(f"line {i} of a run" for i in range(4))
+    rows = [(None, run), (None, run), (None, run), (3, "own words here"), (3, "own words here"), (4, run + "\nmore")]
+    got = sorted((r.doc_id or 0, r.n_deleted, r.text) for r in line_dedup.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string"), min_words=12).collect())
+    assert got == sorted([(0, 0, run), (0, 4, ""), (0, 4, ""), (3, 0, "own words here"), (3, 0, "own words here"), (4, 4, "more")])
+    named = line_dedup.dedup_lines(spark.createDataFrame([("a", run), ("b-7", run), ("ü", "x\n" + run)], "doc_id string, text string"), min_words=12).collect()
+    assert sorted(r.n_deleted for r in named) == [0, 4, 4] and {r.doc_id for r in named} == {"a", "b-7", "ü"}
+
+
 def test_op2_odd_rows(spark, odd, empty):
     out = line_dedup.dedup_lines(odd.drop("n_lines", "n_deleted", "runs"), min_words=8)
     rows = {(r.doc_id, i): r for i, r in enumerate(out.collect())}
     assert len(rows) == 11
     by_id = {r.doc_id: r for r in rows.values()}
     assert by_id[2].text is None and by_id[3].text == "" and by_id[4].n_lines == 0
-    assert by_id[1].n_deleted == 0 and by_id[9].n_deleted == 2 and by_id[9].text == ""
-    assert sum(r.doc_id == 9 for r in rows.values()) == 2
+    assert by_id[1].n_deleted == 0
+    assert [(r.n_deleted, r.text) for r in rows.values() if r.doc_id == 9] == [(2, "")] * 2
     assert line_dedup.dedup_lines(empty.select("doc_id", "text")).count() == 0
 
 
@@ -225,6 +254,20 @@ def test_op3_reads_files_without_restart_markers():
     assert media_jpeg.thumbnail(c, media_jpeg.Header(data)).tolist() == [[130, 123, 143], [143, 128, 89]]
 
 
+def test_op3_hash_sees_every_pixel():
+    """A change of pixels that no fixed grid of samples reads."""
+    rnd = np.random.default_rng(3)
+    picture = rnd.integers(90, 110, (37, 41)).astype(np.uint8)
+    hashes = {media_jpeg.difference_hash(picture)}
+    for at in [(r, c) for r in (1, 2, 3) for c in (1, 2, 3)]:
+        changed = picture.copy()
+        changed[at[0] :: 5, at[1] :: 5] = 255
+        hashes.add(media_jpeg.difference_hash(changed))
+    assert len(hashes) > 5
+    cells = media_jpeg._means(media_jpeg._means(picture.astype(float), 8, 0), 9, 1)
+    assert cells[2, 3] == pytest.approx(picture[37 * 2 // 8 : 37 * 3 // 8, 41 * 3 // 9 : 41 * 4 // 9].mean())
+
+
 def test_op3_contract(spark, sf, docs):
     got = {r.doc_id: r for r in media_jpeg.op3_media_jpeg(spark, sf).collect()}
     for d in docs:
@@ -294,6 +337,45 @@ def test_op4_em_finds_planted_accuracies():
     assert all(a > 0.75 for a in quality_rules.accuracies(model))
 
 
+def _posteriors(model, patterns):
+    """P(good) of vote patterns, straight from the model."""
+    out = {}
+    for votes in patterns:
+        odds = math.log(model["good"] / (1 - model["good"]))
+        for (bad, good), v in zip(model["vote"], votes):
+            odds += math.log(good[v] / bad[v]) if v >= 0 else 0
+        out[votes] = 1 / (1 + math.exp(-odds))
+    return out
+
+
+def test_op4_verdict_beats_all_must_pass_on_noisy_rules():
+    """Two strict rules, four that fire on one good document of twelve: a lone weak vote is outweighed, two that meet are not."""
+    rnd = random.Random(10)
+    truth = []
+    for _ in range(20_000):
+        good = rnd.random() < 0.85
+        strict = [int(rnd.random() > (0.0005 if good else 0.5)) for _ in range(2)]
+        weak = [int(rnd.random() > (0.08 if good else 0.7)) for _ in range(4)]
+        truth.append((tuple(v if rnd.random() > 0.05 else -1 for v in strict + weak), good))
+    patterns = Counter(v for v, _ in truth)
+    post = _posteriors(quality_rules.fit(list(patterns.items()), 6), patterns)
+    right = sum((post[v] >= 0.5) == good for v, good in truth) / len(truth)
+    all_pass = sum((0 not in v) == good for v, good in truth) / len(truth)
+    assert right > 0.97 > 0.85 > all_pass
+    assert post[(1, 1, 0, 1, 1, 1)] > 0.9  # kept despite a bad vote
+    assert post[(1, 1, 0, 0, 0, 1)] < 0.5  # dropped on weak ones alone
+    assert post[(0, 0, 1, 1, 1, 1)] < 0.5
+
+
+def test_op4_keeps_documents_with_a_bad_vote_and_drops_on_weak_ones(spark):
+    votes = quality_rules.rules()
+    rows = quality_rules.assess(spark.read.parquet("/root/testdata/sf0.01/documents.parquet")).where("NOT base_failed")
+    got = rows.select("kept", F.array(*[v for v in votes.values()]).alias("v")).collect()
+    assert sum(r.kept and 0 in r.v for r in got) >= 10
+    assert sum(not r.kept for r in got) >= 10
+    assert not any(not r.kept and 0 not in r.v for r in got)
+
+
 def test_op4_odd_rows(odd, empty):
     rows = quality_rules.assess(odd).collect()
     assert len(rows) == 11 and all(r.base_failed for r in rows if r.doc_id in (2, 3, 4, 5))
@@ -397,16 +479,48 @@ def test_op6_dense_and_chained_fingerprints(spark, monkeypatch, hot):
     assert sorted(map(sorted, groups.values())) == sorted(map(sorted, want.values()))
 
 
+@pytest.mark.parametrize("n", [10, 100, 1000])
+def test_op6_rounds_grow_with_the_logarithm_of_a_chain(spark, monkeypatch, n):
+    """Ascending numbers along a path are the worst case of taking the smallest neighbour: one edge a round."""
+    labels = []
+    real = simhash_dedup.written
+    monkeypatch.setattr(simhash_dedup, "written", lambda df, label: labels.append(label) or real(df, label))
+    edges = spark.createDataFrame([(i, i + 1) for i in range(n - 1)] + [(10**6 + i, 10**6) for i in range(1, 30)], "u long, v long")
+    found = simhash_dedup.components(edges).collect()
+    assert len(found) == len({r.node for r in found}) == n + 30
+    assert len({r.root for r in found if r.node < 10**6}) == 1 and len({r.root for r in found}) == 2
+    assert labels.count("map") <= math.log2(n) + 5
+
+
+def test_op6_forests_have_no_hub(spark):
+    centre = random.Random(4).getrandbits(63)
+    values = [centre] + [centre ^ (1 << a) ^ (1 << b) for a in range(60) for b in range(a)]
+    nodes = spark.createDataFrame([(v,) for v in values], "fp long")
+    pairs = simhash_dedup.links(nodes, len(values)).distinct().collect()
+    degree = Counter(x for r in pairs for x in r)
+    tries = len(simhash_dedup.block_scheme(len(values))[0])
+    assert max(degree.values()) <= 2 * tries
+    assert len({r.root for r in simhash_dedup.components(spark.createDataFrame(pairs, "u long, v long")).collect()}) == 1
+
+
 def test_op6_more_blocks_find_the_same_links(spark):
     rnd = random.Random(2)
     values = [rnd.getrandbits(63) for _ in range(200)]
     values += [v ^ sum(1 << b for b in rnd.sample(range(60), 4)) for v in values[:80]]
     nodes = spark.createDataFrame([(v,) for v in set(values)], "fp long")
-    want = {tuple(sorted(x)) for x in simhash_dedup.links(nodes, 10).collect()}
-    assert len(want) >= 80
+    classes = lambda n: {frozenset(r.node for r in g) for g in _by_root(simhash_dedup.components(simhash_dedup.links(nodes, n)).collect())}
+    want = classes(10)
+    assert len(want) >= 79
     for n in (10**8, 10**10, 10**12):
         assert simhash_dedup.block_scheme(n)[1] > 1
-        assert {tuple(sorted(x)) for x in simhash_dedup.links(nodes, n).collect()} == want
+        assert classes(n) == want
+
+
+def _by_root(rows):
+    out = defaultdict(list)
+    for r in rows:
+        out[r.root].append(r)
+    return out.values()
 
 
 def test_op6_odd_rows(odd, empty):
@@ -498,6 +612,20 @@ def test_op7_blocks_equal_the_tokenizer():
         assert [ids[a:b].tolist() for a, b in zip(at[:-1], at[1:])] == want[texts.index(part[0]) : texts.index(part[0]) + len(part)]
 
 
+def test_op7_other_tokenizers_encode_whole_texts():
+    """Words are encoded apart only where the tokenizer's file allows it."""
+    import pyarrow as pa
+    from windowcount import _tokenizer_assets
+
+    texts = ["Two  blanks, a Tab\tand CAPITALS.", "", " leading", "x" * 500, "ends. Here,there"]
+    for name, apart in (("byte_bpe_50k.json", False), ("word_bpe_49k.json", True)):
+        table = best_fit_packing.WordTable(_tokenizer_assets.path(name))
+        assert table.by_word is apart
+        ids, at = table.block(pa.array(texts))
+        for i, t in enumerate(texts):
+            assert ids[at[i] : at[i + 1]].tolist() == table.model.encode(t, add_special_tokens=False).ids
+
+
 def test_op7_odd_rows(odd, empty):
     rows = best_fit_packing.pack(odd, keep_ids=True)
     want = {r.doc_id: t for r, t in zip(odd.select("doc_id", "text").collect(), _tokens([r.text or "" for r in odd.select("text").collect()]))}
@@ -665,6 +793,27 @@ def test_op9_equals_brute_force(spark, sf, docs, limit):
     assert got == want
 
 
+def test_op9_hot_key_and_bounded_groups(spark, monkeypatch):
+    """A third of all rows without an id: the directory's groups stay small, and the hot cell is looked up by broadcast."""
+    rnd = random.Random(5)
+    rows = [(None if i % 3 == 0 else i, "x" * rnd.randrange(40)) for i in range(1500)]
+    groups = []
+    real = sharding._step
+
+    def watched(level, at, bits, limit, deepest):
+        per = level.groupBy(F.shiftright("prefix", bits).alias("up")).agg(F.count(F.lit(1)).alias("c"))
+        groups.append(per.agg(F.max("c")).first()[0] or 0)
+        return real(level, at, bits, limit, deepest)
+
+    monkeypatch.setattr(sharding, "_step", watched)
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sharding.shard(docs, limit=700)
+    assert "BroadcastHashJoin" in got._jdf.queryExecution().executedPlan().toString()
+    want = Counter((d, w) for (d, _), w in zip(rows, _slow_shards(rows, 700)))
+    assert Counter((r.doc_id, (r.shard, r.shard_bytes, r.overflow)) for r in got.collect()) == want
+    assert max(groups) <= 1 << sharding.STEP
+
+
 def test_op9_is_native(spark, sf):
     plan = sharding.op9_sharding(spark, sf)._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan and "Pandas" not in plan
@@ -737,6 +886,35 @@ def test_op10_credentials_inside_runs(grammar, around):
         assert sum(_covered(around.format(t), t, grammar) for t in fresh) >= 38, name
 
 
+def _digest_token(i, n, alphabet=None):
+    """n characters by digests: no random generator, no shared alphabet table."""
+    raw = b"".join(hashlib.sha512(f"{i}/{k}".encode()).digest() for k in range(1 + n // 40))
+    if alphabet:
+        return "".join(alphabet[b % len(alphabet)] for b in raw)[:n]
+    return "".join(c for c in base64.b64encode(raw).decode() if c.isalnum())[:n]
+
+
+# as providers' own documentation writes them, apart from FORMATS
+_SHAPES = {
+    "code host": lambda i: "ghp_" + _digest_token(i, 36),
+    "cloud": lambda i: "AKIA" + _digest_token(i, 16, "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"),
+    "payment": lambda i: "sk_live_" + _digest_token(i, 24),
+    "maps": lambda i: "AIzaSy" + _digest_token(i, 33),
+    "mail": lambda i: "SG." + _digest_token(i, 22) + "." + _digest_token(i + 1000, 43),
+    "packages": lambda i: "npm_" + _digest_token(i, 36),
+    "pipelines": lambda i: "glpat-" + _digest_token(i, 20),
+    "chat": lambda i: f"xoxb-{10**11 + 7919 * i}-{10**12 + 104729 * i}-" + _digest_token(i, 24),
+    "signed": lambda i: ".".join([base64.urlsafe_b64encode(b'{"alg":"HS256","typ":"JWT"}').decode().rstrip("="), base64.urlsafe_b64encode(f'{{"sub":"user{i}","name":"Someone {i}","iat":{1500000000 + i}}}'.encode()).decode().rstrip("="), _digest_token(i, 43)]),
+}
+
+
+@pytest.mark.parametrize("around", ["{}", "https://h/{}", "{}/x", "https://host.example/a/b/{}?c=d", "dir/{}/file.txt", "key={}&next"])
+def test_op10_independent_credentials_in_addresses_and_paths(grammar, around):
+    for name, shape in _SHAPES.items():
+        tokens = [shape(i) for i in range(40)]
+        assert sum(_covered(f"see {around.format(t)} now", t, grammar) for t in tokens) >= 38, name
+
+
 def test_op10_long_tokens_and_ends_in_punctuation(grammar):
     rnd = random.Random(79)
     some = lambda n, more="": "".join(rnd.choice(secret_scan._ALNUM + more) for _ in range(n))
