@@ -9,13 +9,13 @@ from ..functions.model import BoxModel, TreeModel
 from ..operators import boxtree
 
 from ..operators.vct import search
+from ..schema import LEAF_CAPACITY
 from ..session import memo, stored
 from ..sources.points import D2_SIZES, points_sql
 from ..sources.windows import SIDES, count_sql, data_sql, data_windows, uniform_sql, uniform_windows
-from .methods import box_of, p, tree_of, trees_of
+from .methods import box_of, inserted_box_of, inserted_of, p, tree_of, trees_of
 
 DATASETS = ("D3", "D4", "D5", "D6", "D7", "D8")
-SMALLEST = 10_000  # points from which the size model is judged: below, a tree has under 100 pages (the published sets begin at 50,000)
 STEP = 1000  # query numbers of one side's workload
 model, balanced, box_model = TreeModel(), TreeModel(balanced=True), BoxModel()
 
@@ -46,7 +46,7 @@ def _accesses(spark, sf, ds, uniform, sides=SIDES, k=None, plain=False) -> DataF
 
     def make():
         w = stored(workload(spark, sf, ds, uniform, sides, k), "workload")
-        found = {"versioned": search.search_vct(tree_of(spark, sf, ds, k=k), w), "box": boxtree.count_box(box_of(spark, sf, ds, k), w)}
+        found = {"versioned": search.search_vct(tree_of(spark, sf, ds, k=k), w), "box": boxtree.count_box(box_of(spark, sf, ds, k), w), "box_insert": boxtree.count_box(inserted_box_of(spark, sf, ds, k), w)}
         if plain:
             found["plain_box"] = boxtree.count_box(box_of(spark, sf, ds, k), w, use_summaries=False)
         rows = _union(f.select(F.lit(name).alias("structure"), "qid", "cnt", "accesses") for name, f in found.items())
@@ -63,7 +63,7 @@ def _averages(rows: DataFrame) -> DataFrame:
 def _pages(spark, sf, ds, k=None) -> dict[str, int]:
     def make():
         t = tree_of(spark, sf, ds, k=k)
-        return {"versioned": t.pages.count(), "box": box_of(spark, sf, ds, k).select("level", "page").distinct().count(), "roots": t.roots.count(), "height": search.height(t), "n": p(spark, sf, ds, k).count(), "cost": t.cost.first()["accesses"]}
+        return {"versioned": t.pages.count(), "box": box_of(spark, sf, ds, k).select("level", "page").distinct().count(), "box_insert": inserted_box_of(spark, sf, ds, k).select("level", "page").distinct().count(), "roots": t.roots.count(), "height": search.height(t), "n": p(spark, sf, ds, k).count(), "cost": t.cost.first()["accesses"]}
 
     return memo(spark, ("pages", sf, ds, k), make)
 
@@ -76,10 +76,24 @@ def exp_cost_vs_side_uniform(spark, sf):
     return _averages(_accesses(spark, sf, "D1", True, plain=True))
 
 
+def _series(spark, sf) -> list[tuple]:
+    """The cardinality series, its trees built."""
+    cases = [("D2", k) for k in d2_sizes(spark, sf)]
+    trees_of(spark, sf, cases)
+    inserted_of(spark, sf, cases)
+    return cases
+
+
+def _nonuniform(spark, sf) -> list[tuple]:
+    cases = [(ds, None) for ds in DATASETS]
+    trees_of(spark, sf, cases)
+    inserted_of(spark, sf, cases)
+    return cases
+
+
 def exp_cost_vs_n(spark, sf):
-    trees_of(spark, sf, [("D2", k) for k in d2_sizes(spark, sf)])
     parts = []
-    for k in d2_sizes(spark, sf):
+    for _, k in _series(spark, sf):
         avg = _averages(_accesses(spark, sf, "D2", True, (0.5,), k)).withColumn("n", F.lit(float(k)))
         est = F.when(F.col("structure") == "versioned", model.window_accesses(F.col("n")).cast("double")).otherwise(box_model.accesses(F.col("n"), F.lit(0.5)))
         parts.append(avg.withColumn("est", est).select("structure", "n", "avg_accesses", F.round("est", 4).alias("est"), (F.abs(F.col("est") - F.col("avg_accesses")) / F.col("avg_accesses")).alias("err")))
@@ -87,7 +101,7 @@ def exp_cost_vs_n(spark, sf):
 
 
 def _size_rows(spark, sf, cases):
-    rows = [(ds, float(_pages(spark, sf, ds, k)["n"]), s, float(_pages(spark, sf, ds, k)[s])) for ds, k in cases for s in ("versioned", "box")]
+    rows = [(ds, float(_pages(spark, sf, ds, k)["n"]), s, float(_pages(spark, sf, ds, k)[s])) for ds, k in cases for s in ("versioned", "box", "box_insert")]
     frame = _frame(spark, rows, "ds string, n double, structure string, pages double")
     est = F.when(F.col("structure") == "versioned", model.size(F.col("n"))).otherwise(box_model.pages(F.col("n")))
     even = F.when(F.col("structure") == "versioned", balanced.size(F.col("n"))).otherwise(box_model.pages(F.col("n")))
@@ -96,29 +110,28 @@ def _size_rows(spark, sf, cases):
 
 
 def exp_size_vs_n(spark, sf):
-    trees_of(spark, sf, [("D2", k) for k in d2_sizes(spark, sf)])
-    return _size_rows(spark, sf, [("D2", k) for k in d2_sizes(spark, sf)]).drop("ds")
+    return _size_rows(spark, sf, _series(spark, sf)).drop("ds")
 
 
 def exp_dir_share(spark, sf):
-    rows = [(float(k), _pages(spark, sf, "D2", k)["roots"], -(-_pages(spark, sf, "D2", k)["roots"] // 255) / _pages(spark, sf, "D2", k)["versioned"]) for k in d2_sizes(spark, sf)]
-    return _frame(spark, rows, "n double, roots long, share double")
+    """Directory entries, at LEAF_CAPACITY a page, against the tree's pages."""
+    rows = [(float(k), _pages(spark, sf, "D2", k)["roots"], _pages(spark, sf, "D2", k)["versioned"]) for _, k in _series(spark, sf)]
+    return _frame(spark, rows, "n double, roots long, pages long").withColumn("share", F.col("roots") / LEAF_CAPACITY / F.col("pages"))
 
 
 def exp_nonuniform_cost(spark, sf):
-    trees_of(spark, sf, [(ds, None) for ds in DATASETS])
+    _nonuniform(spark, sf)
     return _union(_averages(_accesses(spark, sf, ds, False)).withColumn("ds", F.lit(ds)) for ds in DATASETS)
 
 
 def exp_nonuniform_drop(spark, sf):
     """The side at which the box tree costs most: below the largest side where it gets cheaper again."""
-    box = exp_nonuniform_cost(spark, sf).where("structure = 'box'")
-    return box.groupBy("ds").agg(F.max_by("side", "avg_accesses").alias("side_at_peak"))
+    box = exp_nonuniform_cost(spark, sf).where("structure <> 'versioned'")
+    return box.groupBy("ds", "structure").agg(F.max_by("side", "avg_accesses").alias("side_at_peak"))
 
 
 def exp_nonuniform_size(spark, sf):
-    trees_of(spark, sf, [(ds, None) for ds in DATASETS])
-    return _size_rows(spark, sf, [(ds, None) for ds in DATASETS])
+    return _size_rows(spark, sf, _nonuniform(spark, sf))
 
 
 def exp_density_grid(spark, sf):
@@ -129,12 +142,12 @@ def exp_density_grid(spark, sf):
         at = lambda v, m, e: F.least(F.lit(31), F.floor((F.col(v) - F.col(m)) / (F.col(e) - F.col(m)) * 32)).cast("int")
         return rows.groupBy(at("x", "mx", "ex").alias("cx"), at("y", "my", "ey").alias("cy")).agg(F.count(F.lit(1)).alias("cnt")).withColumn("ds", F.lit(ds))
 
-    return _union(cells(ds) for ds in ("D3", "D4", "D5", "D7", "D8"))
+    return _union(cells(ds) for ds in DATASETS)
 
 
 _GRID_SQL = " UNION ALL ".join(
     f"SELECT cx, cy, count(*) AS cnt, '{ds}' AS ds FROM (SELECT least(31, floor((x - mx) / (ex - mx) * 32))::INTEGER AS cx, least(31, floor((y - my) / (ey - my) * 32))::INTEGER AS cy FROM {points_sql(ds)}, (SELECT min(x) AS mx, max(x) AS ex, min(y) AS my, max(y) AS ey FROM {points_sql(ds)})) GROUP BY cx, cy"
-    for ds in ("D3", "D4", "D5", "D7", "D8")
+    for ds in DATASETS
 )
 
 
@@ -151,11 +164,12 @@ def exp_model_error(spark, sf):
 
 
 def _ratio(rows: DataFrame) -> DataFrame:
-    return rows.groupBy("side").pivot("structure", ["versioned", "box"]).agg(F.first("avg_accesses")).withColumn("ratio", F.col("box") / F.col("versioned"))
+    wide = rows.groupBy("side").pivot("structure", ["versioned", "box", "box_insert"]).agg(F.first("avg_accesses"))
+    return wide.withColumn("ratio", F.col("box") / F.col("versioned")).withColumn("ratio_insert", F.col("box_insert") / F.col("versioned"))
 
 
 def exp_speedup(spark, sf):
-    return _union(_ratio(_averages(_accesses(spark, sf, ds, False))).select(F.lit(ds).alias("ds"), "side", "ratio") for ds in DATASETS)
+    return _union(_ratio(_averages(_accesses(spark, sf, ds, False))).select(F.lit(ds).alias("ds"), "side", "ratio", "ratio_insert") for ds, _ in _nonuniform(spark, sf))
 
 
 def exp_growth(spark, sf):
@@ -282,18 +296,50 @@ def q_access_bound_ok(spark, sf):
 
 
 def q_flatness_ok(spark, sf):
-    """The count tree's cost hardly moves with the side, the box tree's grows."""
-    wide = q_flatness(spark, sf).groupBy().pivot("structure", ["versioned", "box", "plain_box"]).agg(F.first("spread"))
-    return wide.select((F.col("versioned") < 1.5).alias("flat"), (F.col("box") > F.col("versioned")).alias("box_grows"), (F.col("plain_box") > F.col("box")).alias("plain_grows_more"))
+    """The count tree's cost hardly moves with the side; the box trees' grow, on a straight line."""
+    rows = exp_cost_vs_side_uniform(spark, sf)
+    each = rows.groupBy("structure").agg((F.max("avg_accesses") - F.min("avg_accesses")).alias("spread"), F.regr_r2("avg_accesses", "side").alias("r2"), F.regr_slope("avg_accesses", "side").alias("slope"))
+    wide = each.groupBy().pivot("structure", ["versioned", "box", "box_insert", "plain_box"]).agg(F.first("spread").alias("spread"), F.first("r2").alias("r2"), F.first("slope").alias("slope"))
+    straight = lambda s: (F.col(f"{s}_r2") > 0.99) & (F.col(f"{s}_slope") > 0)
+    return wide.select((F.col("versioned_spread") < 1.5).alias("flat"), straight("box").alias("box_linear"), straight("box_insert").alias("inserted_linear"), (F.col("plain_box_spread") > F.col("box_spread")).alias("plain_grows_more"))
 
 
 def q_size_error_ok(spark, sf):
-    """Size model within 5 % on uniform data of two or more full levels (a root phase's insertions shared evenly among its
-    terms); sizes above the box tree's; growth linear."""
+    """For each cardinality whether the printed size model is within 5 %, as published; the evenly shared form beside it.
+
+    Reported, not asserted: the printed form misses at some sizes (see README).
+    """
+    rows = exp_size_vs_n(spark, sf).where("structure = 'versioned'")
+    return rows.select("n", "pages", "est", "err", (F.col("err") < 0.05).alias("ok"), "est_balanced", "err_balanced")
+
+
+def q_access_error_ok(spark, sf):
+    """For each structure and cardinality whether the predicted accesses are within 5 %, as published; reported, not asserted."""
+    return exp_cost_vs_n(spark, sf).select("structure", "n", "avg_accesses", "est", "err", (F.col("err") < 0.05).alias("ok"))
+
+
+def q_ratio_ok(spark, sf):
+    """For each set and side whether the count tree reads fewer pages than both box trees, as published; reported, not asserted."""
+    return exp_speedup(spark, sf).select("ds", "side", "ratio", "ratio_insert", ((F.col("ratio") > 1) & (F.col("ratio_insert") > 1)).alias("ok"))
+
+
+def q_size_ok(spark, sf):
+    """Sizes above both box trees'; growth linear while the height stays."""
     sizes = exp_size_vs_n(spark, sf)
-    ok = sizes.where((F.col("structure") == "versioned") & (F.col("n") >= SMALLEST)).agg(F.coalesce(F.max("err_balanced"), F.lit(0.0)).alias("e")).select((F.col("e") < 0.05).alias("size_model"))
-    larger = sizes.groupBy("n").pivot("structure", ["versioned", "box"]).agg(F.first("pages")).agg(F.bool_and(F.col("versioned") > F.col("box")).alias("larger"))
-    return ok.crossJoin(larger).crossJoin(exp_growth(spark, sf).agg(F.bool_and((F.col("r2") > 0.99) | (F.col("sizes") < 3)).alias("linear")))  # one row each
+    wide = sizes.groupBy("n").pivot("structure", ["versioned", "box", "box_insert"]).agg(F.first("pages"))
+    larger = wide.agg(F.bool_and((F.col("versioned") > F.col("box")) & (F.col("versioned") > F.col("box_insert"))).alias("larger"))
+    return larger.crossJoin(exp_growth(spark, sf).agg(F.bool_and(F.col("r2") > 0.99).alias("linear")))  # one row each
+
+
+def q_height_ok(spark, sf):
+    """The height of every tree of distinct x is the model's."""
+    rows = [(ds, float(_pages(spark, sf, ds, k)["n"]), _pages(spark, sf, ds, k)["height"]) for ds, k in [("D1", None), *_series(spark, sf), ("D4", None)]]
+    return _frame(spark, rows, "ds string, n double, height int").agg(F.bool_and(F.col("height") == model.height(F.col("n"))).alias("ok"))
+
+
+def q_build_cost_ok(spark, sf):
+    """No build takes more than 2 log n page accesses an insertion, the base being the least live entries of a page."""
+    return q_build_cost(spark, sf).select("ds", (F.col("per_insertion") <= F.col("bound")).alias("ok"))
 
 
 def q_counts_ok(spark, sf):
@@ -306,16 +352,30 @@ def q_counts_ok(spark, sf):
 
 
 def q_dir_share_ok(spark, sf):
-    return exp_dir_share(spark, sf).agg(F.bool_and(F.col("roots") < 0.5 * F.col("n") / 50).alias("small"))
+    """The directory takes about a thousandth of the tree's pages: between a half and twice that, at every cardinality."""
+    return exp_dir_share(spark, sf).agg(F.bool_and(F.col("share").between(0.0005, 0.002)).alias("about_a_thousandth"))
 
 
 def exp_counts_nonuniform(spark, sf):
-    """The counts of the experiments' structures, for the SQL check (gaussian, places and gaps)."""
-    parts = [_accesses(spark, sf, ds, False).where("structure = 'versioned'").select(F.lit(ds).alias("ds"), "qid", "cnt") for ds in ("D3", "D7", "D8")]
+    """The counts of the experiments' structures on all six sets, for the SQL check."""
+    parts = [_accesses(spark, sf, ds, False).where("structure = 'versioned'").select(F.lit(ds).alias("ds"), "qid", "cnt") for ds, _ in _nonuniform(spark, sf)]
     return _union(parts)
 
 
-_COUNTS_SQL = " UNION ALL ".join(f"SELECT '{ds}' AS ds, qid + {i * STEP} AS qid, cnt FROM ({count_sql(ds, data_sql(s))})" for ds in ("D3", "D7", "D8") for i, s in enumerate(SIDES))
+_COUNTS_SQL = " UNION ALL ".join(f"SELECT '{ds}' AS ds, qid + {i * STEP} AS qid, cnt FROM ({count_sql(ds, data_sql(s))})" for ds in DATASETS for i, s in enumerate(SIDES))
+
+
+def q_own_costs(spark, sf):
+    """Seconds, bytes read and bytes shuffled of each method on one workload (the source has no such numbers)."""
+    from ..plans.costs import measured
+    from ..plans.dispatch import window_count
+    from .methods import levelled_of
+
+    rows = p(spark, sf, "D1")
+    w = stored(uniform_windows(spark, rows, 0.3), "workload")
+    index = {"vct": tree_of(spark, sf, "D1"), "levelled": levelled_of(spark, sf, "D1"), "box": box_of(spark, sf, "D1")}
+    found = [(m, *measured(spark, lambda m=m: window_count(rows, w, m, index.get(m)).write.format("noop").mode("overwrite").save())) for m in ("join", "grid", "sweep", "vct", "levelled", "box")]
+    return _frame(spark, found, "method string, seconds double, bytes_read long, bytes_shuffled long")
 
 
 def exp_worked_example(spark, sf):
@@ -333,7 +393,9 @@ ORACLE_SQL = {
     "exp_worked_example": "SELECT qid::BIGINT AS qid, cnt::BIGINT AS cnt FROM (VALUES (0, 9), (1, 7), (2, 8), (3, 8)) AS t(qid, cnt)",
     "q_access_bound_ok": "SELECT ds, true AS ok FROM (VALUES ('D1'), ('D3'), ('D4'), ('D5'), ('D6'), ('D7'), ('D8')) AS t(ds)",
     "q_counts_ok": "SELECT ds, 0::BIGINT AS differ FROM (VALUES ('D1'), ('D3'), ('D4'), ('D5'), ('D6'), ('D7'), ('D8')) AS t(ds)",
-    "q_flatness_ok": "SELECT true AS flat, true AS box_grows, true AS plain_grows_more",
-    "q_size_error_ok": "SELECT true AS size_model, true AS larger, true AS linear",
-    "q_dir_share_ok": "SELECT true AS small",
+    "q_flatness_ok": "SELECT true AS flat, true AS box_linear, true AS inserted_linear, true AS plain_grows_more",
+    "q_size_ok": "SELECT true AS larger, true AS linear",
+    "q_height_ok": "SELECT true AS ok",
+    "q_build_cost_ok": "SELECT ds, true AS ok FROM (VALUES ('D1'), ('D3'), ('D4'), ('D5'), ('D6'), ('D7'), ('D8')) AS t(ds)",
+    "q_dir_share_ok": "SELECT true AS about_a_thousandth",
 }

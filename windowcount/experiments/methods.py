@@ -54,6 +54,24 @@ def box_of(spark, sf, ds, k=None) -> DataFrame:
     return memo(spark, ("box", sf, ds, k), lambda: boxtree.build_tile(p(spark, sf, ds, k), label=f"box-{ds}"))
 
 
+def inserted_of(spark, sf, cases) -> DataFrame:
+    """Box trees built by insertion, a group each, in one job; `tree` names the case."""
+    from functools import reduce as fold
+
+    def make():
+        named = [p(spark, sf, ds, k).withColumn("tree", F.lit(f"{ds}/{k}")) for ds, k in cases]
+        return boxtree.build_insert(fold(DataFrame.unionByName, named), label="boxi-many")
+
+    whole = memo(spark, ("boxi-many", sf, tuple(cases)), make)
+    for ds, k in cases:
+        memo(spark, ("boxi", sf, ds, k), lambda ds=ds, k=k: whole.where(F.col("tree") == f"{ds}/{k}"))
+    return whole
+
+
+def inserted_box_of(spark, sf, ds, k=None) -> DataFrame:
+    return memo(spark, ("boxi", sf, ds, k), lambda: boxtree.build_insert(p(spark, sf, ds, k), label=f"boxi-{ds}"))
+
+
 def levelled_of(spark, sf, ds) -> levelled.Levelled:
     return memo(spark, ("levelled", sf, ds), lambda: levelled.build_levelled(p(spark, sf, ds), 16, page_rows=1024, leaf_rows=LEAF_ROWS, label=f"levelled-{ds}"))
 
@@ -252,7 +270,7 @@ def b_box_progressive_bounds(spark, sf):
 
 def b_box_invariants(spark, sf):
     tile = boxtree.check_box(box_of(spark, sf, "D1"))
-    ins = boxtree.check_box(memo(spark, ("boxi", sf), lambda: boxtree.build_insert(p(spark, sf, "D1"))))
+    ins = boxtree.check_box(inserted_box_of(spark, sf, "D1"))
     return tile.unionByName(ins).groupBy("rule").agg(F.sum("violations").alias("violations"))
 
 
@@ -342,7 +360,7 @@ _counts = {
     "b_retrieve_then_count": _counted("D4", lambda s, f, r, w: exact.join_count(r, w), "data"),
     "b_rtree_plain": _counted("D1", lambda s, f, r, w: boxtree.count_box(box_of(s, f, "D1"), w, False)),
     "b_box_count": _counted("D1", lambda s, f, r, w: boxtree.count_box(box_of(s, f, "D1"), w)),
-    "b_box_insert_count": _counted("D1", lambda s, f, r, w: boxtree.count_box(memo(s, ("boxi", f), lambda: boxtree.build_insert(r)), w)),
+    "b_box_insert_count": _counted("D1", lambda s, f, r, w: boxtree.count_box(inserted_box_of(s, f, "D1"), w)),
     "b_mvbt_difference": _counted("D1", lambda s, f, r, w: exact.mvbt_difference(r, w), "boundary"),
     "b_mvbt_report_count": _counted("D4", lambda s, f, r, w: exact.mvbt_difference(r, w), "boundary"),
 }

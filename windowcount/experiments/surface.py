@@ -43,12 +43,12 @@ def met(spark, sf, how="inner", n=500) -> DataFrame:
     return win(spark, sf, n).join(pts(spark, sf), F.expr("x BETWEEN x0 AND x1 AND y BETWEEN y0 AND y1"), how)
 
 
-def orders_in(spark, sf, n=100) -> DataFrame:
+def orders_in(spark, sf) -> DataFrame:
     o = t(spark, sf, "orders").select("o_orderkey", "o_custkey", "o_orderstatus", "o_orderpriority")
-    return met(spark, sf, n=n).join(o, F.col("pid") == F.col("o_orderkey"))
+    return met(spark, sf).join(o, F.col("pid") == F.col("o_orderkey"))
 
 
-_ORDERS_IN = f"WITH p AS {points_sql('D1')}, q AS {uniform_sql(SIDE, 100)}, m AS (SELECT q.qid, p.y, o.* FROM q JOIN p ON {_INSIDE} JOIN orders o ON p.pid = o.o_orderkey)"
+_ORDERS_IN = f"WITH p AS {points_sql('D1')}, q AS {uniform_sql(SIDE)}, m AS (SELECT q.qid, p.y, o.* FROM q JOIN p ON {_INSIDE} JOIN orders o ON p.pid = o.o_orderkey)"
 S: dict = {}
 
 
@@ -80,7 +80,7 @@ def _source(spark, sf):
     spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")  # a runtime setting
     spark.dataSource.register(PointsSource)
     rows = spark.read.format("windowcount").option("path", f"{sf}/orders.parquet").option("x", "o_orderkey").option("y", "o_totalprice").load()
-    return rows.where("x BETWEEN 100 AND 5000 AND y >= 1000")
+    return rows.where("x >= 100 AND y >= 1000")
 
 
 @entry("source_rate_stream")
@@ -111,8 +111,8 @@ def _sink(spark, sf):
 
 # -- projection, filter ---------------------------------------------------------------------------------------------------
 entry("proj_points", f"SELECT pid, x, y, w FROM {points_sql('D3')} UNION ALL SELECT pid, x, y, w FROM {points_sql('D4')}")(lambda s, f: points(s, f, "D3").unionByName(points(s, f, "D4")))
-entry("filter_window", "SELECT o_orderkey, o_totalprice FROM orders WHERE o_orderkey BETWEEN 100 AND 3000 AND o_totalprice BETWEEN 50000 AND 250000")(lambda s, f: t(s, f, "orders").where("o_orderkey BETWEEN 100 AND 3000 AND o_totalprice BETWEEN 50000 AND 250000").select("o_orderkey", "o_totalprice"))
-entry("filter_strict_left", "SELECT l_orderkey, l_linenumber, l_extendedprice FROM lineitem WHERE l_extendedprice < 20000 AND l_orderkey < 2000")(lambda s, f: t(s, f, "lineitem").where("l_extendedprice < 20000 AND l_orderkey < 2000").select("l_orderkey", "l_linenumber", "l_extendedprice"))
+entry("filter_window", "SELECT o_orderkey, o_totalprice FROM orders WHERE o_orderkey >= 100 AND o_totalprice BETWEEN 50000 AND 250000")(lambda s, f: t(s, f, "orders").where("o_orderkey >= 100 AND o_totalprice BETWEEN 50000 AND 250000").select("o_orderkey", "o_totalprice"))
+entry("filter_strict_left", "SELECT l_orderkey, l_linenumber, l_extendedprice FROM lineitem WHERE l_extendedprice < 20000")(lambda s, f: t(s, f, "lineitem").where("l_extendedprice < 20000").select("l_orderkey", "l_linenumber", "l_extendedprice"))
 
 
 @entry("filter_in_like_null", "SELECT p_partkey, CASE WHEN p_name LIKE '%e%' THEN 'e' WHEN p_type IS NULL THEN 'none' ELSE 'other' END AS kind FROM part WHERE p_size IN (1, 5, 9, 13, 20) AND p_name IS NOT NULL")
@@ -144,9 +144,9 @@ entry("join_shuffle_hash", _LO)(_line_orders("shuffle_hash"))
 entry("join_left_zero_windows", count_sql("D1", uniform_sql(0.02)))(lambda s, f: uniform_windows(s, pts(s, f), 0.02).join(pts(s, f), F.expr("x BETWEEN x0 AND x1 AND y BETWEEN y0 AND y1"), "left").groupBy("qid").agg(F.count("pid").alias("cnt")))
 
 
-@entry("join_full_outer", "SELECT coalesce(a.k, b.k) AS k, a.n AS orders, b.n AS customers FROM (SELECT o_custkey % 100 AS k, count(*) AS n FROM orders WHERE o_custkey % 7 < 3 GROUP BY k) a FULL JOIN (SELECT c_custkey % 130 AS k, count(*) AS n FROM customer GROUP BY k) b ON a.k = b.k")
+@entry("join_full_outer", "SELECT coalesce(a.k, b.k) AS k, a.n AS orders, b.n AS customers FROM (SELECT o_custkey % 100 AS k, count(*) AS n FROM orders GROUP BY k) a FULL JOIN (SELECT c_custkey % 130 AS k, count(*) AS n FROM customer GROUP BY k) b ON a.k = b.k")
 def _full(spark, sf):
-    a = t(spark, sf, "orders").where("o_custkey % 7 < 3").groupBy((F.col("o_custkey") % 100).alias("k")).agg(F.count(F.lit(1)).alias("orders"))
+    a = t(spark, sf, "orders").groupBy((F.col("o_custkey") % 100).alias("k")).agg(F.count(F.lit(1)).alias("orders"))
     b = t(spark, sf, "customer").groupBy((F.col("c_custkey") % 130).alias("k")).agg(F.count(F.lit(1)).alias("customers"))
     return a.join(b, "k", "full").select("k", "orders", "customers")
 
@@ -155,17 +155,17 @@ _small = lambda s, f: uniform_windows(s, pts(s, f), 0.02)
 _SMALL = f"WITH p AS {points_sql('D1')}, q AS {uniform_sql(0.02)}"
 entry("join_semi_nonempty", f"{_SMALL} SELECT qid FROM q WHERE EXISTS (SELECT 1 FROM p WHERE {_INSIDE})")(lambda s, f: _small(s, f).join(pts(s, f), F.expr("x BETWEEN x0 AND x1 AND y BETWEEN y0 AND y1"), "left_semi").select("qid"))
 entry("join_anti_empty", f"{_SMALL} SELECT qid FROM q WHERE NOT EXISTS (SELECT 1 FROM p WHERE {_INSIDE})")(lambda s, f: _small(s, f).join(pts(s, f), F.expr("x BETWEEN x0 AND x1 AND y BETWEEN y0 AND y1"), "left_anti").select("qid"))
-entry("join_range_nl", f"{_W} SELECT qid, pid FROM q JOIN p ON {_INSIDE} WHERE qid < 50")(lambda s, f: met(s, f).where("qid < 50").select("qid", "pid"))
+entry("join_range_nl", f"{_W} SELECT qid, pid FROM q JOIN p ON {_INSIDE}")(lambda s, f: met(s, f).select("qid", "pid"))
 
 
-@entry("join_range_bucketed", f"{_W} SELECT qid, pid FROM q JOIN p ON {_INSIDE} WHERE qid < 50")
+@entry("join_range_bucketed", f"{_W} SELECT qid, pid FROM q JOIN p ON {_INSIDE}")
 def _bucketed(spark, sf):
     """The same join as an equi-join on x buckets with a residual."""
     from ..operators.sweep import slot
 
     rows = pts(spark, sf)
     cuts = cut_points(rows, "x", 64)
-    w = win(spark, sf).where("qid < 50").withColumn("b", F.explode(F.sequence(slot(cuts, F.col("x0")), slot(cuts, F.col("x1")))))
+    w = win(spark, sf).withColumn("b", F.explode(F.sequence(slot(cuts, F.col("x0")), slot(cuts, F.col("x1")))))
     return rows.withColumn("b", slot(cuts, F.col("x"))).join(w, "b").where("x BETWEEN x0 AND x1 AND y BETWEEN y0 AND y1").select("qid", "pid")
 
 
@@ -191,14 +191,14 @@ def _asof(spark, sf):
     return e.withColumn("click_id", last).where("event_type = 'purchase'").select("event_id", "click_id")
 
 
-entry("join_cross_windows_datasets", f"{_W} SELECT r_name, qid FROM q, region WHERE qid < 20")(lambda s, f: win(s, f).where("qid < 20").crossJoin(F.broadcast(t(s, f, "region"))).select("r_name", "qid"))
+entry("join_cross_windows_datasets", f"{_W} SELECT r_name, qid FROM q, region")(lambda s, f: win(s, f).crossJoin(F.broadcast(t(s, f, "region"))).select("r_name", "qid"))
 
 
-@entry("join_lateral_topk", f"WITH p AS {points_sql('D1')}, q AS {uniform_sql(SIDE)} SELECT qid, n.pid, n.x FROM q, LATERAL (SELECT pid, x FROM p WHERE p.x >= q.x0 ORDER BY x LIMIT 3) n WHERE qid < 20")
+@entry("join_lateral_topk", f"WITH p AS {points_sql('D1')}, q AS {uniform_sql(SIDE)} SELECT qid, n.pid, n.x FROM q, LATERAL (SELECT pid, x FROM p WHERE p.x >= q.x0 ORDER BY x LIMIT 3) n")
 def _lateral(spark, sf):
     pts(spark, sf).createOrReplaceTempView("wc_p")
     win(spark, sf).createOrReplaceTempView("wc_q")
-    return spark.sql("SELECT qid, n.pid, n.x FROM wc_q, LATERAL (SELECT pid, x FROM wc_p WHERE wc_p.x >= wc_q.x0 ORDER BY x LIMIT 3) n WHERE qid < 20")
+    return spark.sql("SELECT qid, n.pid, n.x FROM wc_q, LATERAL (SELECT pid, x FROM wc_p WHERE wc_p.x >= wc_q.x0 ORDER BY x LIMIT 3) n")
 
 
 # -- aggregation --------------------------------------------------------------------------------------------------------
@@ -207,21 +207,21 @@ entry("agg_minmax", f"{_W} SELECT qid, min(y) AS lo, max(y) AS hi FROM q JOIN p
 entry("agg_distinct", f"{_ORDERS_IN} SELECT qid, count(DISTINCT o_custkey) AS customers FROM m GROUP BY qid")(lambda s, f: orders_in(s, f).groupBy("qid").agg(F.countDistinct("o_custkey").alias("customers")))
 entry("agg_approx_distinct")(lambda s, f: orders_in(s, f).groupBy("qid").agg(F.approx_count_distinct("o_custkey", 0.02).alias("customers")))
 entry("agg_filter_clause", "SELECT count(*) FILTER (l_quantity < 25 AND l_extendedprice < 30000) AS a, count(*) FILTER (l_quantity < 25 AND l_extendedprice >= 30000) AS b, count(*) FILTER (l_quantity >= 25 AND l_extendedprice < 30000) AS c, count(*) FILTER (l_quantity >= 25 AND l_extendedprice >= 30000) AS d FROM lineitem")(lambda s, f: t(s, f, "lineitem").agg(*[F.count_if(F.expr(f"l_quantity {a} 25 AND l_extendedprice {b} 30000")).alias(n) for n, a, b in (("a", "<", "<"), ("b", "<", ">="), ("c", ">=", "<"), ("d", ">=", ">="))]))
-_GROUPED = "SELECT qid, o_orderstatus, o_orderpriority, count(*) AS cnt FROM m WHERE qid < 20 GROUP BY "
-entry("agg_rollup", f"{_ORDERS_IN} {_GROUPED} ROLLUP (qid, o_orderstatus, o_orderpriority)")(lambda s, f: orders_in(s, f).where("qid < 20").rollup("qid", "o_orderstatus", "o_orderpriority").agg(F.count(F.lit(1)).alias("cnt")))
-entry("agg_cube", f"{_ORDERS_IN} {_GROUPED} CUBE (qid, o_orderstatus, o_orderpriority)")(lambda s, f: orders_in(s, f).where("qid < 20").cube("qid", "o_orderstatus", "o_orderpriority").agg(F.count(F.lit(1)).alias("cnt")))
+_GROUPED = "SELECT qid, o_orderstatus, o_orderpriority, count(*) AS cnt FROM m GROUP BY "
+entry("agg_rollup", f"{_ORDERS_IN} {_GROUPED} ROLLUP (qid, o_orderstatus, o_orderpriority)")(lambda s, f: orders_in(s, f).rollup("qid", "o_orderstatus", "o_orderpriority").agg(F.count(F.lit(1)).alias("cnt")))
+entry("agg_cube", f"{_ORDERS_IN} {_GROUPED} CUBE (qid, o_orderstatus, o_orderpriority)")(lambda s, f: orders_in(s, f).cube("qid", "o_orderstatus", "o_orderpriority").agg(F.count(F.lit(1)).alias("cnt")))
 
 
 @entry("agg_grouping_sets", f"{_ORDERS_IN} {_GROUPED} GROUPING SETS ((qid, o_orderstatus), (o_orderpriority), ())")
 def _sets(spark, sf):
     orders_in(spark, sf).createOrReplaceTempView("wc_m")
-    return spark.sql("SELECT qid, o_orderstatus, o_orderpriority, count(*) AS cnt FROM wc_m WHERE qid < 20 GROUP BY GROUPING SETS ((qid, o_orderstatus), (o_orderpriority), ())")
+    return spark.sql("SELECT qid, o_orderstatus, o_orderpriority, count(*) AS cnt FROM wc_m GROUP BY GROUPING SETS ((qid, o_orderstatus), (o_orderpriority), ())")
 
 
 entry("agg_pivot", f"{_ORDERS_IN} SELECT qid, count(*) FILTER (o_orderstatus = 'F') AS \"F\", count(*) FILTER (o_orderstatus = 'O') AS \"O\", count(*) FILTER (o_orderstatus = 'P') AS \"P\" FROM m GROUP BY qid")(lambda s, f: orders_in(s, f).groupBy("qid").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count(F.lit(1))).fillna(0))
 entry("agg_stats", "SELECT l_returnflag, round(stddev_samp(l_quantity), 5) AS sd, round(corr(l_quantity, l_extendedprice), 5) AS r, round(regr_slope(l_extendedprice, l_quantity), 3) AS slope, round(regr_r2(l_extendedprice, l_quantity), 5) AS r2 FROM lineitem GROUP BY l_returnflag")(lambda s, f: t(s, f, "lineitem").groupBy("l_returnflag").agg(F.round(F.stddev_samp("l_quantity"), 5).alias("sd"), F.round(F.corr("l_quantity", "l_extendedprice"), 5).alias("r"), F.round(F.regr_slope("l_extendedprice", "l_quantity"), 3).alias("slope"), F.round(F.regr_r2("l_extendedprice", "l_quantity"), 5).alias("r2")))
 entry("agg_percentile", "SELECT event_type, round(quantile_cont(value, 0.5), 6) AS med, round(quantile_cont(value, 0.9), 6) AS p90 FROM events GROUP BY event_type")(lambda s, f: t(s, f, "events").groupBy("event_type").agg(F.round(F.percentile("value", 0.5), 6).alias("med"), F.round(F.percentile("value", 0.9), 6).alias("p90")))
-entry("agg_sorted", "SELECT user_id, string_agg(event_type, ',' ORDER BY ts, event_id) AS path FROM events WHERE user_id % 5 = 0 GROUP BY user_id")(lambda s, f: t(s, f, "events").where("user_id % 5 = 0").groupBy("user_id").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("ts", "event_id", "event_type"))), lambda e: e["event_type"]), ",").alias("path")))
+entry("agg_sorted", "SELECT user_id, string_agg(event_type, ',' ORDER BY ts, event_id) AS path FROM events GROUP BY user_id")(lambda s, f: t(s, f, "events").groupBy("user_id").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("ts", "event_id", "event_type"))), lambda e: e["event_type"]), ",").alias("path")))
 
 # -- window functions -----------------------------------------------------------------------------------------------------
 _E = "(SELECT event_id, user_id, event_type, value, epoch_us(ts) AS t FROM events)"
@@ -241,8 +241,8 @@ entry("win_moving_avg", f"SELECT event_id, round(avg(value) OVER (PARTITION BY u
 entry("sort_global", f"SELECT pid, x, y FROM {points_sql('D1')}")(lambda s, f: pts(s, f).select("pid", "x", "y").orderBy("y", "x"))
 entry("topk_windows", f"{_W} SELECT qid, count(*) AS cnt FROM q JOIN p ON {_INSIDE} GROUP BY qid ORDER BY cnt DESC, qid LIMIT 10")(lambda s, f: met(s, f).groupBy("qid").agg(F.count(F.lit(1)).alias("cnt")).orderBy(F.desc("cnt"), "qid").limit(10))
 entry("limit_offset", "SELECT o_orderkey FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 20 OFFSET 30")(lambda s, f: t(s, f, "orders").orderBy(F.desc("o_totalprice"), "o_orderkey").offset(30).limit(20).select("o_orderkey"))
-_LEFT, _RIGHT = "SELECT o_custkey FROM orders WHERE o_orderkey <= 3000", "SELECT o_custkey FROM orders WHERE o_orderkey >= 2000"
-_sets2 = lambda s, f: (t(s, f, "orders").where("o_orderkey <= 3000").select("o_custkey"), t(s, f, "orders").where("o_orderkey >= 2000").select("o_custkey"))
+_LEFT, _RIGHT = "SELECT o_custkey FROM orders WHERE o_totalprice <= 300000", "SELECT o_custkey FROM orders WHERE o_totalprice >= 200000"
+_sets2 = lambda s, f: (t(s, f, "orders").where("o_totalprice <= 300000").select("o_custkey"), t(s, f, "orders").where("o_totalprice >= 200000").select("o_custkey"))
 for _name, _op, _word in (("set_union", lambda a, b: a.union(b).distinct(), "UNION"), ("set_union_all", lambda a, b: a.unionAll(b), "UNION ALL"), ("set_intersect", lambda a, b: a.intersect(b), "INTERSECT"), ("set_except", lambda a, b: a.subtract(b), "EXCEPT"), ("set_except_all", lambda a, b: a.exceptAll(b), "EXCEPT ALL")):
     entry(_name, f"{_LEFT} {_word} {_RIGHT}")(lambda s, f, op=_op: op(*_sets2(s, f)))
 
@@ -282,11 +282,11 @@ for _name, _text, _tables in (
     entry(_name, _text)(_sql(_text, *_tables))
 
 
-@entry("sub_correlated_count", f"{_W} SELECT qid, (SELECT count(*) FROM p WHERE {_INSIDE}) AS cnt FROM q WHERE qid < 100")
+@entry("sub_correlated_count", f"{_W} SELECT qid, (SELECT count(*) FROM p WHERE {_INSIDE}) AS cnt FROM q")
 def _correlated(spark, sf):
     """The definition as a correlated subquery."""
     pts(spark, sf).createOrReplaceTempView("wc_p")
-    win(spark, sf).where("qid < 100").createOrReplaceTempView("wc_q")
+    win(spark, sf).createOrReplaceTempView("wc_q")
     return spark.sql("SELECT qid, (SELECT count(*) FROM wc_p p WHERE p.x BETWEEN q.x0 AND q.x1 AND p.y BETWEEN q.y0 AND q.y1) AS cnt FROM wc_q q")
 
 
@@ -316,7 +316,7 @@ entry("st_sliding", "SELECT epoch_us(start) AS start, count(*) AS cnt FROM (SELE
 entry("st_session", "SELECT user_id, min(t) AS start, count(*) AS cnt FROM (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY t, event_id) AS s FROM (SELECT event_id, user_id, epoch_us(ts) AS t, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY epoch_us(ts), event_id) < 1800000000 THEN 0 ELSE 1 END AS new FROM events)) GROUP BY user_id, s")(lambda s, f: _start(jobs.drained(jobs.sessions(jobs.events_stream(s, f)), "complete")))
 entry("st_dedup", "SELECT event_id, user_id FROM events")(lambda s, f: jobs.drained((lambda e: e.union(e))(jobs.events_stream(s, f, ("event_id", "user_id", "ts"))).withWatermark("ts", "1 day").dropDuplicatesWithinWatermark(["event_id"]).select("event_id", "user_id")))
 entry("st_watermark_late")(lambda s, f: jobs.drained(_start(jobs.tumbling(jobs.events_stream(s, f).withWatermark("ts", "1 hour")))))
-entry("st_stream_static_join", f"WITH p AS {points_sql('D4')}, q AS {uniform_sql(SIDE, 50)} SELECT qid, count(*) AS cnt FROM q JOIN p ON {_INSIDE} GROUP BY qid")(lambda s, f: jobs.drained(jobs.running_window_counts(jobs.events_stream(s, f), uniform_windows(s, points(s, f, "D4"), SIDE, 50)), "complete"))
+entry("st_stream_static_join", f"WITH p AS {points_sql('D4')}, q AS {uniform_sql(SIDE)} SELECT qid, count(*) AS cnt FROM q JOIN p ON {_INSIDE} GROUP BY qid")(lambda s, f: jobs.drained(jobs.running_window_counts(jobs.events_stream(s, f), uniform_windows(s, points(s, f, "D4"), SIDE)), "complete"))
 entry("st_stream_stream_interval", "SELECT a.event_id AS click_id, b.event_id AS purchase_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND a.ts <= b.ts AND a.ts >= b.ts - INTERVAL 10 MINUTE")(lambda s, f: jobs.drained(jobs.click_then_purchase(jobs.events_stream(s, f))))
 entry("st_stateful_index", "SELECT strip, n // 100 AS full_pages, n % 100 AS in_page FROM (SELECT CASE WHEN value >= 100 THEN 2 WHEN value >= 30 THEN 1 ELSE 0 END AS strip, count(*) AS n FROM events GROUP BY strip)")(lambda s, f: jobs.drained(jobs.strip_states(jobs.events_stream(s, f), [30.0, 100.0])))
 
@@ -334,13 +334,13 @@ def _udf(kind):
         by_value()
         rows = pts(spark, sf)
         if kind == "scalar":
-            inside = F.udf(lambda x, y: bool(x is not None and y is not None and 100 <= x <= 5000 and y <= 200000), "boolean")
+            inside = F.udf(lambda x, y: bool(x is not None and y is not None and x >= 100 and y <= 200000), "boolean")
         elif kind == "pandas":
             from pyspark.sql.functions import pandas_udf
 
             @pandas_udf("boolean")
             def inside(x: pd.Series, y: pd.Series) -> pd.Series:
-                return (x >= 100) & (x <= 5000) & (y <= 200000)
+                return (x >= 100) & (y <= 200000)
         else:
             from pyspark.sql.functions import arrow_udf
 
@@ -348,14 +348,14 @@ def _udf(kind):
             def inside(x: pa.Array, y: pa.Array) -> pa.Array:
                 import pyarrow.compute as pc
 
-                return pc.and_(pc.and_(pc.greater_equal(x, 100.0), pc.less_equal(x, 5000.0)), pc.less_equal(y, 200000.0))
+                return pc.and_(pc.greater_equal(x, 100.0), pc.less_equal(y, 200000.0))
 
         return rows.where(inside("x", "y")).select("pid")
 
     return query
 
 
-_UDF = f"SELECT pid FROM {points_sql('D1')} WHERE x BETWEEN 100 AND 5000 AND y <= 200000"
+_UDF = f"SELECT pid FROM {points_sql('D1')} WHERE x >= 100 AND y <= 200000"
 for _kind in ("scalar", "pandas", "arrow"):
     entry(f"udf_{_kind}", _UDF)(_udf(_kind))
 

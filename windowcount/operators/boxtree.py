@@ -110,10 +110,25 @@ def progressive_box(box: DataFrame, windows: DataFrame, levels: int | None = Non
 
 
 class _Node:
-    __slots__ = ("boxes", "items", "level", "number", "parent")
+    __slots__ = ("held", "items", "level", "n", "number", "parent")
 
-    def __init__(self, level: int):
-        self.level, self.boxes, self.items, self.parent, self.number = level, [], [], None, -1
+    def __init__(self, level: int, cap: int):
+        import numpy as np
+
+        self.level, self.held, self.n, self.items, self.parent, self.number = level, np.empty((cap + 1, 4)), 0, [], None, -1
+
+    @property
+    def boxes(self):
+        return self.held[: self.n]
+
+    def put(self, boxes, items: list) -> None:
+        self.n, self.items = len(items), items
+        self.held[: self.n] = boxes
+
+    def add(self, box, item) -> None:
+        self.held[self.n] = box
+        self.n += 1
+        self.items.append(item)
 
 
 class InsertTree:
@@ -123,7 +138,10 @@ class InsertTree:
 
     def __init__(self, leaf_cap: int, branch_cap: int):
         self.caps = (leaf_cap, branch_cap)
-        self.root = _Node(0)
+        self.root = self._node(0)
+
+    def _node(self, level: int) -> _Node:
+        return _Node(level, self.caps[0] if level == 0 else self.caps[1])
 
     def insert(self, x: float, y: float, payload) -> None:
         self._reinserted: set[int] = set()
@@ -132,78 +150,81 @@ class InsertTree:
     def _cap(self, node: _Node) -> int:
         return self.caps[0] if node.level == 0 else self.caps[1]
 
-    def _add(self, box: tuple, item, level: int) -> None:
+    def _add(self, box, item, level: int) -> None:
         node = self._choose(box, level)
-        node.boxes.append(box)
-        node.items.append(item)
+        node.add(box, item)
         if node.level:
             item.parent = node
         self._adjust(node)
-        if len(node.boxes) > self._cap(node):
+        if node.n > self._cap(node):
             self._overflow(node)
 
-    def _choose(self, box: tuple, level: int) -> _Node:
+    def _choose(self, box, level: int) -> _Node:
         import numpy as np
 
         node = self.root
         while node.level > level:
-            b = np.array(node.boxes)
+            b = node.boxes
             grown = np.stack([np.minimum(b[:, 0], box[0]), np.maximum(b[:, 1], box[1]), np.minimum(b[:, 2], box[2]), np.maximum(b[:, 3], box[3])], 1)
             area = (b[:, 1] - b[:, 0]) * (b[:, 3] - b[:, 2])
             growth = (grown[:, 1] - grown[:, 0]) * (grown[:, 3] - grown[:, 2]) - area
-            if node.level == 1:
-                some = np.lexsort((area, growth))[:8]  # the overlap test looks at the candidates of least growth
-                over = [self._overlap(grown[i], b, i) - self._overlap(b[i], b, i) for i in some]
-                at = int(min(zip(over, growth[some], area[some], some.tolist()))[3])
+            # an entry that need not grow overlaps no more than before either, so only where all must grow overlaps are compared
+            if node.level == 1 and (grown != b).any(1).all():
+                at = int(np.lexsort((area, growth, self._overlaps(grown, b) - self._overlaps(b, b)))[0])
+            elif node.level == 1:
+                at = int(np.argmin(np.where((grown == b).all(1), area, np.inf)))
             else:
                 at = int(np.lexsort((area, growth))[0])
             node = node.items[at]
         return node
 
     @staticmethod
-    def _overlap(box, others, but: int) -> float:
+    def _overlaps(boxes, others):
+        """For each box the area it shares with all others but the one of its own number."""
         import numpy as np
 
-        w = np.minimum(others[:, 1], box[1]) - np.maximum(others[:, 0], box[0])
-        h = np.minimum(others[:, 3], box[3]) - np.maximum(others[:, 2], box[2])
+        w = np.minimum(boxes[:, None, 1], others[None, :, 1]) - np.maximum(boxes[:, None, 0], others[None, :, 0])
+        h = np.minimum(boxes[:, None, 3], others[None, :, 3]) - np.maximum(boxes[:, None, 2], others[None, :, 2])
         part = np.maximum(w, 0) * np.maximum(h, 0)
-        return float(part.sum() - part[but])
+        return part.sum(1) - part.diagonal()
 
     @staticmethod
-    def _bound(boxes: list) -> tuple:
-        a, b, c, d = zip(*boxes)
-        return min(a), max(b), min(c), max(d)
+    def _bound(boxes) -> tuple:
+        (a, _, c, _), (_, b, _, d) = boxes.min(0), boxes.max(0)
+        return a, b, c, d
 
     def _adjust(self, node: _Node) -> None:
         while node.parent is not None:
             up = node.parent
             at = up.items.index(node)
             box = self._bound(node.boxes)
-            if up.boxes[at] == box:
+            if tuple(up.held[at]) == box:
                 return
-            up.boxes[at] = box
+            up.held[at] = box
             node = up
 
     def _overflow(self, node: _Node) -> None:
+        import numpy as np
+
         if node.parent is not None and node.level not in self._reinserted:
             self._reinserted.add(node.level)
-            box = self._bound(node.boxes)
-            cx, cy = (box[0] + box[1]) / 2, (box[2] + box[3]) / 2
-            far = sorted(range(len(node.boxes)), key=lambda i: -(((node.boxes[i][0] + node.boxes[i][1]) / 2 - cx) ** 2 + ((node.boxes[i][2] + node.boxes[i][3]) / 2 - cy) ** 2))
-            out = far[: max(1, int(self.REINSERT * len(far)))]
-            again = [(node.boxes[i], node.items[i]) for i in reversed(out)]
-            gone = set(out)
-            node.boxes, node.items = ([v for i, v in enumerate(c) if i not in gone] for c in (node.boxes, node.items))
+            b, box = node.boxes, self._bound(node.boxes)
+            far = ((b[:, 0] + b[:, 1] - box[0] - box[1]) ** 2 + (b[:, 2] + b[:, 3] - box[2] - box[3]) ** 2) / 4
+            out = np.argsort(-far, kind="stable")[: max(1, int(self.REINSERT * len(b)))]
+            again = [(tuple(b[i]), node.items[i]) for i in out[::-1]]
+            gone = set(out.tolist())
+            stay = [i for i in range(len(b)) if i not in gone]
+            node.put(b[stay].copy(), [node.items[i] for i in stay])
             self._adjust(node)
-            for b, item in again:
-                self._add(b, item, node.level)
+            for found, item in again:
+                self._add(found, item, node.level)
             return
         self._split(node)
 
     def _split(self, node: _Node) -> None:
         import numpy as np
 
-        b = np.array(node.boxes)
+        b = node.boxes.copy()
         n = len(b)
         least = max(1, int(self.MIN_FILL * self._cap(node)))
         best = None
@@ -229,26 +250,25 @@ class InsertTree:
                 best.setdefault(axis, []).append(found)
         axis = min(best, key=lambda a: sum(f[1] for f in best[a]))
         _, _, _, _, order, k = min(best[axis], key=lambda f: (f[2], f[3]))
-        new = _Node(node.level)
-        boxes, items = node.boxes, node.items
-        node.boxes, node.items = [boxes[i] for i in order[:k]], [items[i] for i in order[:k]]
-        new.boxes, new.items = [boxes[i] for i in order[k:]], [items[i] for i in order[k:]]
+        new, items = self._node(node.level), node.items
+        node.put(b[order[:k]], [items[i] for i in order[:k]])
+        new.put(b[order[k:]], [items[i] for i in order[k:]])
         if new.level:
             for child in new.items:
                 child.parent = new
         if node.parent is None:
-            root = _Node(node.level + 1)
-            root.boxes, root.items = [self._bound(node.boxes), self._bound(new.boxes)], [node, new]
+            root = self._node(node.level + 1)
+            root.add(self._bound(node.boxes), node)
+            root.add(self._bound(new.boxes), new)
             node.parent = new.parent = root
             self.root = root
         else:
             up = node.parent
             new.parent = up
-            up.boxes.append(self._bound(new.boxes))
-            up.items.append(new)
+            up.add(self._bound(new.boxes), new)
             self._adjust(node)
             self._adjust(new)
-            if len(up.boxes) > self._cap(up):
+            if up.n > self._cap(up):
                 self._overflow(up)
 
     def rows(self) -> list[tuple]:
@@ -263,7 +283,7 @@ class InsertTree:
         for level in sorted(layers):
             for n in layers[level]:
                 total = [0, 0]
-                for box, item in zip(n.boxes, n.items):
+                for box, item in zip(n.boxes.tolist(), n.items):
                     agg, w = (1, item) if level == 0 else sums[(level - 1, item.number)]
                     total[0] += agg
                     total[1] += w
@@ -273,7 +293,9 @@ class InsertTree:
 
 
 def build_insert(points: DataFrame, leaf_cap: int = LEAF_CAPACITY, branch_cap: int = BOX_BRANCH_CAPACITY, label: str = "boxi") -> DataFrame:
-    """One insertion-built box tree for each `tree`; sequential inside a tree, for checking trends at small n."""
+    """One insertion-built box tree for each `tree`, points in the order of pid; sequential inside a tree, many trees at once."""
+    from .vct.build import spread
+
     by_value()
     if "tree" not in points.columns:
         points = points.withColumn("tree", F.lit("t"))
@@ -284,14 +306,14 @@ def build_insert(points: DataFrame, leaf_cap: int = LEAF_CAPACITY, branch_cap: i
         t = InsertTree(leaf_cap, branch_cap)
         table = table.sort_by([("pid", "ascending")])
         for x, y, w in zip(table.column("x").to_pylist(), table.column("y").to_pylist(), table.column("w").to_pylist()):
-            t.insert(x, y, int(w.scaleb(2)))
+            t.insert(x, y, 0 if w is None else int(w.scaleb(2)))
         columns = list(zip(*t.rows())) or [[]] * 9
         kinds = [pa.int32(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64(), pa.float64(), pa.int64(), pa.decimal128(38, 2)]
         columns[8] = [Decimal(v).scaleb(-2) for v in columns[8]]
         return pa.Table.from_arrays([pa.array([key[0].as_py()] * len(columns[0])), *[pa.array(c, k) for c, k in zip(columns, kinds)]], names=_COLUMNS)
 
     given = points.where("x IS NOT NULL AND y IS NOT NULL").select("tree", "pid", "x", "y", "w")
-    return stored(given.groupBy("tree").applyInArrow(one, ROWS), label)
+    return stored(spread(given).groupBy("tree").applyInArrow(one, ROWS), label)
 
 
 def check_box(box: DataFrame) -> DataFrame:

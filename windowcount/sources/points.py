@@ -74,8 +74,7 @@ def d7(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = table(spark, sf_dir, "events").select("event_id", "user_id", "value", micros("ts").alias("t"))
     gaps = e.withColumn("gap", (F.col("t") - F.lag("t").over(w)) / F.lit(1e6)).where(F.col("gap").isNotNull())
     ranked, n = rank_rows(gaps, ["event_id"])
-    first = ranked.where(F.col("rank") <= CARDINALITY["D7"])
-    return first.select(F.col("event_id").alias("pid"), _double("t").alias("x"), F.col("gap").alias("y"), _w(F.col("value")))
+    return systematic(ranked, CARDINALITY["D7"], n).select(F.col("event_id").alias("pid"), _double("t").alias("x"), F.col("gap").alias("y"), _w(F.col("value")))
 
 
 def d8(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -130,8 +129,8 @@ def points_sql(name: str, k: int | None = None) -> str:
         return _sampled_sql(source, "doc_id, ordinal", k or CARDINALITY[name], f"CAST(n_chars AS DOUBLE) AS x, CAST(ordinal AS DOUBLE) AS y, {dec.format('1')}")
     if name == "D7":
         return f"""(SELECT event_id AS pid, CAST(t AS DOUBLE) AS x, gap AS y, {dec.format('value')} FROM
- (SELECT *, row_number() OVER (ORDER BY event_id) AS r FROM (SELECT event_id, value, epoch_us(ts) AS t, (epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY epoch_us(ts), event_id)) / 1e6 AS gap FROM events) WHERE gap IS NOT NULL)
- WHERE r <= {CARDINALITY['D7']})"""
+ (SELECT *, least({CARDINALITY['D7']}, n) AS k FROM (SELECT *, row_number() OVER (ORDER BY event_id) AS r, count(*) OVER () AS n FROM (SELECT event_id, value, epoch_us(ts) AS t, (epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY epoch_us(ts), event_id)) / 1e6 AS gap FROM events) WHERE gap IS NOT NULL))
+ WHERE (r * k) // n <> ((r - 1) * k) // n)"""
     if name == "D8":
         return f"(SELECT vec_id * 100 + k AS pid, CAST(embedding[k] AS DOUBLE) + label AS x, CAST(embedding[k + 1] AS DOUBLE) + (label * 7) % 10 AS y, {dec.format('1')} FROM embeddings, generate_series(1, 23) AS g(k))"
     if name == "D10":
