@@ -84,13 +84,18 @@ def _series(spark, sf) -> list[tuple]:
     return cases
 
 
-def _nonuniform(spark, sf) -> list[tuple]:
-    cases = [(ds, None) for ds in DATASETS]
+def _all_sets(spark, sf) -> list[tuple]:
+    """The uniform and the six other sets, their trees built side by side."""
+    cases = [(ds, None) for ds in ("D1", *DATASETS)]
     trees_of(spark, sf, cases)
     inserted_of(spark, sf, cases)
     return cases
 
 
+def _nonuniform(spark, sf) -> list[tuple]:
+    return _all_sets(spark, sf)[1:]
+
+
 def exp_cost_vs_n(spark, sf):
     parts = []
     for _, k in _series(spark, sf):
@@ -152,7 +157,7 @@ _GRID_SQL = " UNION ALL ".join(
 
 
 def exp_height_check(spark, sf):
-    rows = [(ds, float(_pages(spark, sf, ds)["n"]), _pages(spark, sf, ds)["height"]) for ds in ("D1", *DATASETS)]
+    rows = [(ds, float(_pages(spark, sf, ds)["n"]), _pages(spark, sf, ds)["height"]) for ds, _ in _all_sets(spark, sf)]
     return _frame(spark, rows, "ds string, n double, height int").withColumn("height_est", model.height(F.col("n")))
 
 
@@ -235,7 +240,7 @@ def q_dir_share(spark, sf):
 
 
 def q_size_error(spark, sf):
-    return _size_rows(spark, sf, [("D1", None), *[(ds, None) for ds in DATASETS]]).select("ds", "structure", "err", "err_balanced")
+    return _size_rows(spark, sf, _all_sets(spark, sf)).select("ds", "structure", "err", "err_balanced")
 
 
 def q_access_error(spark, sf):
@@ -267,7 +272,7 @@ def q_ratio(spark, sf):
 
 
 def q_build_cost(spark, sf):
-    rows = [(ds, _pages(spark, sf, ds)["n"], _pages(spark, sf, ds)["cost"]) for ds in ("D1", *DATASETS)]
+    rows = [(ds, _pages(spark, sf, ds)["n"], _pages(spark, sf, ds)["cost"]) for ds, _ in _all_sets(spark, sf)]
     return _frame(spark, rows, "ds string, n long, accesses long").withColumn("per_insertion", F.col("accesses") / F.col("n")).withColumn("bound", 2 * F.log(F.col("n").cast("double")) / F.log(F.lit(102.0)))
 
 
@@ -280,7 +285,7 @@ def q_flatness(spark, sf):
 
 
 def q_space_ratio(spark, sf):
-    rows = [(ds, _pages(spark, sf, ds)["versioned"] / _pages(spark, sf, ds)["box"]) for ds in ("D1", *DATASETS)]
+    rows = [(ds, _pages(spark, sf, ds)["versioned"] / _pages(spark, sf, ds)["box"]) for ds, _ in _all_sets(spark, sf)]
     return _frame(spark, rows, "ds string, ratio double")
 
 
@@ -288,7 +293,7 @@ def q_space_ratio(spark, sf):
 def q_access_bound_ok(spark, sf):
     """No workload of any data set reads more than four times the height less two."""
     parts = []
-    for ds in ("D1", *DATASETS):
+    for ds, _ in _all_sets(spark, sf):
         h = _pages(spark, sf, ds)["height"]
         rows = _accesses(spark, sf, ds, ds == "D1", plain=ds == "D1").where("structure = 'versioned'")
         parts.append(rows.agg(F.max("accesses").alias("m")).select(F.lit(ds).alias("ds"), (F.col("m") <= 4 * h - 2).alias("ok")))
@@ -345,7 +350,7 @@ def q_build_cost_ok(spark, sf):
 def q_counts_ok(spark, sf):
     """In every experiment all structures return the same counts: differences by data set."""
     parts = []
-    for ds in ("D1", *DATASETS):
+    for ds, _ in _all_sets(spark, sf):
         rows = _accesses(spark, sf, ds, ds == "D1", plain=ds == "D1")
         parts.append(rows.groupBy("qid").agg(F.count_distinct("cnt").alias("c")).agg(F.count_if(F.col("c") > 1).alias("differ")).select(F.lit(ds).alias("ds"), "differ"))
     return _union(parts)
