@@ -155,7 +155,7 @@ class InsertTree:
         node.add(box, item)
         if node.level:
             item.parent = node
-        self._adjust(node)
+        self._extend(node, box)
         if node.n > self._cap(node):
             self._overflow(node)
 
@@ -163,18 +163,18 @@ class InsertTree:
         import numpy as np
 
         node = self.root
+        x0, x1, y0, y1 = box
         while node.level > level:
             b = node.boxes
-            grown = np.stack([np.minimum(b[:, 0], box[0]), np.maximum(b[:, 1], box[1]), np.minimum(b[:, 2], box[2]), np.maximum(b[:, 3], box[3])], 1)
             area = (b[:, 1] - b[:, 0]) * (b[:, 3] - b[:, 2])
-            growth = (grown[:, 1] - grown[:, 0]) * (grown[:, 3] - grown[:, 2]) - area
-            # an entry that need not grow overlaps no more than before either, so only where all must grow overlaps are compared
-            if node.level == 1 and (grown != b).any(1).all():
-                at = int(np.lexsort((area, growth, self._overlaps(grown, b) - self._overlaps(b, b)))[0])
-            elif node.level == 1:
-                at = int(np.argmin(np.where((grown == b).all(1), area, np.inf)))
+            holds = (b[:, 0] <= x0) & (b[:, 1] >= x1) & (b[:, 2] <= y0) & (b[:, 3] >= y1)
+            if holds.any():  # neither area nor overlap grows: the smallest such entry
+                at = int(np.where(holds, area, np.inf).argmin())
             else:
-                at = int(np.lexsort((area, growth))[0])
+                grown = np.stack([np.minimum(b[:, 0], x0), np.maximum(b[:, 1], x1), np.minimum(b[:, 2], y0), np.maximum(b[:, 3], y1)], 1)
+                growth = (grown[:, 1] - grown[:, 0]) * (grown[:, 3] - grown[:, 2]) - area
+                overlap = (self._overlaps(grown, b) - self._overlaps(b, b),) if node.level == 1 else ()
+                at = int(np.lexsort((area, growth, *overlap))[0])
             node = node.items[at]
         return node
 
@@ -193,7 +193,20 @@ class InsertTree:
         (a, _, c, _), (_, b, _, d) = boxes.min(0), boxes.max(0)
         return a, b, c, d
 
+    def _extend(self, node: _Node, box) -> None:
+        """The entries above a node, after a box was added to it."""
+        x0, x1, y0, y1 = box
+        while node.parent is not None:
+            up = node.parent
+            entry = up.held[up.items.index(node)]
+            a, b, c, d = entry.tolist()
+            if a <= x0 and b >= x1 and c <= y0 and d >= y1:
+                return
+            entry[:] = min(a, x0), max(b, x1), min(c, y0), max(d, y1)
+            node = up
+
     def _adjust(self, node: _Node) -> None:
+        """The same after boxes were taken out."""
         while node.parent is not None:
             up = node.parent
             at = up.items.index(node)
