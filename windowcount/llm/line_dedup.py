@@ -51,11 +51,21 @@ def _stretches(words: list[int], least: int) -> tuple:
 
 
 def _keyed(docs: DataFrame) -> DataFrame:
-    """docs with __wc_d (order of ids), __wc_h (hash of text) and __wc_k (row), written once so that rows keep their numbers."""
+    """docs with __wc_d (order of ids), __wc_h (hash of text) and __wc_copy: whether another row of the same two is the first.
+
+    Only where rows share both are all rows written once with a number, which tells them apart.
+    """
     kind = docs.schema["doc_id"].dataType
     order = F.col("doc_id").cast("long") if isinstance(kind, (T.ByteType, T.ShortType, T.IntegerType, T.LongType)) else F.xxhash64(F.col("doc_id").cast("string"))
     d = F.when(F.col("doc_id").isNull(), F.lit(-(2**63))).otherwise(order)
-    return written(docs.withColumns({"__wc_d": d, "__wc_h": F.xxhash64(F.coalesce("text", F.lit(""))), "__wc_k": F.monotonically_increasing_id()}), "keyed")
+    keys = ["__wc_d", "__wc_h"]
+    keyed = docs.withColumns({"__wc_d": d, "__wc_h": F.xxhash64(F.coalesce("text", F.lit("")))})
+    shared = written(keyed.groupBy(*keys).agg(F.count(F.lit(1)).alias("n")).where("n > 1").drop("n"), "shared")
+    if shared.isEmpty():
+        return keyed.withColumn("__wc_copy", F.lit(False))
+    numbered = written(keyed.withColumn("__wc_k", F.monotonically_increasing_id()), "keyed")
+    first = numbered.join(shared, keys, "left_semi").groupBy(*keys).agg(F.min("__wc_k").alias("__wc_first"))
+    return numbered.join(first, keys, "left").withColumn("__wc_copy", F.coalesce(F.col("__wc_k") != F.col("__wc_first"), F.lit(False))).drop("__wc_k", "__wc_first")
 
 
 def _lines(keyed: DataFrame, least: int) -> DataFrame:
@@ -143,10 +153,7 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     keyed = _keyed(docs)
     spans = repeated_stretches(keyed, min_words).groupBy("d", "h").agg(F.sort_array(F.collect_set(F.struct("start", "stop"))).alias("__wc_runs"))
     spans = spans.select(F.col("d").alias("__wc_d"), F.col("h").alias("__wc_h"), "__wc_runs")
-    copies = keyed.groupBy("__wc_d", "__wc_h").agg(F.min("__wc_k").alias("__wc_first"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
-    marks = spans.join(copies, ["__wc_d", "__wc_h"], "full")
-    copy = F.coalesce(F.col("__wc_k") != F.col("__wc_first"), F.lit(False)).alias("__wc_copy")
-    joined = keyed.join(marks, ["__wc_d", "__wc_h"], "left").select(*[f"`{c}`" for c in docs.columns], "__wc_runs", copy)
+    joined = keyed.join(spans, ["__wc_d", "__wc_h"], "left").select(*[f"`{c}`" for c in docs.columns], "__wc_runs", "__wc_copy")
     names = [*docs.columns, "n_lines", "n_deleted", "runs"]
     schema = extended(docs.schema, "n_lines long, n_deleted long, runs array<struct<start:int,stop:int>>")
 

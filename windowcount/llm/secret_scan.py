@@ -129,6 +129,7 @@ class Automaton:
             self.ends[at] += 1
         self._bound = math.sqrt(0.5 * math.log(2 / alpha))
         self._merge_states()
+        self._keep_reachable()
         self._finish()
 
     def symbols(self, text: str) -> str:
@@ -191,6 +192,17 @@ class Automaton:
                 todo += [(r, x) for r in red for x in sorted(self.next[r]) if self.next[r][x] not in depth and (r, x) not in todo]
         self.states = len(red)
 
+    def _keep_reachable(self) -> None:
+        """The prefix tree's states that were merged away go: of thousands a few are left."""
+        number, order = {0: 0}, [0]
+        for state in order:
+            for to in self.next[state].values():
+                if to not in number:
+                    number[to] = len(order)
+                    order.append(to)
+        self.next = [{s: number[to] for s, to in self.next[state].items()} for state in order]
+        self.count, self.ends, self.visits = ([table[state] for state in order] for table in (self.count, self.ends, self.visits))
+
     def _finish(self) -> None:
         sizes = {"U": 26, "l": 20, "h": 6, "d": 10}
         self.cost: list[dict[str, tuple[int, float]]] = []
