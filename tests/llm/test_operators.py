@@ -51,6 +51,15 @@ def test_op1_chunks_equal_the_library_on_odd_texts():
         assert np.frombuffer(b"".join(table.segment(table.chunks(s))), "<i4").tolist() == lib.encode(s), repr(s)
 
 
+def test_op1_worker_table_is_bounded(monkeypatch):
+    monkeypatch.setattr(sentencepiece_codec, "TABLE_ROWS", 50)
+    lib, table = _library(), sentencepiece_codec.ChunkTable(sentencepiece_codec.default_model())
+    for i in range(400):
+        text = f"word{i % 130} and word{i} {'y' * 80}"
+        assert np.frombuffer(table.ids(text), "<i4").tolist() == lib.encode(text)
+        assert len(table) <= 50 and len(table.old) <= 50
+
+
 def test_op1_each_distinct_chunk_is_segmented_once(spark, monkeypatch):
     """Small blocks: words that all of them share come from one row of the table, and blocks without words stay."""
     monkeypatch.setattr(sentencepiece_codec, "BLOCK_BYTES", 200)
@@ -61,7 +70,7 @@ def test_op1_each_distinct_chunk_is_segmented_once(spark, monkeypatch):
     split = sentencepiece_codec.blocks(docs, sentencepiece_codec.default_model(), "text", ["doc_id"])
     heads = split.where("__wc_chunks IS NOT NULL")
     assert heads.count() == heads.select("__wc_block").distinct().count() > 20
-    for r in sentencepiece_codec.round_trip(docs).collect():
+    for r in sentencepiece_codec.round_trip(docs, table="corpus").collect():
         text = dict(rows)[r.doc_id] or ""
         assert list(r.ids) == lib.encode(text) and r.decoded == lib.decode(lib.encode(text) or [])
     plan = sentencepiece_codec.segmented(split, sentencepiece_codec.default_model())._jdf.queryExecution().executedPlan().toString()
@@ -70,6 +79,10 @@ def test_op1_each_distinct_chunk_is_segmented_once(spark, monkeypatch):
 
 def test_op1_odd_rows(odd, empty):
     lib = _library()
+    by_corpus = sentencepiece_codec.encode(odd, table="corpus")
+    assert by_corpus.columns == sentencepiece_codec.encode(odd).columns
+    assert Counter((r.doc_id, r.text, tuple(r.ids)) for r in by_corpus.collect()) == Counter((r.doc_id, r.text, tuple(r.ids)) for r in sentencepiece_codec.encode(odd).collect())
+    assert sentencepiece_codec.encode(empty, table="corpus").count() == 0
     back = sentencepiece_codec.decode(sentencepiece_codec.encode(odd))
     assert set(back.columns) == set(odd.columns)
     rows = back.collect()

@@ -1,12 +1,16 @@
-"""SentencePiece encoding and decoding through a table of the distinct marked words of all texts.
+"""SentencePiece encoding and decoding through tables of distinct marked words.
 
 A text, its blanks written as the marker U+2581 and one marker put in front, is cut before every run of markers.  If no
 piece of the vocabulary has a marker after another character, no merge can join two such chunks, so each chunk is segmented
-alone.  Texts are gathered into blocks of about `BLOCK_BYTES`; a block numbers its distinct chunks and keeps each text as
-numbers.  The blocks' chunks meet by one shuffle, sorted, so that each distinct chunk of the whole table is segmented once, by
-the library; the ids go back to the blocks and are joined by position.  What is shuffled is a block's distinct chunks and its
-numbers, never the texts, and a chunk in every text is one row a block.  Vocabularies whose pieces do cross markers take whole
-texts as chunks, so the result is the library's in every case.
+alone, once for each table of distinct chunks, and the ids are joined back by position.  There are two kinds of table:
+
+worker   each worker process keeps the chunks it has met, at most 2 * `TABLE_ROWS` of them in two generations; nothing is
+         shuffled.  A chunk is segmented once a worker (and again if it was long unseen).
+corpus   one table for all texts.  Texts are gathered into blocks of about `BLOCK_BYTES`; a block numbers its distinct chunks
+         and keeps each text as numbers.  The blocks' chunks meet by one shuffle, sorted, so that each distinct chunk is
+         segmented exactly once; the ids go back to the blocks.  A block's distinct chunks and its numbers are shuffled.
+
+Vocabularies whose pieces do cross markers take whole texts as chunks, so the result is the library's in every case.
 
 Defined results: null text = empty text = no ids, decoded "".  Repeated rows, ties and extra columns: one output row per
 input row, other columns untouched.  Empty table: empty result.
@@ -27,6 +31,9 @@ from ._common import documents, extended, per_worker, plain, ship, written
 MARK = "▁"
 BLOCK_BYTES = 8 << 20  # of text
 BLOCK_CHUNKS = 1 << 20
+TABLE_ROWS = 150_000
+LONGEST_KEPT = 64
+TABLES = ("worker", "corpus")
 _CHUNK = re.compile(f"{MARK}+[^{MARK}]*")
 _BLOCK, _CODES, _CHUNKS, _AT, _PACKED = "__wc_block", "__wc_codes", "__wc_chunks", "__wc_at", "__wc_packed"
 
@@ -75,6 +82,28 @@ class Segmenter:
         return [np.asarray(ids, dtype="<i4").tobytes() for ids in found]
 
 
+class ChunkTable(dict):
+    """chunk -> its ids as little-endian int32 bytes, for the chunks met last."""
+
+    def __init__(self, path: str):
+        super().__init__()
+        self.segmenter, self.old = Segmenter(path), {}
+
+    def __missing__(self, chunk: str) -> bytes:
+        ids = self.old.get(chunk)
+        if ids is None:
+            ids = self.segmenter.segment([chunk])[0]
+        if len(chunk) <= LONGEST_KEPT:
+            if len(self) >= TABLE_ROWS:
+                self.old = dict(self)
+                self.clear()
+            self[chunk] = ids
+        return ids
+
+    def ids(self, text: str) -> bytes:
+        return b"".join(map(self.__getitem__, self.segmenter.chunks(text)))
+
+
 class _Numbers(dict):
     """chunk -> its number in the block, in order of appearance."""
 
@@ -87,6 +116,10 @@ def _segmenter(path: str) -> Segmenter:
     return per_worker(f"pieces {path}", lambda: Segmenter(path))
 
 
+def _decoded(model, all_ids: list[int], at: list[int]) -> pa.Array:
+    return pa.array([model.decode(all_ids[a:b]) if b > a else "" for a, b in zip(at, at[1:])], pa.string())
+
+
 def _lists(sizes, values) -> pa.ListArray:
     import numpy as np
 
@@ -155,8 +188,27 @@ def segmented(split: DataFrame, path: str) -> DataFrame:
     return rows.repartition(_CHUNKS).sortWithinPartitions(_CHUNKS).mapInArrow(run, f"{_BLOCK} long, {_AT} int, {_PACKED} binary")
 
 
-def _coded(docs: DataFrame, path: str, text_col: str, ids_col: str, kept: list[str], decoded_col: str | None = None) -> DataFrame:
-    """The kept columns with the ids, and the texts decoded from them where a column is named."""
+def _by_worker(docs: DataFrame, path: str, text_col: str, ids_col: str, kept: list[str], decoded_col: str | None) -> DataFrame:
+    names = [*kept, ids_col, *([decoded_col] if decoded_col else [])]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import numpy as np
+
+        table = per_worker(f"chunks {path}", lambda: ChunkTable(path))
+        for batch in (whole.slice(at, 2048) for whole in batches for at in range(0, whole.num_rows, 2048)):
+            packed = [table.ids(t or "") for t in batch.column(batch.schema.get_field_index(text_col)).to_pylist()]
+            sizes, ids = [len(x) // 4 for x in packed], np.frombuffer(b"".join(packed), "<i4")
+            columns = [*[batch.column(c) for c in kept], _lists(sizes, ids)]
+            if decoded_col:
+                columns.append(_decoded(table.segmenter.model, ids.tolist(), [0, *np.cumsum(sizes).tolist()]))
+            yield pa.RecordBatch.from_arrays(columns, names=names)
+
+    ship(docs.sparkSession)
+    schema = extended(docs.select([f"`{c}`" for c in kept]).schema, f"`{ids_col}` array<int>" + f", `{decoded_col}` string" * bool(decoded_col))
+    return docs.mapInArrow(run, schema)
+
+
+def _by_corpus(docs: DataFrame, path: str, text_col: str, ids_col: str, kept: list[str], decoded_col: str | None) -> DataFrame:
     split = blocks(docs, path, text_col, kept)
     texts = split.where(F.col(_CHUNKS).isNull()).drop(_CHUNKS)
     names = [*kept, ids_col, *([decoded_col] if decoded_col else [])]
@@ -179,8 +231,7 @@ def _coded(docs: DataFrame, path: str, text_col: str, ids_col: str, kept: list[s
         at = np.concatenate([[0], ends])[word_at]
         columns = [*[left.column(c) for c in kept], _lists(np.diff(at), ids)]
         if decoded_col:
-            model, all_ids = _segmenter(path).model, ids.tolist()
-            columns.append(pa.array([model.decode(all_ids[a:b]) if b > a else "" for a, b in zip(at[:-1].tolist(), at[1:].tolist())], pa.string()))
+            columns.append(_decoded(_segmenter(path).model, ids.tolist(), at.tolist()))
         return pa.Table.from_arrays(columns, names=names)
 
     ship(docs.sparkSession)
@@ -188,10 +239,18 @@ def _coded(docs: DataFrame, path: str, text_col: str, ids_col: str, kept: list[s
     return texts.groupBy(_BLOCK).cogroup(segmented(split, path).groupBy(_BLOCK)).applyInArrow(joined, schema)
 
 
-def encode(docs: DataFrame, model_path: str | None = None, text_col: str = "text", ids_col: str = "ids") -> DataFrame:
+def _coded(docs: DataFrame, model_path: str | None, text_col: str, ids_col: str, kept: list[str], table: str, decoded_col: str | None = None) -> DataFrame:
+    """The kept columns with the ids, and the texts decoded from them where a column is named."""
+    if table not in TABLES:
+        raise ValueError(f"unknown table {table}; there are {TABLES}")
+    run = _by_worker if table == "worker" else _by_corpus
+    return run(docs, model_path or default_model(), text_col, ids_col, kept, decoded_col)
+
+
+def encode(docs: DataFrame, model_path: str | None = None, text_col: str = "text", ids_col: str = "ids", table: str = "worker") -> DataFrame:
     """docs with `ids_col array<int>`: the library's ids of `text_col`, no begin or end ids.  Other columns stay."""
     kept = [c for c in docs.columns if c != ids_col]
-    return _coded(docs.select([f"`{c}`" for c in kept]), model_path or default_model(), text_col, ids_col, kept)
+    return _coded(docs.select([f"`{c}`" for c in kept]), model_path, text_col, ids_col, kept, table)
 
 
 def decode(tokens: DataFrame, model_path: str | None = None, ids_col: str = "ids", text_col: str = "decoded") -> DataFrame:
@@ -212,9 +271,9 @@ def decode(tokens: DataFrame, model_path: str | None = None, ids_col: str = "ids
     return rows.mapInArrow(run, extended(rows.schema, f"{text_col} string"))
 
 
-def round_trip(docs: DataFrame, model_path: str | None = None) -> DataFrame:
+def round_trip(docs: DataFrame, model_path: str | None = None, table: str = "worker") -> DataFrame:
     """(doc_id, ids, decoded)."""
-    return _coded(plain(docs, "doc_id", "text"), model_path or default_model(), "text", "ids", ["doc_id"], "decoded")
+    return _coded(plain(docs, "doc_id", "text"), model_path, "text", "ids", ["doc_id"], table, "decoded")
 
 
 def op1_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
