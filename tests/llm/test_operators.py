@@ -60,6 +60,21 @@ def test_op1_worker_table_is_bounded(monkeypatch):
         assert len(table) <= 50 and len(table.old) <= 50
 
 
+def test_pieces_segmenter_starts_no_threads():
+    """Lists given to the library start a pool of threads for every call, ten times the cost of the words themselves."""
+    table = sentencepiece_codec.ChunkTable(sentencepiece_codec.default_model())
+    model = table.segmenter.model
+
+    class OneText:
+        def encode(self, given, **options):
+            assert isinstance(given, str) and not options
+            return model.encode(given)
+
+    table.segmenter.model = OneText()
+    text = " two  words and  more "
+    assert table.ids(text) == b"".join(i.to_bytes(4, "little") for i in model.encode(text))
+
+
 def test_op1_each_distinct_chunk_is_segmented_once(spark, monkeypatch):
     """Small blocks: words that all of them share come from one row of the table, and blocks without words stay."""
     monkeypatch.setattr(sentencepiece_codec, "BLOCK_BYTES", 200)

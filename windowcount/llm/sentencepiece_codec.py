@@ -74,11 +74,12 @@ class Segmenter:
         """The ids of each chunk as little-endian int32 bytes."""
         import numpy as np
 
-        # the library puts the first marker in front by itself
-        given = [c[1:] for c in chunks] if self.separable else chunks
-        found = self.model.encode(given, num_threads=1) if given else []
-        if self.separable:
-            found = [self.single if c == MARK else ids for c, ids in zip(chunks, found)]
+        # one text a call: for a list of texts the library starts threads, which costs more than segmenting a word
+        encode = self.model.encode
+        if self.separable:  # the library puts the first marker in front by itself
+            found = [self.single if c == MARK else encode(c[1:]) for c in chunks]
+        else:
+            found = [encode(c) for c in chunks]
         return [np.asarray(ids, dtype="<i4").tobytes() for ids in found]
 
 
