@@ -298,3 +298,16 @@ def test_nothing_else_imports_llm():
     for p in root.rglob("*.py"):
         if "llm" not in p.relative_to(root).parts:
             assert "llm" not in p.read_text().replace("its llm subpackage", "")
+
+
+def test_probes_never_send_the_points_around(spark, sf):
+    """An outer range join can only broadcast the points; probes are the small side, whatever the plan."""
+    from windowcount.operators import exact, reduce
+    from windowcount.sources.points import points
+    from windowcount.sources.windows import boundary_windows
+
+    rows = points(spark, sf, "D10")
+    found = exact.probe_exact(rows, reduce.to_probes(boundary_windows(spark, rows)))
+    plan = found._jdf.queryExecution().optimizedPlan().toString()
+    assert "Join Inner" in plan and "Join LeftOuter" not in plan
+    assert found.count() == 280

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..session import stored
 from .reduce import closed, combine, to_probes
 from .sweep import cut_points, slot
 
@@ -31,10 +32,16 @@ def scan_count(points: DataFrame, windows: DataFrame) -> DataFrame:
 
 
 def probe_exact(points: DataFrame, probes: DataFrame) -> DataFrame:
-    """(qid, sign, cnt) of every probe, by a range join."""
-    before = (points["x"] < probes["t"]) | ((points["x"] == probes["t"]) & ~probes["strict"])
-    met = probes.join(points, before & points["y"].between(probes["y0"], probes["y1"]), "left")
-    return met.groupBy("qid", "sign").agg(F.count("pid").alias("cnt"))
+    """(qid, sign, cnt) of every probe, by a range join of probes and places; a place is met once for all its points.
+
+    The probes are written first, so that their size is known and never the points are what a join sends around.
+    """
+    probes = stored(probes, "probes")
+    places = points.where("x IS NOT NULL AND y IS NOT NULL").groupBy("x", "y").agg(F.count("pid").alias("n"))
+    before = (places["x"] < probes["t"]) | ((places["x"] == probes["t"]) & ~probes["strict"])
+    met = probes.join(places, before & places["y"].between(probes["y0"], probes["y1"])).select("qid", "sign", "n")
+    none = probes.select("qid", "sign", F.lit(0).cast("long").alias("n"))
+    return met.unionByName(none).groupBy("qid", "sign").agg(F.sum("n").alias("cnt"))
 
 
 def difference_count(points: DataFrame, windows: DataFrame) -> DataFrame:
