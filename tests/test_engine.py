@@ -311,3 +311,11 @@ def test_probes_never_send_the_points_around(spark, sf):
     plan = found._jdf.queryExecution().optimizedPlan().toString()
     assert "Join Inner" in plan and "Join LeftOuter" not in plan
     assert found.count() == 280
+
+
+READ_LINEITEM = ("c_height",)
+
+
+@pytest.mark.parametrize("query", READ_LINEITEM)
+def test_cost_model_reads_a_given_table(spark, sf, query):
+    assert any(f.endswith("/lineitem.parquet") for f in registry.queries()[query](spark, sf).inputFiles())
