@@ -313,7 +313,7 @@ def test_probes_never_send_the_points_around(spark, sf):
     assert found.count() == 280
 
 
-READ_LINEITEM = ("c_height", "c_leaf_pages", "c_size", "c_size_balanced", "c_probe_cost", "c_box_size", "c_bounds", "c_branch_pages", "c_box_cost", "c_advise", "c_level_up")
+READ_LINEITEM = ("c_height", "c_leaf_pages", "c_size", "c_size_balanced", "c_probe_cost", "c_box_size", "c_bounds", "c_branch_pages", "c_box_cost", "c_advise", "c_level_up", "c_level_up_printed")
 
 
 @pytest.mark.parametrize("query", READ_LINEITEM)
