@@ -319,3 +319,20 @@ READ_LINEITEM = ("c_height", "c_leaf_pages", "c_size", "c_size_balanced", "c_pro
 @pytest.mark.parametrize("query", READ_LINEITEM)
 def test_cost_model_reads_a_given_table(spark, sf, query):
     assert any(f.endswith("/lineitem.parquet") for f in registry.queries()[query](spark, sf).inputFiles())
+
+
+def test_forest_of_strips_counts_like_one_tree(spark, sf, monkeypatch):
+    """Sets larger than a strip are built by strips, appended to by strips, and every strip keeps the invariants."""
+    rows = points(spark, sf, "D10")
+    windows = boundary_windows(spark, rows)
+    truth = {r.qid: r.cnt for r in exact.join_count(rows, reduce.closed(windows)).collect()}
+    forest = build.build_forest(rows, 16, 12, rows_each=500)
+    assert forest.pages.select("tree").distinct().count() == -(-rows.count() // 500)
+    assert {r.qid: r.cnt for r in search.count_vct(forest, windows).collect()} == truth
+    assert {r.qid: r.cnt for r in search.search_vct_sql(forest, windows).collect()} == truth
+    assert all(r.violations == 0 for r in check.check_vct(forest, 16, 12).collect())
+    cut = build.strips(rows, 500)
+    middle = rows.stat.approxQuantile("x", [0.5], 0.01)[0]
+    first, rest = cut.where((F.col("x") < middle) & (F.col("tree") != "0")), cut.where((F.col("x") >= middle) | (F.col("tree") == "0"))
+    grown = build.append(build.Tree(build.build_vct(first, 16, 12).rows, build.spans_of(first)), rest, 16, 12)
+    assert {r.qid: r.cnt for r in search.count_vct(grown, windows).collect()} == truth
