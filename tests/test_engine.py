@@ -336,3 +336,44 @@ def test_forest_of_strips_counts_like_one_tree(spark, sf, monkeypatch):
     first, rest = cut.where((F.col("x") < middle) & (F.col("tree") != "0")), cut.where((F.col("x") >= middle) | (F.col("tree") == "0"))
     grown = build.append(build.Tree(build.build_vct(first, 16, 12).rows, build.spans_of(first)), rest, 16, 12)
     assert {r.qid: r.cnt for r in search.count_vct(grown, windows).collect()} == truth
+
+
+def _boxes_compared(points):
+    """Entries whose overlap is worked out while the points are inserted, and the tree."""
+    seen = []
+
+    class Counted(boxtree.InsertTree):
+        @staticmethod
+        def _overlaps(boxes, *others):
+            seen.append(len(boxes))
+            return boxtree.InsertTree._overlaps(boxes, *others)
+
+    tree = Counted(12, 24)
+    for x, y in points:
+        tree.insert(float(x), float(y), 100)
+    return sum(seen), tree
+
+
+def test_insertion_compares_few_entries():
+    rnd = random.Random(5)
+    compared, tree = _boxes_compared([(i, rnd.random()) for i in range(3000)])
+    assert compared < 2 * 3000
+    rows = list(tree.rows())
+    assert sum(r[7] for r in rows if r[0] == tree.root.level) == 3000
+
+
+def test_inserted_forest_counts_like_sql(spark, duck, sf, monkeypatch):
+    from windowcount.experiments import methods
+    from windowcount.session import _memo
+
+    monkeypatch.setattr(build, "STRIP_ROWS", 100)
+    monkeypatch.setattr(build, "ROWS_AT_ONCE", 64)
+    monkeypatch.setattr(boxtree, "ROWS_AT_ONCE", 64)
+    key = (spark.sparkContext.applicationId, "boxi-forest", sf, "D1")
+    _memo.pop(key, None)
+    try:
+        assert methods.inserted_forest_of(spark, sf, "D1").select("tree").distinct().count() > 5
+        for name in ("b_box_insert_count", "b_box_invariants"):
+            assert rows_of(registry.queries()[name](spark, sf)) == rows_of_sql(duck, registry.oracle_sql()[name])
+    finally:
+        _memo.pop(key, None)
