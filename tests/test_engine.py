@@ -377,3 +377,14 @@ def test_inserted_forest_counts_like_sql(spark, duck, sf, monkeypatch):
             assert rows_of(registry.queries()[name](spark, sf)) == rows_of_sql(duck, registry.oracle_sql()[name])
     finally:
         _memo.pop(key, None)
+
+
+def test_experiments_build_only_what_they_report(spark, sf, monkeypatch):
+    from windowcount.experiments import measures
+
+    def never(*_, **__):
+        raise AssertionError("a box tree was built")
+
+    monkeypatch.setattr(measures, "box_of", never)
+    monkeypatch.setattr(measures, "inserted_box_of", never)
+    assert [r.ds for r in measures.exp_height_check(spark, sf).collect()] == ["D1", *measures.DATASETS]
