@@ -989,3 +989,20 @@ def test_op10_spans_and_redaction(spark, grammar, odd, empty):
     assert secret_scan.redact(odd).count() == secret_scan.scan(odd).count() == 11
     assert all(len(r.secrets) == 0 for r in secret_scan.scan(odd).collect())
     assert secret_scan.scan(empty).count() == 0
+
+
+def test_packing_splits_marks_off_letters():
+    """Words that differ in the marks behind them are one word of the table; the ids stay those of whole texts."""
+    import pyarrow as pa
+    from windowcount.llm import best_fit_packing as packing
+
+    table = packing.WordTable(packing.default_tokenizer())
+    texts = ["café, café! café### it's l'été's end%%% a|b é. ≠", "", "<|x|> don't|café."]
+    for part in (texts, texts[:1]):
+        ids, at = table.block(pa.array(part))
+        for i, text in enumerate(part):
+            assert ids[at[i] : at[i + 1]].tolist() == table.model.encode(text, add_special_tokens=False).ids
+    assert "café" in table.young and "café###" in table.young  # the latter from the block with "<|"
+    fresh = packing.WordTable(packing.default_tokenizer())
+    fresh.block(pa.array(texts[:1]))
+    assert "café" in fresh.young and "café###" not in fresh.young

@@ -31,6 +31,8 @@ TABLE_ROWS = 300_000
 ENCODED_AT_ONCE = 20_000
 LONGEST_KEPT = 64
 BLOCK_BYTES = 6 << 20  # of text that Arrow numbers at once
+LETTERS = "A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff"
+MARKS = r"[!-/:-@\[-`{-~]"  # ASCII: none of them is joined with a letter by normalization
 CHOICES = 48  # patterns of three and of four lengths tried for each longest length and second length spread
 
 
@@ -77,21 +79,23 @@ class WordTable:
         if absent and self.old:
             for i in absent:
                 out[i] = self.old.get(words[i])
-                if out[i] is not None:
-                    self._keep(words[i], out[i])
+            self._keep([(words[i], out[i]) for i in absent if out[i] is not None])
             absent = [i for i in absent if out[i] is None]
         for at in range(0, len(absent), ENCODED_AT_ONCE):
             part = absent[at : at + ENCODED_AT_ONCE]
-            for i, ids in zip(part, self._encoded([words[i] for i in part])):
+            some = [words[i] for i in part]
+            found = self._encoded(some)
+            for i, ids in zip(part, found):
                 out[i] = ids
-                self._keep(words[i], ids)
+            self._keep([(w, ids) for w, ids in zip(some, found) if len(w) <= LONGEST_KEPT])
         return out
 
-    def _keep(self, word: str, ids: bytes) -> None:
-        if len(word) <= LONGEST_KEPT:
-            if len(self.young) >= TABLE_ROWS:
+    def _keep(self, pairs: list[tuple[str, bytes]]) -> None:
+        for at in range(0, len(pairs), ENCODED_AT_ONCE):
+            part = pairs[at : at + ENCODED_AT_ONCE]
+            if len(self.young) + len(part) > TABLE_ROWS:
                 self.old, self.young = self.young, {}
-            self.young[word] = ids
+            self.young.update(part)
 
     def _encoded(self, words: list[str]) -> list[bytes]:
         """All words in one call, one blank between; each id belongs to the word in which it starts."""
@@ -112,10 +116,11 @@ class WordTable:
             found = [e.ids for e in self.model.encode_batch(texts.to_pylist(), add_special_tokens=False)]
             return np.array([i for ids in found for i in ids], "<u4"), np.concatenate([[0], np.cumsum([len(ids) for ids in found])]).astype(np.int64)
         # neither changes an id, both let more words be equal: A-Z is lowered by the tokenizer too (but for its special
-        # tokens, which start with "<|"), and a full stop or comma behind a letter always begins a token of its own
+        # tokens, which start with "<|"), and a mark behind a letter always begins a token of its own
+        marks = "[.,]"
         if not pc.any(pc.match_substring(texts, "<|")).as_py():
-            texts = pc.ascii_lower(texts)
-        texts = pc.replace_substring_regex(texts, r"([A-Za-z])([.,])", r"\1 \2")
+            texts, marks = pc.ascii_lower(texts), MARKS
+        texts = pc.replace_substring_regex(texts, rf"([{LETTERS}])({marks})", r"\1 \2")
         lists = pc.ascii_split_whitespace(texts)  # empty words have no ids
         words = lists.flatten().dictionary_encode()
         packed = self.ids(words.dictionary.to_pylist())
