@@ -388,3 +388,23 @@ def test_experiments_build_only_what_they_report(spark, sf, monkeypatch):
     monkeypatch.setattr(measures, "box_of", never)
     monkeypatch.setattr(measures, "inserted_box_of", never)
     assert [r.ds for r in measures.exp_height_check(spark, sf).collect()] == ["D1", *measures.DATASETS]
+
+
+def test_page_experiments_are_cut_in_strips_above_a_bound(spark, sf, monkeypatch):
+    from windowcount.experiments import measures, methods
+    from windowcount.session import _memo
+
+    rows = points(spark, sf, "D1")
+    whole = build.sweep_settings(rows, [(0.5, 64, 48)]).pages.count()
+    assert {r.tree: r.pages for r in methods.m_vct_sweep_rho(spark, sf).collect()}["0.5/64/48"] == whole
+    monkeypatch.setattr(methods, "PAGE_ROWS", 500)
+    mine = [(spark.sparkContext.applicationId, *k) for k in (("rho", sf), ("page-forest", sf, "D1"))]
+    for key in mine:
+        _memo.pop(key, None)
+    try:
+        assert methods.page_forest_of(spark, sf, "D1").pages.select("tree").distinct().count() == -(-rows.count() // 500)
+        assert measures.q_access_probe(spark, sf).count() == 1000
+        assert {r.tree for r in methods.m_vct_sweep_rho(spark, sf).collect()} == {f"{r}/64/48" for r in methods.RHOS}
+    finally:
+        for key in mine:
+            _memo.pop(key, None)
