@@ -408,3 +408,56 @@ def test_page_experiments_are_cut_in_strips_above_a_bound(spark, sf, monkeypatch
     finally:
         for key in mine:
             _memo.pop(key, None)
+
+
+def _plan(df) -> str:
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_difference_moves_no_ids(spark):
+    """The id sets of both probes meet where the points were dealt by id; ids may be null or there more than once."""
+    pts = spark.range(4000).selectExpr("if(id % 50 = 0, null, id % 1500) AS pid", "double(id * 7 % 101) AS x", "double(id * 13 % 97) AS y", "cast(1 AS decimal(38,2)) AS w")
+    w = boundary_windows(spark, spark.range(1000).selectExpr("id AS pid", "double(id * 7 % 101) AS x", "double(id * 13 % 97) AS y"))
+    found = exact.mvbt_difference(pts, w)
+    moved = [line for line in _plan(found).split("\n") if "hashpartitioning" in line and "pid#" in line]
+    assert len(moved) == 1 and "qid#" not in moved[0]
+    probes = reduce.to_probes(w)
+    before = (pts["x"] < probes["t"]) | ((pts["x"] == probes["t"]) & ~probes["strict"])
+    ids = probes.join(pts, before & pts["y"].between(probes["y0"], probes["y1"])).select("qid", "sign", "pid")
+    rest = ids.where("sign = 1").drop("sign").exceptAll(ids.where("sign = -1").drop("sign")).groupBy("qid").count()
+    want = w.select("qid").join(rest, "qid", "left").selectExpr("qid", "coalesce(count, 0) AS cnt")
+    assert rows_of(found) == rows_of(want)
+
+
+def test_agreement_joins_points_once(spark, sf):
+    """The definition's answers are written once; comparing a method with them reads no points."""
+    out = registry.queries()["m_methods_agree_few"](spark, sf)
+    assert "NestedLoop" not in _plan(out) and "CartesianProduct" not in _plan(out) and "events.parquet" not in _plan(out)
+
+
+def test_join_count_keeps_windows_without_points(spark):
+    pts = spark.sql("SELECT * FROM VALUES (1L, 1D, 1D), (2L, 2D, 2D), (null, 1D, 1D), (3L, null, 1D) AS t(pid, x, y)")
+    w = spark.sql("SELECT * FROM VALUES (7L, 0D, 1D, null, null), (8L, 5D, 6D, 0D, 9D), (9L, null, null, null, null) AS t(qid, x0, x1, y0, y1)")
+    found = exact.join_count(pts, w)
+    assert rows_of(found)[1] == sorted([(1, 7), (0, 8), (2, 9)], key=str)
+    assert "LeftOuter" not in _plan(found)
+
+
+def test_cents_to_and_from_arrow():
+    import decimal
+
+    import pyarrow as pa
+
+    for cents in ([0, 1, -1, None, 123456789012345678], [1, None, 10**30, -(10**30)], [None, None], []):
+        made = build._decimals(cents)
+        want = [None if c is None else decimal.Decimal(c).scaleb(-2, decimal.Context(prec=40)) for c in cents]
+        assert made.type == pa.decimal128(38, 2) and made.to_pylist() == want
+        batch = pa.RecordBatch.from_arrays([made], names=["w"])
+        assert build._cents(batch) == [c or 0 for c in cents]
+        assert build._cents(batch.slice(1)) == [c or 0 for c in cents[1:]]
+
+
+def test_every_strip_has_a_task(spark):
+    pts = spark.range(2000).selectExpr("id AS pid", "double(id * 7 % 1999) AS x", "double(id) AS y", "cast(1 AS decimal(38,2)) AS w")
+    cut = build.strips(pts, 40)
+    assert build.spread(cut, 50).rdd.getNumPartitions() == 50 > build.spread(cut).rdd.getNumPartitions()

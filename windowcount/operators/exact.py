@@ -6,15 +6,21 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..session import stored
-from .reduce import closed, combine, to_probes
+from .reduce import MOST_RANGES, ROWS_A_RANGE, closed, combine, to_probes
 from .sweep import cut_points, slot
 
 
 def join_count(points: DataFrame, windows: DataFrame) -> DataFrame:
-    """Retrieve the points of every window by a range join, then count them; windows without points stay."""
-    windows = closed(windows)
+    """Retrieve the points of every window by a range join, then count them; windows without points stay.
+
+    The windows are written first (see probe_exact).  An inner join passes over the points once; an outer one that keeps the
+    windows passes twice.
+    """
+    windows = stored(closed(windows), "windows")
     inside = (points["x"] >= windows["x0"]) & (points["x"] <= windows["x1"]) & (points["y"] >= windows["y0"]) & (points["y"] <= windows["y1"])
-    return windows.join(points, inside, "left").groupBy("qid").agg(F.count("pid").alias("cnt"))
+    met = windows.join(points, inside).select("qid", "pid")
+    none = windows.select("qid", F.lit(None).cast(points.schema["pid"].dataType).alias("pid"))
+    return met.unionByName(none).groupBy("qid").agg(F.count("pid").alias("cnt"))
 
 
 def scan_count(points: DataFrame, windows: DataFrame) -> DataFrame:
@@ -50,12 +56,18 @@ def difference_count(points: DataFrame, windows: DataFrame) -> DataFrame:
 
 
 def mvbt_difference(points: DataFrame, windows: DataFrame) -> DataFrame:
-    """The reporting baseline: the id sets of both probes, their set difference, then its size."""
-    probes = to_probes(windows)
-    before = (points["x"] < probes["t"]) | ((points["x"] == probes["t"]) & ~probes["strict"])
-    ids = probes.join(points, before & points["y"].between(probes["y0"], probes["y1"])).select("qid", "sign", "pid")
-    rest = ids.where("sign = 1").drop("sign").exceptAll(ids.where("sign = -1").drop("sign"))
-    return windows.select("qid").join(rest.groupBy("qid").agg(F.count(F.lit(1)).alias("cnt")), "qid", "left").select("qid", F.coalesce("cnt", F.lit(0)).alias("cnt"))
+    """The reporting baseline: the id sets of both probes, their set difference, then its size.
+
+    Points are dealt by id before the probes meet them, in as many parts as the id sets need: equal ids of both sets lie in
+    one task then, so no id travels for the difference.  An id counts as often as the first set has it more than the second.
+    """
+    probes = stored(to_probes(windows), "probes")
+    parts = max(8, min(MOST_RANGES, points.count() * probes.count() // ROWS_A_RANGE + 1))
+    dealt = points.select("pid", "x", "y").repartition(parts, "pid")
+    before = (dealt["x"] < probes["t"]) | ((dealt["x"] == probes["t"]) & ~probes["strict"])
+    ids = probes.join(dealt, before & dealt["y"].between(probes["y0"], probes["y1"])).select("qid", "sign", "pid")
+    rest = ids.groupBy("qid", "pid").agg(F.sum("sign").alias("more")).where("more > 0")
+    return windows.select("qid").join(rest.groupBy("qid").agg(F.sum("more").alias("cnt")), "qid", "left").select("qid", F.coalesce("cnt", F.lit(0)).alias("cnt"))
 
 
 def grid_count(points: DataFrame, windows: DataFrame, cells: int = 32) -> DataFrame:
