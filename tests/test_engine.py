@@ -461,3 +461,19 @@ def test_every_strip_has_a_task(spark):
     pts = spark.range(2000).selectExpr("id AS pid", "double(id * 7 % 1999) AS x", "double(id) AS y", "cast(1 AS decimal(38,2)) AS w")
     cut = build.strips(pts, 40)
     assert build.spread(cut, 50).rdd.getNumPartitions() == 50 > build.spread(cut).rdd.getNumPartitions()
+
+
+def test_forest_and_levelled_layout_share_one_order(spark, sf, monkeypatch):
+    """The y order of a data set is made once for both."""
+    from windowcount.experiments import methods
+    from windowcount.session import _memo
+
+    calls = []
+    real = reduce.rank_y
+    for module in (reduce, sweep, build):
+        monkeypatch.setattr(module, "rank_y", lambda rows: calls.append(1) or real(rows))
+    for key in (("y-order", sf, "D4"), ("levelled", sf, "D4"), ("forest-vct", sf, "D4", None, True)):
+        _memo.pop((spark.sparkContext.applicationId, *key), None)
+    methods.forest_of(spark, sf, "D4")
+    methods.levelled_of(spark, sf, "D4")
+    assert len(calls) == 1

@@ -18,9 +18,9 @@ def join_count(points: DataFrame, windows: DataFrame) -> DataFrame:
     """
     windows = stored(closed(windows), "windows")
     inside = (points["x"] >= windows["x0"]) & (points["x"] <= windows["x1"]) & (points["y"] >= windows["y0"]) & (points["y"] <= windows["y1"])
-    met = windows.join(points, inside).select("qid", "pid")
-    none = windows.select("qid", F.lit(None).cast(points.schema["pid"].dataType).alias("pid"))
-    return met.unionByName(none).groupBy("qid").agg(F.count("pid").alias("cnt"))
+    met = windows.join(points, inside).groupBy("qid").agg(F.count("pid").alias("cnt"))
+    none = windows.select("qid", F.lit(0).cast("long").alias("cnt"))
+    return met.unionByName(none).groupBy("qid").agg(F.coalesce(F.sum("cnt"), F.lit(0)).alias("cnt"))
 
 
 def scan_count(points: DataFrame, windows: DataFrame) -> DataFrame:
@@ -45,7 +45,7 @@ def probe_exact(points: DataFrame, probes: DataFrame) -> DataFrame:
     probes = stored(probes, "probes")
     places = points.where("x IS NOT NULL AND y IS NOT NULL").groupBy("x", "y").agg(F.count("pid").alias("n"))
     before = (places["x"] < probes["t"]) | ((places["x"] == probes["t"]) & ~probes["strict"])
-    met = probes.join(places, before & places["y"].between(probes["y0"], probes["y1"])).select("qid", "sign", "n")
+    met = probes.join(places, before & places["y"].between(probes["y0"], probes["y1"])).groupBy("qid", "sign").agg(F.sum("n").alias("n"))
     none = probes.select("qid", "sign", F.lit(0).cast("long").alias("n"))
     return met.unionByName(none).groupBy("qid", "sign").agg(F.sum("n").alias("cnt"))
 

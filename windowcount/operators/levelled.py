@@ -71,9 +71,9 @@ def _before(pages: DataFrame, fanout: int) -> DataFrame:
     return both.groupBy("level", "block", "page").agg(F.array_sort(F.collect_list(F.struct("child", "n", "s"))).alias("snapshot"))
 
 
-def build_levelled(points: DataFrame, fanout: int = FANOUT, height: int | None = None, page_rows: int = PAGE_ROWS, leaf_rows: int = LEAF_ROWS, label: str = "levelled") -> Levelled:
+def build_levelled(points: DataFrame, fanout: int = FANOUT, height: int | None = None, page_rows: int = PAGE_ROWS, leaf_rows: int = LEAF_ROWS, label: str = "levelled", ranked: tuple[DataFrame, int] | None = None) -> Levelled:
     """height: by the number of points, so that a leaf block holds at most leaf_rows of them, unless it is given."""
-    blocks = blocks_of(points, fanout, leaf_rows, height)
+    blocks = blocks_of(points, fanout, leaf_rows, height, ranked)
     rows = paginate(assign_blocks(blocks.rows.withColumn("w", F.coalesce("w", F.lit(0)).cast("decimal(38,2)")), fanout, blocks.height), blocks.n, blocks.leaf_size, page_rows, fanout)
     key = ["level", "block", "page"]
     # deltas and each page's counts by child in one aggregation by child, then one by page
