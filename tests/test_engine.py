@@ -390,6 +390,18 @@ def test_experiments_build_only_what_they_report(spark, sf, monkeypatch):
     assert [r.ds for r in measures.exp_height_check(spark, sf).collect()] == ["D1", *measures.DATASETS]
 
 
+def test_height_check_compares_accesses_with_the_predicted_ones(spark, sf):
+    from windowcount.experiments import measures
+    from windowcount.experiments.methods import tree_of
+
+    found = {r.ds: r for r in measures.exp_height_check(spark, sf).collect()}
+    for ds, uniform in (("D1", True), ("D4", False)):
+        means = search.search_vct(tree_of(spark, sf, ds), measures.workload(spark, sf, ds, uniform)).groupBy(F.expr(f"qid div {measures.STEP}")).agg(F.avg("accesses").alias("m"))
+        assert found[ds].avg_accesses == max(r.m for r in means.collect())
+        assert found[ds].accesses_est == 4 * found[ds].height_est - 2
+    assert all(r.ok == (r.height == r.height_est and r.avg_accesses <= r.accesses_est) for r in found.values())
+
+
 def test_page_experiments_are_cut_in_strips_above_a_bound(spark, sf, monkeypatch):
     from windowcount.experiments import measures, methods
     from windowcount.session import _memo
