@@ -402,6 +402,23 @@ def test_height_check_compares_accesses_with_the_predicted_ones(spark, sf):
     assert all(r.ok == (r.height == r.height_est and r.avg_accesses <= r.accesses_est) for r in found.values())
 
 
+def test_recursive_descent_takes_only_strips_that_a_window_cuts(spark, sf):
+    rows = points(spark, sf, "D1")
+    tree = build.build_forest(rows, 16, 12, rows_each=100)
+    all_trees = tree.rows.select("tree").distinct().count()
+    assert all_trees > 10
+    one = uniform_windows(spark, rows, 0.5, 1)
+    for w in (one, boundary_windows(spark, rows), boundary_windows(spark, rows, (12,)), uniform_windows(spark, rows, 0.3, search.MOST_SENT + 1)):
+        assert rows_of(search.search_vct_sql(tree, w)) == rows_of(exact.join_count(rows, w).select("qid", "cnt"))
+    search.search_vct_sql(tree, one)
+    assert 0 < spark.table("wc_ranges").select("tree").distinct().count() <= 2
+    # a single tree, a tree of one leaf
+    for cut in (rows, rows.where("pid < 10")):
+        single = build.build_vct(cut, 16, 12)
+        w = boundary_windows(spark, rows)
+        assert rows_of(search.search_vct_sql(single, w)) == rows_of(exact.join_count(cut, w).select("qid", "cnt"))
+
+
 def test_page_experiments_are_cut_in_strips_above_a_bound(spark, sf, monkeypatch):
     from windowcount.experiments import measures, methods
     from windowcount.session import _memo
