@@ -419,6 +419,27 @@ def test_recursive_descent_takes_only_strips_that_a_window_cuts(spark, sf):
         assert rows_of(search.search_vct_sql(single, w)) == rows_of(exact.join_count(cut, w).select("qid", "cnt"))
 
 
+def test_words_are_picked_without_ranking_them(spark, duck, tmp_path, monkeypatch):
+    """Null and empty texts, null and repeated ids, more words asked for than there are; no word goes through a sort."""
+    from windowcount.sources import points as source
+
+    texts = {None: "n u l l", 3: "a b  c", 1: "", 7: None, 5: " ".join("x" * 70), 9: "one", **{i: f"w{i} " * (i % 7) for i in range(20, 90)}}
+    spark.createDataFrame([(i, t, len(t or "") + 0) for i, t in texts.items()], "doc_id long, text string, n_chars long").write.parquet(str(tmp_path / "documents.parquet"))
+    monkeypatch.setattr(source, "DOCS_A_GROUP", 8)
+    ranked = []
+    monkeypatch.setattr(source, "rank_rows", lambda rows, keys: ranked.append(keys) or reduce.rank_rows(rows, keys))
+    words = [(i is not None, i or 0, o + 1, len(t)) for i, t in texts.items() if t is not None for o in range(len(t.split(" ")))]
+    words.sort()
+    for k in (1, 2, 37, len(words), 1000):
+        m, n = min(k, len(words)), len(words)
+        want = [(r * m // n, float(w[3]), float(w[2])) for r, w in enumerate(words, 1) if r * m // n != (r - 1) * m // n]
+        assert sorted((r.pid, r.x, r.y) for r in source.d_words(spark, str(tmp_path), k).collect()) == want
+    assert ranked == [["doc_id"]] * 5
+    twice = spark.read.parquet(str(tmp_path / "documents.parquet"))
+    twice.unionByName(twice.where("doc_id = 5")).write.parquet(str(tmp_path / "twice" / "documents.parquet"))
+    assert source.d_words(spark, str(tmp_path / "twice"), 10_000).groupBy("x").count().where("x = 139").first()["count"] == 140
+
+
 def test_page_experiments_are_cut_in_strips_above_a_bound(spark, sf, monkeypatch):
     from windowcount.experiments import measures, methods
     from windowcount.session import _memo
