@@ -440,6 +440,20 @@ def test_words_are_picked_without_ranking_them(spark, duck, tmp_path, monkeypatc
     assert source.d_words(spark, str(tmp_path / "twice"), 10_000).groupBy("x").count().where("x = 139").first()["count"] == 140
 
 
+@pytest.mark.parametrize("caps, seed", [((16, 12), 500), ((8, 6), 60), ((255, 204), 300)])
+def test_a_tree_built_in_parts_is_the_same_tree(spark, sf, caps, seed):
+    """Ties in x and y, a hot y, null weights: every entry, page and root but for the pages' numbers."""
+    rows = points(spark, sf, "D4").withColumns({"x": F.floor(F.col("x") / 3e10).cast("double"), "y": F.expr("if(pid % 5 = 0, 30D, floor(y))"), "w": F.expr("if(pid % 7 = 0, null, w)")})
+    one, parts = build.build_vct(rows, *caps), build.build_parts(rows, *caps, seed=seed)
+    if caps[0] < 255:
+        assert parts.pages.where("page >= 1 << 40").select(F.expr("page >> 40").alias("part")).distinct().count() > 3
+    nameless = lambda tree: sorted(map(str, tree.rows.select([c for c in tree.rows.columns if c not in ("page", "child")]).collect()))
+    assert nameless(parts) == nameless(one)
+    assert all(r.violations == 0 for r in check.check_vct(parts, *caps).collect())
+    w = boundary_windows(spark, rows)
+    assert rows_of(search.search_vct(parts, w)) == rows_of(search.search_vct(one, w))
+
+
 def test_page_experiments_are_cut_in_strips_above_a_bound(spark, sf, monkeypatch):
     from windowcount.experiments import measures, methods
     from windowcount.session import _memo
